@@ -8,10 +8,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from corpusloom.llm import mixing, packing, progressive_jpeg, url_filters
+from corpusloom.llm import language_id, license_scan, mixing, packing, progressive_jpeg, quality_nbsvm, url_filters
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -46,7 +46,31 @@ def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_mixing, op2_media, op3_url_filters, op5_packing)}
+def fold(doc_id: Column, folds: int) -> Column:
+    """Remainder of the crc32 of the id's text; -1 for a null id, which is in no fold."""
+    return F.coalesce(F.crc32(doc_id.cast("string")) % folds, F.lit(-1))
+
+
+def op7_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    held_out = fold(F.col("doc_id"), 4) == 2
+    model = language_id.train(docs, ~held_out)
+    scored = language_id.score(docs.select("doc_id", "text"), model, keep=["doc_id"])
+    return scored.select("doc_id", held_out.alias("held_out"), "lang_pred", "score", "cross_entropy", "n_letters", "rejected")
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held_out = fold(F.col("doc_id"), 3) == 1
+    model = quality_nbsvm.train(docs, table(spark, sf_dir, "labels"), ~held_out)
+    return quality_nbsvm.score(docs, model, keep=["doc_id"]).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
+def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.summarise(license_scan.scan(table(spark, sf_dir, "documents")))
+
+
+QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_mixing, op2_media, op3_url_filters, op5_packing, op7_language_id, op8_quality, op9_license_scan)}
 
 ORACLES: dict[str, str] = {
     "op1_mixing": """
