@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from corpusloom.llm import language_id, license_scan, mixing, packing, progressive_jpeg, quality_nbsvm, url_filters
+from corpusloom.llm import fingerprints, html_layout, language_id, license_scan, mixing, packing, progressive_jpeg, quality_nbsvm, url_filters
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -42,6 +42,10 @@ def op3_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filters.judge_urls(pages, URL_RULES).select("page_id", "host", "path", "rule", "verdict")
 
 
+def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.edited_and_next(table(spark, sf_dir, "documents"))
+
+
 def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
@@ -70,7 +74,12 @@ def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.summarise(license_scan.scan(table(spark, sf_dir, "documents")))
 
 
-QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_mixing, op2_media, op3_url_filters, op5_packing, op7_language_id, op8_quality, op9_license_scan)}
+def op10_html_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = html_layout.extract(table(spark, sf_dir, "pages"), keep=["page_id"])
+    return pages.withColumn("n_chars", F.length("text").cast("long"))
+
+
+QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_mixing, op2_media, op3_url_filters, op4_fingerprints, op5_packing, op7_language_id, op8_quality, op9_license_scan, op10_html_layout)}
 
 ORACLES: dict[str, str] = {
     "op1_mixing": """
