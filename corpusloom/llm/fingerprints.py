@@ -9,18 +9,16 @@ its other cells uncovers more, until nothing is left.  The recovered digests
 are the paragraphs in which the versions differ.
 
 If a sketch is too small for the difference, the retry is larger: digests are
-dealt to shards by their check, each shard has a sketch of its own, and every
-further retry has four times as many shards and other cells.  Work is linear in
-the number of paragraphs but for dealing them out, which takes their number
-times the square root of the shards.
+dealt to shards by their check, and each shard has a sketch of its own; a shard
+that still fails is dealt to four smaller ones with other cells, and so on.
+Work is linear in the number of paragraphs but for dealing them out, which
+takes their number times the square root of the number of shards.
 
-All of it is DataFrame expressions: nothing leaves the JVM.
+All of it is SQL expressions: nothing leaves the JVM.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -29,109 +27,103 @@ from corpusloom.llm.common import written
 #: A paragraph, or a stretch of it: 200 characters and on to the end of the sentence, 400 at most.
 PARAGRAPH = r"[^\n]{1,200}[^\n.!?]{0,200}[.!?]*"
 ROWS, WIDTH = 3, 8
-CELLS = ROWS * WIDTH
 #: Taking out digests again and again; a sketch of 24 cells that can be emptied is empty after fewer rounds.
 ROUNDS = 12
 #: Retries, and digests of both versions a shard holds in the first of them.
-RETRIES, A_SHARD = 5, 6
+RETRIES, A_SHARD = 5, 8
 #: Ids of one bucket when the following id is looked for: 2 to this power.
 BUCKET_BITS = 10
 
 
-def let(value: Column, use: Callable[[Column], Column]) -> Column:
-    """``use(value)`` with value computed once."""
-    return F.element_at(F.transform(F.array(value), use), 1)
-
-
-def digests(text: Column) -> Column:
-    """Distinct (k, h) of a text's paragraphs: digest and its 32-bit check.  Null and empty texts have none."""
-    found = F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(PARAGRAPH), 0)
-    return F.transform(F.array_distinct(F.transform(found, lambda p: F.xxhash64(p))), lambda k: F.struct(k.alias("k"), F.hash(k).alias("h")))
+def _let(name: str, value: str, body: str) -> str:
+    """SQL: ``body`` with ``name`` standing for value, which is computed once."""
+    return f"element_at(transform(array({value}), {name} -> {body}), 1)"
 
 
-def _slot(k: Column, cell: Column, level: int) -> Column:
-    """Whether the digest goes into this cell (0 to 23): three bits of it for each row and level."""
-    row = F.floor(cell / WIDTH).cast("int")
-    return F.call_function("shiftrightunsigned", k, row * 3 + F.lit(9 * level + 1)).bitwiseAND(F.lit(WIDTH - 1)) == cell % WIDTH
+def digests(text: str) -> str:
+    """SQL: distinct (k, h) of a text's paragraphs, digest and its 32-bit check.  Null and empty texts have none."""
+    pattern = PARAGRAPH.replace("\n", "\\n")
+    return f"transform(array_distinct(transform(regexp_extract_all(coalesce({text}, ''), '{pattern}', 0), p -> xxhash64(p))), d -> named_struct('k', d, 'h', hash(d)))"
 
 
-def _cell(n: Column, k: Column, h: Column) -> Column:
-    return F.struct(n.cast("int").alias("n"), k.cast("long").alias("k"), h.cast("int").alias("h"))
+#: SQL: whether digest x goes into cell c; three of its bits are the cell's place in its row.
+_GOES = f"(shiftrightunsigned(x.k, c.bit) & {WIDTH - 1}) = c.place"
 
 
-def sketch(keys: Column, level: int = 0) -> Column:
-    """24 cells of the digests."""
-    empty = _cell(F.lit(0), F.lit(0), F.lit(0))
+def _cells(level: int) -> str:
+    """SQL: the empty cells of one level; ``bit`` is the first of the three bits that place a digest in the cell's row."""
+    return "array(" + ", ".join(f"named_struct('bit', {9 * level + 3 * row + 1}, 'place', {place}L, 'n', 0, 'k', 0L, 'h', 0)" for row in range(ROWS) for place in range(WIDTH)) + ")"
 
-    def cell(c: Column) -> Column:
-        own = F.filter(keys, lambda x: _slot(x["k"], c, level))
-        return F.aggregate(own, empty, lambda s, x: _cell(s["n"] + 1, s["k"].bitwiseXOR(x["k"]), s["h"].bitwiseXOR(x["h"])))
 
-    return F.transform(F.sequence(F.lit(0), F.lit(CELLS - 1)), cell)
+def _changed(cell: str, n: str, k: str, h: str) -> str:
+    return f"named_struct('bit', {cell}.bit, 'place', {cell}.place, 'n', {n}, 'k', {k}, 'h', {h})"
 
 
-def subtract(a: Column, b: Column) -> Column:
-    return F.zip_with(a, b, lambda x, y: _cell(x["n"] - y["n"], x["k"].bitwiseXOR(y["k"]), x["h"].bitwiseXOR(y["h"])))
+def sketch(keys: str, level: int = 0) -> str:
+    """SQL: 24 cells of the digests."""
+    added = _changed("s", "s.n + 1", "s.k ^ x.k", "s.h ^ x.h")
+    return f"transform({_cells(level)}, c -> aggregate(filter({keys}, x -> {_GOES}), c, (s, x) -> {added}))"
 
 
-def _alone(cells: Column) -> Column:
-    """(k, n) of the cells that hold one digest: n is 1 if the first version has it, -1 if the second has."""
-    pure = F.filter(cells, lambda c: (F.abs(c["n"]) == 1) & (F.hash(c["k"]) == c["h"]))
-    return F.array_distinct(F.transform(pure, lambda c: F.struct(c["k"].alias("k"), c["n"].alias("n"))))
+def subtract(a: str, b: str) -> str:
+    """SQL: the cells of two sketches of one level, one less the other."""
+    return f"zip_with({a}, {b}, (u, v) -> {_changed('u', 'u.n - v.n', 'u.k ^ v.k', 'u.h ^ v.h')})"
 
 
-def peel(cells: Column, level: int = 0) -> Column:
-    """The digests in which two versions differ, as (k, n); null if the difference is too large for the sketch."""
+def peel(cells: str) -> str:
+    """SQL: the digests in which two versions differ, as (k, n); null if the difference is too large for the sketch.
 
-    def state(c: Column, alone: Column, found: Column) -> Column:
-        return F.struct(c.alias("cells"), alone.alias("alone"), found.alias("found"))
-
-    def taken_out(c: Column, at: Column, alone: Column) -> Column:
-        own = F.filter(alone, lambda x: _slot(x["k"], at, level))
-        return F.aggregate(own, c, lambda s, x: _cell(s["n"] - x["n"], s["k"].bitwiseXOR(x["k"]), s["h"].bitwiseXOR(F.hash(x["k"]))))
-
-    def one_round(s: Column, _: Column) -> Column:
-        rest = F.transform(s["cells"], lambda c, at: taken_out(c, at, s["alone"]))
-        return F.when(F.size(s["alone"]) == 0, s).otherwise(let(rest, lambda c: state(c, _alone(c), F.concat(s["found"], s["alone"]))))
+    n is 1 if the first version has the digest, -1 if the second has.
+    """
+    alone = "array_distinct(transform(filter(w, c -> abs(c.n) = 1 AND hash(c.k) = c.h), c -> named_struct('k', c.k, 'n', c.n)))"
+    state = lambda found: f"named_struct('cells', w, 'alone', {alone}, 'found', {found})"
+    taken_out = _changed("r", "r.n - x.n", "r.k ^ x.k", "r.h ^ hash(x.k)")
+    rest = f"transform(s.cells, c -> aggregate(filter(s.alone, x -> {_GOES}), c, (r, x) -> {taken_out}))"
+    further = _let("w", rest, state("concat(s.found, s.alone)"))
+    start = _let("w", cells, state("cast(array() AS array<struct<k: bigint, n: int>>)"))
+    empty = "forall(s.cells, c -> c.n = 0 AND c.k = 0 AND c.h = 0)"
+    return f"aggregate(sequence(1, {ROUNDS}), {start}, (s, i) -> CASE WHEN size(s.alone) = 0 THEN s ELSE {further} END, s -> CASE WHEN {empty} THEN s.found END)"
 
-    none = F.array().cast("array<struct<k:bigint,n:int>>")
-    start = let(cells, lambda c: state(c, _alone(c), none))
-    empty = lambda s: F.forall(s["cells"], lambda c: (c["n"] == 0) & (c["k"] == 0) & (c["h"] == 0))
-    return F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), start, one_round, lambda s: F.when(empty(s), s["found"]))
 
+def _settled(every: str) -> str:
+    """SQL: differences of all shards together; null if one of them cannot be told."""
+    return _let("e", every, "CASE WHEN exists(e, x -> x IS NULL) THEN NULL ELSE flatten(e) END")
 
-def _sharded(a: Column, b: Column, shards: Column, level: int) -> Column:
-    """Differences of all shards together; null if one of them cannot be told."""
-    coarse = F.ceil(F.sqrt(shards)).cast("int")
-    fine = F.ceil(shards / coarse).cast("int")
 
-    def part(keys: Column, of: Column, at: Column, over: Column) -> Column:
-        return F.filter(keys, lambda x: F.pmod(F.floor(F.pmod(x["h"], F.lit(1 << 30)) / over), of) == at)
+def _part(both: str, chosen: str) -> str:
+    """SQL: of two versions' digests, those of which ``chosen`` holds for x."""
+    return f"named_struct('a', filter({both}.a, x -> {chosen}), 'b', filter({both}.b, x -> {chosen}))"
 
-    def shard(own_a: Column, own_b: Column) -> Column:
-        return peel(subtract(sketch(own_a, level), sketch(own_b, level)), level)
 
-    one = F.lit(1)
+def _shard(both: str, level: int) -> str:
+    """SQL: differences within one shard (a, b); a shard whose sketch was too small is dealt to four smaller ones."""
+    found = peel(subtract(sketch(f"{both}.a", level), sketch(f"{both}.b", level)))
+    if level == RETRIES:
+        return found
+    inner = f"g{level + 1}"
+    own = _part(both, f"(shiftrightunsigned(x.k, {53 + 2 * level}) & 3) = q{level}")
+    return f"coalesce({found}, {_settled(f'transform(sequence(0, 3), q{level} -> {_let(inner, own, _shard(inner, level + 1))})')})"
 
-    def group(c: Column) -> Column:
-        both = F.struct(part(a, coarse, c, one).alias("a"), part(b, coarse, c, one).alias("b"))
-        return let(both, lambda g: F.transform(F.sequence(F.lit(0), fine - 1), lambda f: shard(part(g["a"], fine, f, coarse), part(g["b"], fine, f, coarse))))
 
-    every = F.flatten(F.transform(F.sequence(F.lit(0), coarse - 1), group))
-    return let(every, lambda e: F.when(F.exists(e, lambda x: x.isNull()), None).otherwise(F.flatten(e)))
+def _sharded(a: str, b: str) -> str:
+    """SQL: the first retry, with as many shards as the digests need, dealt out in two steps."""
+    fine = f"cast(ceil(greatest(1, ceil((size({a}) + size({b})) / {A_SHARD})) / m) AS int)"
+    coarse = f"cast(ceil(sqrt(greatest(1, ceil((size({a}) + size({b})) / {A_SHARD})))) AS int)"
+    spread = "(x.h & 1073741823)"
+    shards = f"transform(sequence(0, {fine} - 1), f -> {_let('g1', _part('g0', f'({spread} div m) % {fine} = f'), _shard('g1', 1))})"
+    whole = _part(f"named_struct('a', {a}, 'b', {b})", f"{spread} % m = o")
+    return _let("m", coarse, _settled(f"flatten(transform(sequence(0, m - 1), o -> {_let('g0', whole, shards)}))"))
 
 
-def differences(a: Column, b: Column, sketch_a: Column | None = None, sketch_b: Column | None = None) -> Column:
-    """(k, n) of the digests that only one of two versions has.
+def differences(a: str, b: str, sketch_a: str | None = None, sketch_b: str | None = None) -> str:
+    """SQL: (k, n) of the digests that only one of two versions has.
 
     Retries beyond the last are as good as impossible; then the digest lists
     are compared, so the result is always exact.
     """
-    first = peel(subtract(sketch(a) if sketch_a is None else sketch_a, sketch(b) if sketch_b is None else sketch_b))
-    base = F.greatest(F.lit(1), F.ceil((F.size(a) + F.size(b)) / A_SHARD))
-    retries = [_sharded(a, b, base * (4**r), r + 1) for r in range(RETRIES)]
-    only = lambda x, y, n: F.transform(F.array_except(x, y), lambda d: F.struct(d["k"].alias("k"), F.lit(n).alias("n")))
-    return F.coalesce(first, *retries, F.concat(only(a, b, 1), only(b, a, -1)))
+    first = peel(subtract(sketch_a or sketch(a), sketch_b or sketch(b)))
+    only = lambda x, y, n: f"transform(array_except({x}, {y}), d -> named_struct('k', d.k, 'n', {n}))"
+    return f"coalesce({first}, {_sharded(a, b)}, concat({only(a, b, '1')}, {only(b, a, '-1')}))"
 
 
 def likeness(a: Column, b: Column, differing: Column) -> Column:
@@ -140,11 +132,10 @@ def likeness(a: Column, b: Column, differing: Column) -> Column:
     return F.when(both == 0, 1.0).otherwise((both - differing) / (both + differing).cast("double"))
 
 
-def as_text(keys: Column, cells: Column) -> Column:
-    """A sketch as hexadecimal digits: the number of digests, then count, digests and check of each cell."""
-    wide = lambda c, n: F.lpad(F.lower(F.hex(c)), n, "0")
-    parts = F.transform(cells, lambda c: F.concat(wide(c["n"], 4), wide(c["k"], 16), F.right(wide(c["h"].cast("long"), 16), F.lit(8))))
-    return F.concat(wide(F.size(keys), 8), F.array_join(parts, ""))
+def as_text(keys: str, cells: str) -> str:
+    """SQL: a sketch as hexadecimal digits, the number of digests, then count, digests and check of each cell."""
+    part = "concat(lpad(hex(c.n), 4, '0'), lpad(hex(c.k), 16, '0'), right(lpad(hex(cast(c.h AS bigint)), 16, '0'), 8))"
+    return f"lower(concat(lpad(hex(size({keys})), 8, '0'), array_join(transform({cells}, c -> {part}), '')))"
 
 
 def following_ids(ids: DataFrame) -> DataFrame:
@@ -187,7 +178,7 @@ def edited_and_next(docs: DataFrame) -> DataFrame:
     by_id = written(lengths.groupBy("doc_id").agg(F.max("n").alias("n"), F.count(F.lit(1)).alias("rows")), "text_lengths")
     pairs = following_ids(by_id.select("doc_id"))
     asked = pairs.join(by_id, "doc_id").select(F.col("next_id").alias("doc_id"), F.col("doc_id").alias("prev_id"), F.floor(F.col("n") / 4).cast("int").alias("quarter"))
-    read = own.withColumn("keys", digests(F.col("text"))).withColumn("cells", sketch(F.col("keys")))
+    read = own.withColumn("keys", F.expr(digests("text"))).withColumn("cells", F.expr(sketch("keys")))
     given = read.join(asked, "doc_id").select(F.col("prev_id").alias("doc_id"), F.struct(F.expr("substring(text, 1, quarter)").alias("head"), F.col("keys"), F.col("cells")).alias("next"))
     if by_id.filter("rows > 1").limit(1).count():
         given = given.groupBy("doc_id").agg(F.min("next").alias("next"))
@@ -196,18 +187,17 @@ def edited_and_next(docs: DataFrame) -> DataFrame:
     cut = F.floor(n / 4).cast("int")
     edited = F.concat(F.substring("text", F.lit(1), n - cut), F.coalesce(F.substring(F.col("next.head"), F.lit(1), cut), F.lit("")))
     none = F.array().cast("array<struct<k:bigint,h:int>>")
-    out = met.withColumns({"edited": edited, "next_keys": F.coalesce("next.keys", none)}).withColumn("edited_keys", digests(F.col("edited")))
-    out = out.withColumns({"edited_cells": sketch(F.col("edited_keys")), "next_cells": F.coalesce("next.cells", sketch(none))})
-    changed = F.size(differences(F.col("keys"), F.col("edited_keys"), F.col("cells"), F.col("edited_cells")))
-    other = F.size(differences(F.col("keys"), F.col("next_keys"), F.col("cells"), F.col("next_cells")))
+    out = met.withColumns({"edited": edited, "next_keys": F.coalesce("next.keys", none)}).withColumn("edited_keys", F.expr(digests("edited")))
+    out = out.withColumns({"edited_cells": F.expr(sketch("edited_keys")), "next_cells": F.coalesce("next.cells", F.expr(_cells(0)))})
+    out = out.withColumns({"changed": F.expr(f"size({differences('keys', 'edited_keys', 'cells', 'edited_cells')})"), "other": F.expr(f"size({differences('keys', 'next_keys', 'cells', 'next_cells')})")})
     return out.select(
         "doc_id",
         n.cast("long").alias("n_chars"),
         F.sha2("edited", 256).alias("edited_sha256"),
-        as_text(F.col("keys"), F.col("cells")).alias("fingerprint"),
-        as_text(F.col("edited_keys"), F.col("edited_cells")).alias("edited_fingerprint"),
-        likeness(F.col("keys"), F.col("edited_keys"), changed).alias("near_edited"),
-        likeness(F.col("keys"), F.col("next_keys"), other).alias("near_next"),
+        F.expr(as_text("keys", "cells")).alias("fingerprint"),
+        F.expr(as_text("edited_keys", "edited_cells")).alias("edited_fingerprint"),
+        likeness(F.col("keys"), F.col("edited_keys"), F.col("changed")).alias("near_edited"),
+        likeness(F.col("keys"), F.col("next_keys"), F.col("other")).alias("near_next"),
         F.size("keys").alias("n_paragraphs"),
-        changed.alias("n_changed"),
+        F.col("changed").alias("n_changed"),
     )
