@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from corpusloom.llm import fingerprints, html_layout, language_id, license_scan, mixing, packing, progressive_jpeg, quality_nbsvm, url_filters
+from corpusloom.llm import fingerprints, html_layout, language_id, license_scan, mixing, packing, progressive_jpeg, quality_nbsvm, signature_join, url_filters
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -50,6 +50,10 @@ def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
 
+def op6_signature_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return signature_join.link_components(table(spark, sf_dir, "documents"))
+
+
 def fold(doc_id: Column, folds: int) -> Column:
     """Remainder of the crc32 of the id's text; -1 for a null id, which is in no fold."""
     return F.coalesce(F.crc32(doc_id.cast("string")) % folds, F.lit(-1))
@@ -79,7 +83,7 @@ def op10_html_layout(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pages.withColumn("n_chars", F.length("text").cast("long"))
 
 
-QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_mixing, op2_media, op3_url_filters, op4_fingerprints, op5_packing, op7_language_id, op8_quality, op9_license_scan, op10_html_layout)}
+QUERIES: dict[str, Query] = {f.__name__: f for f in (op1_mixing, op2_media, op3_url_filters, op4_fingerprints, op5_packing, op6_signature_join, op7_language_id, op8_quality, op9_license_scan, op10_html_layout)}
 
 ORACLES: dict[str, str] = {
     "op1_mixing": """
