@@ -41,9 +41,14 @@ def _let(name: str, value: str, body: str) -> str:
 
 
 def digests(text: str) -> str:
-    """SQL: distinct (k, h) of a text's paragraphs, digest and its 32-bit check.  Null and empty texts have none."""
+    """SQL: distinct 64-bit digests of a text's paragraphs.  Null and empty texts have none."""
     pattern = PARAGRAPH.replace("\n", "\\n")
-    return f"transform(array_distinct(transform(regexp_extract_all(coalesce({text}, ''), '{pattern}', 0), p -> xxhash64(p))), d -> named_struct('k', d, 'h', hash(d)))"
+    return f"array_distinct(transform(regexp_extract_all(coalesce({text}, ''), '{pattern}', 0), p -> xxhash64(p)))"
+
+
+def checked(digests: str) -> str:
+    """SQL: (k, h) of digests, each with its 32-bit check."""
+    return f"transform({digests}, d -> named_struct('k', d, 'h', hash(d)))"
 
 
 #: SQL: whether digest x goes into cell c; three of its bits are the cell's place in its row.
@@ -173,22 +178,25 @@ def edited_and_next(docs: DataFrame) -> DataFrame:
     id, of whose texts the least counts; rows without an id are followed by an
     empty text.  Repeated rows stay.
     """
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    lengths = own.filter("doc_id IS NOT NULL").select("doc_id", F.length("text").alias("n"))
+    own = docs.select("doc_id", "text")
+    lengths = own.filter("doc_id IS NOT NULL").select("doc_id", F.coalesce(F.length("text"), F.lit(0)).alias("n"))
     by_id = written(lengths.groupBy("doc_id").agg(F.max("n").alias("n"), F.count(F.lit(1)).alias("rows")), "text_lengths")
     pairs = following_ids(by_id.select("doc_id"))
     asked = pairs.join(by_id, "doc_id").select(F.col("next_id").alias("doc_id"), F.col("doc_id").alias("prev_id"), F.floor(F.col("n") / 4).cast("int").alias("quarter"))
-    read = own.withColumn("keys", F.expr(digests("text"))).withColumn("cells", F.expr(sketch("keys")))
-    given = read.join(asked, "doc_id").select(F.col("prev_id").alias("doc_id"), F.struct(F.expr("substring(text, 1, quarter)").alias("head"), F.col("keys"), F.col("cells")).alias("next"))
+    # Text and digests are shuffled once by id; the two uses below share that exchange.  Sketches are made after it.
+    read = own.filter("doc_id IS NOT NULL").withColumn("k", F.expr(digests("text")))
+    given = read.join(asked, "doc_id").select(F.col("prev_id").alias("doc_id"), F.struct(F.expr("substring(coalesce(text, ''), 1, quarter)").alias("head"), F.col("k")).alias("next"))
     if by_id.filter("rows > 1").limit(1).count():
         given = given.groupBy("doc_id").agg(F.min("next").alias("next"))
-    met = read.join(given, "doc_id", "left")
+    alone = own.filter("doc_id IS NULL").withColumn("k", F.expr(digests("text"))).withColumn("next", F.lit(None).cast("struct<head:string,k:array<bigint>>"))
+    met = read.join(given, "doc_id").unionByName(alone)
+    met = met.fillna("", ["text"]).withColumn("keys", F.expr(checked("k"))).withColumn("cells", F.expr(sketch("keys")))
     n = F.length("text")
     cut = F.floor(n / 4).cast("int")
     edited = F.concat(F.substring("text", F.lit(1), n - cut), F.coalesce(F.substring(F.col("next.head"), F.lit(1), cut), F.lit("")))
-    none = F.array().cast("array<struct<k:bigint,h:int>>")
-    out = met.withColumns({"edited": edited, "next_keys": F.coalesce("next.keys", none)}).withColumn("edited_keys", F.expr(digests("edited")))
-    out = out.withColumns({"edited_cells": F.expr(sketch("edited_keys")), "next_cells": F.coalesce("next.cells", F.expr(_cells(0)))})
+    out = met.withColumns({"edited": edited, "next_keys": F.expr(checked("coalesce(next.k, cast(array() AS array<bigint>))"))})
+    out = out.withColumn("edited_keys", F.expr(checked(digests("edited"))))
+    out = out.withColumns({"edited_cells": F.expr(sketch("edited_keys")), "next_cells": F.expr(sketch("next_keys"))})
     out = out.withColumns({"changed": F.expr(f"size({differences('keys', 'edited_keys', 'cells', 'edited_cells')})"), "other": F.expr(f"size({differences('keys', 'next_keys', 'cells', 'next_cells')})")})
     return out.select(
         "doc_id",
