@@ -20,9 +20,10 @@ def token_sets(docs: DataFrame) -> DataFrame:
 
 
 def minhash(toks: Column, k: int = HASHES) -> Column:
-    """array<long>: for each hash function the least value over the tokens.  No shuffle."""
+    """array<long>: for each hash function the least value over the tokens.  No shuffle; each token is hashed once."""
     ids = F.transform(toks, lambda w: F.pmod(md5_int(w, 8), F.lit(MERSENNE31)))
-    return F.transform(F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a, b in permutations(k)]), lambda h: F.aggregate(ids, F.lit(MERSENNE31), lambda least, x: F.least(least, (h["a"] * x + h["b"]) % MERSENNE31)))
+    family = F.array(*[F.struct(F.lit(a).cast("long").alias("a"), F.lit(b).cast("long").alias("b")) for a, b in permutations(k)])
+    return F.element_at(F.transform(F.array(ids), lambda own: F.transform(family, lambda h: F.array_min(F.transform(own, lambda x: (h["a"] * x + h["b"]) % MERSENNE31)))), 1)
 
 
 def signatures(docs: DataFrame, k: int = HASHES) -> DataFrame:
@@ -46,7 +47,9 @@ def candidates(signed: DataFrame, bands: int = HASHES, rows: int = 1, scope: lis
 def verify(pairs: DataFrame, sets: DataFrame, least: float = THRESHOLD) -> DataFrame:
     """a, b, jaccard of the pairs that reach the threshold.  Only the sets of candidate documents are shuffled."""
     fact = lambda side: sets.select(F.col("doc_id").alias(side), F.col("toks").alias(f"t_{side}"))
-    both = pairs.join(fact("a"), "a").join(fact("b"), "b")
+    size = lambda side: sets.select(F.col("doc_id").alias(side), F.size("toks").alias(f"n_{side}"))
+    alike = pairs.join(size("a"), "a").join(size("b"), "b").filter(F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b") - 1e-9).select("a", "b")
+    both = alike.join(fact("a"), "a").join(fact("b"), "b")
     common = F.size(F.array_intersect("t_a", "t_b"))
     scored = both.select("a", "b", (common / (F.size("t_a") + F.size("t_b") - common)).alias("jaccard"))
     return scored.filter(F.col("jaccard") >= least)
