@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 Query = Callable[[SparkSession, str], DataFrame]
 #: Modules of corpusloom.plans, each with QUERIES and ORACLES.
-MODULES: tuple[str, ...] = ("contamination", "dedup", "overlap", "quality", "relational")
+MODULES: tuple[str, ...] = ("contamination", "dedup", "mixture", "overlap", "quality", "relational")
 
 
 def _plans() -> list:
