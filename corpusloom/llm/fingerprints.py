@@ -156,13 +156,13 @@ def following_ids(ids: DataFrame) -> DataFrame:
 
     def follow(rows: DataFrame, bits: int) -> DataFrame:
         """rows: at (distinct long), value.  Adds next: the value at the next greater ``at``, null after the last."""
-        shift = bits + BUCKET_BITS
-        own = rows.withColumn("bucket", F.shiftright("at", BUCKET_BITS))
+        last = (ends["high"] >> bits) - (ends["low"] >> bits) < 1 << BUCKET_BITS
+        own = rows.withColumn("bucket", F.lit(0).cast("long") if last else F.shiftright("at", BUCKET_BITS))
         inside = own.withColumn("next", F.lead("value").over(Window.partitionBy("bucket").orderBy("at")))
-        if ends["low"] >> shift == ends["high"] >> shift:
+        if last:
             return inside.drop("bucket")
         firsts = own.groupBy("bucket").agg(F.min_by("value", "at").alias("value"))
-        after = follow(firsts.withColumnRenamed("bucket", "at"), shift).select(F.col("at").alias("bucket"), F.col("next").alias("after"))
+        after = follow(firsts.withColumnRenamed("bucket", "at"), bits + BUCKET_BITS).select(F.col("at").alias("bucket"), F.col("next").alias("after"))
         return inside.join(after, "bucket", "left").withColumn("next", F.coalesce("next", "after")).drop("bucket", "after")
 
     pairs = follow(ids.select(F.col("doc_id").alias("at"), F.col("doc_id").alias("value")), 0)
