@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -53,3 +54,17 @@ def for_python(spark: SparkSession) -> None:
     ship(spark)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(ARROW_BATCH_BYTES))
+
+
+def dropped(df: DataFrame) -> None:
+    """Delete a table that ``written`` made, once nothing needs it any more."""
+    jvm = df.sparkSession._jvm
+    for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        path = jvm.org.apache.hadoop.fs.Path(name)
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def released(spark: SparkSession) -> None:
+    """Let Spark's cleaner remove the shuffle files of finished steps now, not whenever the driver happens to collect garbage."""
+    gc.collect()
+    spark._jvm.System.gc()

@@ -12,12 +12,13 @@ threshold; the result is exact.
    first prefix shingles.  This joins most copies at the cost of a few
    comparisons a document.
 4. For each prefix shingle whose documents are not yet all in one component, a
-   signature tree is built.  A leaf holds a document's bitmap of prefix
-   shingles and its size; a node holds the OR of its children's bitmaps and
-   their size range.  The tree is joined with itself from the root: a pair of
-   nodes is dropped when the sizes rule a link out, when all below is one
-   component, or when the common bits bound the overlap under what is needed.
-   What is left at the leaves is verified on the whole sets.
+   signature tree is built.  A leaf holds a document's bitmap of shingles and
+   its size; a node holds the OR of its children's bitmaps and their size
+   range.  The tree is joined with itself from the root: a pair of nodes is
+   dropped when the sizes rule a link out, when all below is one component, or
+   when the common bits bound the overlap under what is needed.  What is left
+   at the leaves is verified on the whole sets: first each document's most
+   similar partner, then, under the components that those links make, all.
 
 Groups over ``GROUP_ROWS`` are dealt to blocks, and every pair of blocks is a
 tree join of its own, so no task holds more than two blocks.
@@ -33,14 +34,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from corpusloom.llm.common import for_python, written
+from corpusloom.llm.common import dropped, for_python, released, written
 
 SHINGLE, PERCENT = 4, 85
 SLOT_BITS, WORD_CACHE = 17, 500_000
 STAR_SHINGLES = 3
-GROUP_ROWS, FANOUT, LEAF, FRONTIER = 8192, 8, 16, 1 << 20
-BITMAP_WORDS = 4
-BROADCAST_IDS = 1_000_000
+GROUP_ROWS, FANOUT, LEAF, FRONTIER = 8192, 8, 16, 1 << 18
+#: 64-bit words of a document's bitmap of shingles.
+BITMAP_WORDS = 32
+BROADCAST_IDS, BATCH_ROWS = 1_000_000, 256
 A, C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0x165667B19E3779F9)
 
 
@@ -117,20 +119,20 @@ def ordered(shingles: np.ndarray, levels: np.ndarray) -> np.ndarray:
     return shingles[np.lexsort((shingles, level))] if level.any() else shingles
 
 
-def bitmap(prefix: np.ndarray) -> bytes:
+def bitmap(shingles: np.ndarray) -> bytes:
     bits = np.zeros(64 * BITMAP_WORDS, np.uint8)
-    bits[(prefix * C >> np.uint64(56)).astype(np.int64) % (64 * BITMAP_WORDS)] = 1
+    bits[(shingles * C >> np.uint64(32)).astype(np.int64) % (64 * BITMAP_WORDS)] = 1
     return np.packbits(bits).tobytes()
 
 
 def signatures(docs: DataFrame, levels: np.ndarray, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n, set_lo, set_hi (digest of the set), prefix, bits (bitmap of the prefix) of every row."""
+    """doc_id, n, set_lo, set_hi (digest of the set), prefix, short (the prefix as 32-bit hashes), bits (bitmap of the set) of every row."""
     shared = docs.sparkSession.sparkContext.broadcast(levels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
         for batch in batches:
-            n, lo, hi, prefixes, bits = [], [], [], [], []
+            n, lo, hi, prefixes, short, bits = [], [], [], [], [], []
             for text in batch.column(1).to_pylist():
                 own = shingle_set(text, hashes, size)
                 digest = np.frombuffer(xxhash.xxh3_128_digest(own.tobytes()), "<i8")
@@ -139,10 +141,11 @@ def signatures(docs: DataFrame, levels: np.ndarray, size: int = SHINGLE, percent
                 lo.append(int(digest[0]))
                 hi.append(int(digest[1]))
                 prefixes.append(first.view(np.int64))
-                bits.append(bitmap(first))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(lo, pa.int64()), pa.array(hi, pa.int64()), pa.array(prefixes, pa.list_(pa.int64())), pa.array(bits, pa.binary())], ["doc_id", "n", "set_lo", "set_hi", "prefix", "bits"])
+                short.append((first >> np.uint64(16)).astype("<u4").tobytes())
+                bits.append(bitmap(own))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(lo, pa.int64()), pa.array(hi, pa.int64()), pa.array(prefixes, pa.list_(pa.int64())), pa.array(short, pa.binary()), pa.array(bits, pa.binary())], ["doc_id", "n", "set_lo", "set_hi", "prefix", "short", "bits"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, set_lo long, set_hi long, prefix array<long>, bits binary")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, set_lo long, set_hi long, prefix array<long>, short binary, bits binary")
 
 
 def verified(docs: DataFrame, pairs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -169,36 +172,64 @@ def verified(docs: DataFrame, pairs: DataFrame, size: int = SHINGLE, percent: in
             mask = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["a", "b"])
 
-    return both.select("a", "b", "set_a", "set_b").mapInArrow(compare, "a long, b long")
+    found = written(both.select("a", "b", "set_a", "set_b").mapInArrow(compare, "a long, b long"), "links")
+    dropped(whole)
+    return found
+
+
+def possible(pairs: DataFrame, facts: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """Of the pairs (a, b), those that sizes, bitmaps and prefixes leave.
+
+    What two sets share beyond their prefixes is at most what one of them holds
+    beyond its prefix.  Prefixes go as 32-bit hashes, which can only count too
+    much; whole sets are fetched for the pairs left here alone.
+    """
+    fact = lambda side: facts.select(F.col("doc_id").alias(side), F.struct("n", "bits", "short").alias(f"f_{side}"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n, m = batch.column(2).to_numpy(), batch.column(5).to_numpy()
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS) for c in (3, 6))
+            bits = lambda v: np.bitwise_count(v).sum(axis=1, dtype=np.int64)
+            ok = (percent * n <= 100 * m) & (percent * m <= 100 * n) & (bits(x & y) + np.minimum(n - bits(x), m - bits(y)) >= needed(n, m, percent))
+            for k in np.flatnonzero(ok).tolist():
+                p, q = (np.frombuffer(batch.column(c)[k].as_py(), np.uint32) for c in (4, 7))
+                common = len(p) + len(q) - len(np.union1d(p, q))  # repeated hashes within one of them count as common
+                ok[k] = common + max(n[k] - len(p), m[k] - len(q)) >= needed(int(n[k]), int(m[k]), percent)
+            mask = pa.array(ok, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["a", "b"])
+
+    both = pairs.join(fact("a"), "a").join(fact("b"), "b").select("a", "b", *[f"f_{s}.{c}" for s in "ab" for c in ("n", "bits", "short")])
+    return both.toDF("a", "b", "n_a", "bits_a", "short_a", "n_b", "bits_b", "short_b").mapInArrow(run, "a long, b long")
 
 
 # ------------------------------------------------------------------ the tree join
 
 
-def tree_pairs(n: np.ndarray, p: np.ndarray, comp: np.ndarray, block: np.ndarray, bits: np.ndarray, cross: bool, percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of places that may link, of documents that share a shingle.
+def tree_pairs(n: np.ndarray, comp: np.ndarray, block: np.ndarray, bits: np.ndarray, cross: bool, percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of places that may link, of documents in different components that share a shingle.
 
-    n, p: sizes of sets and prefixes; bits: 64-bit words of the bitmaps, a row
-    a document; cross: only pairs of different blocks.
+    n: sizes of the sets; bits: 64-bit words of the bitmaps, a row a document;
+    cross: only pairs of different blocks.
     """
     by = np.lexsort((n, comp))
-    n, p, comp, block, bits = n[by], p[by], comp[by], block[by], bits[by]
-    rest = n - p
-    slack = p - np.bitwise_count(bits).sum(axis=1).astype(np.int64)
-    levels = [{"lo": n, "hi": n, "rest": rest, "slack": slack, "c0": comp, "c1": comp, "bits": bits}]
+    n, comp, block, bits = n[by], comp[by], block[by], bits[by]
+    levels = [{"lo": n, "hi": n, "slack": n - np.bitwise_count(bits).sum(axis=1, dtype=np.int64), "c0": comp, "c1": comp, "bits": bits}]
     while len(levels[-1]["lo"]) > 1:
         below = levels[-1]
         at = np.arange(0, len(below["lo"]), FANOUT)
-        up = {k: f.reduceat(below[k], at, axis=0) for k, f in (("lo", np.minimum), ("hi", np.maximum), ("rest", np.maximum), ("slack", np.maximum), ("c0", np.minimum), ("c1", np.maximum), ("bits", np.bitwise_or))}
-        levels.append(up)
+        levels.append({k: f.reduceat(below[k], at, axis=0) for k, f in (("lo", np.minimum), ("hi", np.maximum), ("slack", np.maximum), ("c0", np.minimum), ("c1", np.maximum), ("bits", np.bitwise_or))})
 
     def alive(level: dict, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Pairs of nodes below which there may be a link: a shared shingle is a common bit, or one more of those that fell on a bit together."""
         lo_i, lo_j, hi_i, hi_j = level["lo"][i], level["lo"][j], level["hi"][i], level["hi"][j]
         ok = (percent * lo_i <= 100 * hi_j) & (percent * lo_j <= 100 * hi_i)
         ok &= ~((level["c0"][i] == level["c1"][i]) & (level["c0"][j] == level["c1"][j]) & (level["c0"][i] == level["c0"][j]))
-        common = np.bitwise_count(level["bits"][i] & level["bits"][j]).sum(axis=1).astype(np.int64)
-        most = common + np.minimum(level["slack"][i], level["slack"][j])
-        return ok & (most + np.maximum(level["rest"][i], level["rest"][j]) >= needed(lo_i, lo_j, percent))
+        at = np.flatnonzero(ok)
+        i, j = i[at], j[at]
+        common = np.bitwise_count(level["bits"][i] & level["bits"][j]).sum(axis=1, dtype=np.int64)
+        ok[at] = common + np.minimum(level["slack"][i], level["slack"][j]) >= needed(lo_i[at], lo_j[at], percent)
+        return ok
 
     out_i, out_j = [], []
     todo = [(len(levels) - 1, np.zeros(1, np.int64), np.zeros(1, np.int64))]
@@ -252,51 +283,77 @@ def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
         yield pa.Table.from_batches(kept)
 
 
-def join_groups(active: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Candidate pairs (a < b), one row for each shingle they share.
+def _closest(x: np.ndarray, y: np.ndarray, group: np.ndarray, near: np.ndarray, rows: int) -> np.ndarray:
+    """Places in the pair list of each row's most similar partner."""
+    ends, pair = np.concatenate([x, y]), np.concatenate([np.arange(len(x))] * 2)
+    by = np.lexsort((pair, -near[pair], ends))
+    first = np.concatenate([[True], ends[by][1:] != ends[by][:-1]]) if len(by) else np.zeros(0, bool)
+    return np.unique(pair[by[first]])
+
+
+def join_groups(active: DataFrame, closest: bool, percent: int = PERCENT) -> DataFrame:
+    """Candidate pairs (a < b) that the trees leave; ``closest``: for each document of a group only its most similar partner.
 
-    active: token, i, j (blocks), block, doc_id, comp, n, p, bits.
+    active: token, i, j (blocks), block, doc_id, comp, n, bits.
     """
     n_parts = int(active.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in _groups(batches):
-            token, bi, bj, block, doc, comp, n, p = (table.column(c).to_numpy() for c in range(8))
-            bits = np.frombuffer(b"".join(table.column(8).to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS)
+            token, bi, bj, block, doc, comp, n = (table.column(c).to_numpy() for c in range(7))
+            bits = np.frombuffer(b"".join(table.column(7).to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS)
+            slack = n - np.bitwise_count(bits).sum(axis=1, dtype=np.int64)
             start = np.flatnonzero(np.concatenate([[True], (token[1:] != token[:-1]) | (bi[1:] != bi[:-1]) | (bj[1:] != bj[:-1])]))
             end = np.append(start[1:], len(token))
             size = end - start
             left, right = [], []
-            small = size <= LEAF  # one leaf: its documents are compared with each other
             group = np.repeat(np.arange(len(start)), size)
-            rows = np.flatnonzero(small[group])
+            rows = np.flatnonzero((size <= LEAF)[group])  # a group of one leaf: its documents are compared with each other
             for gap in range(1, LEAF):
-                x = rows[: len(rows) - gap]
-                y = rows[gap:]
+                x, y = rows[: len(rows) - gap], rows[gap:]
                 same = group[x] == group[y]
                 x, y = x[same], y[same]
                 if not len(x):
                     break
-                common = np.bitwise_count(bits[x] & bits[y]).sum(axis=1).astype(np.int64)
-                slack = np.minimum(p[x] - np.bitwise_count(bits[x]).sum(axis=1), p[y] - np.bitwise_count(bits[y]).sum(axis=1))
                 ok = (comp[x] != comp[y]) & ((bi[x] == bj[x]) | (block[x] != block[y])) & (percent * n[x] <= 100 * n[y]) & (percent * n[y] <= 100 * n[x])
-                ok &= common + slack + np.maximum(n[x] - p[x], n[y] - p[y]) >= needed(n[x], n[y], percent)
+                x, y = x[ok], y[ok]
+                ok = np.bitwise_count(bits[x] & bits[y]).sum(axis=1, dtype=np.int64) + np.minimum(slack[x], slack[y]) >= needed(n[x], n[y], percent)
                 left.append(x[ok])
                 right.append(y[ok])
-            for g in np.flatnonzero(~small):
+            for g in np.flatnonzero(size > LEAF):
                 s = slice(start[g], end[g])
-                x, y = tree_pairs(n[s], p[s], comp[s], block[s], bits[s], bool(bi[start[g]] != bj[start[g]]), percent)
+                x, y = tree_pairs(n[s], comp[s], block[s], bits[s], bool(bi[start[g]] != bj[start[g]]), percent)
                 left.append(x + start[g])
                 right.append(y + start[g])
             x, y = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (left, right))
-            a, b = np.minimum(doc[x], doc[y]), np.maximum(doc[x], doc[y])
-            for at in range(0, len(a), 1 << 16):
-                yield pa.RecordBatch.from_arrays([pa.array(a[at : at + (1 << 16)]), pa.array(b[at : at + (1 << 16)])], ["a", "b"])
-
-    dealt = active.select("token", "i", "j", "block", "doc_id", "comp", "n", "p", "bits").repartition(n_parts, "token", "i", "j").sortWithinPartitions("token", "i", "j")
+            if closest and len(x):
+                common = np.concatenate([np.bitwise_count(bits[x[k : k + FRONTIER]] & bits[y[k : k + FRONTIER]]).sum(axis=1, dtype=np.int64) for k in range(0, len(x), FRONTIER)])
+                own = _closest(x, y, group, (common + np.minimum(slack[x], slack[y])) / needed(n[x], n[y], percent), len(token))
+                x, y = x[own], y[own]
+            pairs = np.unique(np.stack([np.minimum(doc[x], doc[y]), np.maximum(doc[x], doc[y])], axis=1), axis=0)
+            for at in range(0, len(pairs), 1 << 16):
+                part = pairs[at : at + (1 << 16)]
+                yield pa.RecordBatch.from_arrays([pa.array(part[:, 0]), pa.array(part[:, 1])], ["a", "b"])
+
+    dealt = active.select("token", "i", "j", "block", "doc_id", "comp", "n", "bits").repartition(n_parts, "token", "i", "j").sortWithinPartitions("token", "i", "j")
     return dealt.mapInArrow(run, "a long, b long")
 
 
+def candidates(shared: DataFrame, facts: DataFrame, labels: DataFrame, closest: bool, percent: int = PERCENT) -> DataFrame:
+    """Distinct candidate pairs of documents in different components, under the labels (doc_id, comp) so far.
+
+    Shingles in the same documents make the same pairs; one of them is joined.
+    """
+    labelled = shared.join(labels, "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
+    open_ = labelled.groupBy("token").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.any_value("rows").alias("rows"), F.any_value("members").alias("members")).filter("low != high")
+    one = open_.groupBy("rows", "members").agg(F.min("token").alias("token")).select("token")
+    rows = labelled.join(one, "token").join(facts.drop("short"), "doc_id").withColumn("r", F.ceil(F.col("rows") / GROUP_ROWS).cast("int"))
+    blocked = rows.withColumn("block", F.pmod(F.hash("doc_id"), F.col("r"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("r") - 1)))
+    dealt = blocked.withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")})
+    found = written(join_groups(dealt, closest, percent).distinct(), "candidates")
+    return written(possible(found, facts, percent), "candidates")
+
+
 # ------------------------------------------------------------------ components
 
 
@@ -321,6 +378,13 @@ def components(edges: DataFrame) -> DataFrame:
 # ------------------------------------------------------------------ the join
 
 
+def _shared(heads: DataFrame) -> DataFrame:
+    """token, doc_id, early, rows, centre, members of the prefix shingles that more than one document has."""
+    tokens = heads.select("doc_id", F.posexplode("prefix").alias("pos", "token")).select("token", "doc_id", (F.col("pos") < STAR_SHINGLES).alias("early"))
+    met = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("rows"), F.min("doc_id").alias("centre"), F.bit_xor(F.xxhash64("doc_id")).alias("members")).filter("rows > 1")
+    return written(tokens.join(met, "token"), "shared_shingles")
+
+
 def link_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """One row for each input row: doc_id, n_shingles, component_id.
 
@@ -330,32 +394,26 @@ def link_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     """
     spark = docs.sparkSession
     for_python(spark)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))  # a row can hold the sets of two very long documents
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     levels = frequent_slots(own, size)
     signed = written(signatures(own, levels, size, percent), "signatures")
     classes = written(signed.filter("n > 0 AND doc_id IS NOT NULL").groupBy("set_lo", "set_hi").agg(F.min("doc_id").alias("rep")), "classes")
     rep = classes.select("set_lo", "set_hi", F.col("rep").alias("doc_id"))
     heads = signed.join(rep, ["set_lo", "set_hi", "doc_id"], "left_semi").dropDuplicates(["doc_id", "set_lo", "set_hi"])
-    facts = heads.select("doc_id", "n", F.size("prefix").cast("long").alias("p"), "bits")
-    tokens = heads.select("doc_id", F.posexplode("prefix").alias("pos", "token")).select("token", "doc_id", (F.col("pos") < STAR_SHINGLES).alias("early"))
-    met = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("rows"), F.min("doc_id").alias("centre")).filter("rows > 1")
-    shared = written(tokens.join(met, "token"), "shared_shingles")
-
+    facts = heads.select("doc_id", "n", "bits", "short")
+    shared = _shared(heads)
+    released(spark)
     stars = shared.filter("early AND doc_id != centre").select(F.col("centre").alias("a"), F.col("doc_id").alias("b")).distinct()
-    first = written(verified(own, stars, size, percent), "star_links")
-    joined = components(first)
-    labelled = shared.join(joined, "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
-    open_tokens = labelled.groupBy("token").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low != high").select("token")
-    blocks = F.ceil(F.col("rows") / GROUP_ROWS).cast("int")
-    rows = labelled.join(open_tokens, "token").join(facts, "doc_id").withColumn("r", blocks).withColumn("block", F.pmod(F.hash("doc_id"), F.col("r")))
-    dealt = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("r") - 1))).withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")})
-    found = join_groups(dealt, percent).groupBy("a", "b").agg(F.count(F.lit(1)).alias("c"))
-    fact = lambda side: facts.select(F.col("doc_id").alias(side), F.col("n").alias(f"n_{side}"), F.col("p").alias(f"p_{side}"))
-    sized = found.join(fact("a"), "a").join(fact("b"), "b")
-    least = F.ceil(percent * (F.col("n_a") + F.col("n_b")) / (100 + percent))
-    enough = sized.filter(F.col("c") + F.greatest(F.col("n_a") - F.col("p_a"), F.col("n_b") - F.col("p_b")) >= least).select("a", "b")
-    second = written(verified(own, written(enough, "candidates"), size, percent), "tree_links")
-    joined = components(first.union(second))
+    links = verified(own, written(possible(stars, facts, percent), "stars"), size, percent)
+    for closest in (True, False):  # most links that are left are between closest partners; then every other candidate is verified
+        released(spark)
+        pairs = candidates(shared, facts, components(links), closest, percent)
+        released(spark)
+        links = links.union(verified(own, pairs, size, percent))
+    dropped(shared)
+    joined = components(links)
+    released(spark)
 
     named = classes.join(joined.withColumnRenamed("doc_id", "rep"), "rep", "left").select("set_lo", "set_hi", F.coalesce("comp", "rep").alias("component_id"))
     out = signed.select("doc_id", F.col("n").alias("n_shingles"), "set_lo", "set_hi").join(named, ["set_lo", "set_hi"], "left")
