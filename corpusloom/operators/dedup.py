@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from corpusloom.functions.hashing import MERSENNE31, md5_int, permutations
 from corpusloom.functions.words import tokens
+from corpusloom.session import written
 
 HASHES, THRESHOLD = 10, 0.8
 
@@ -72,28 +70,16 @@ def ml_pairs(docs: DataFrame, least: float = THRESHOLD, n_features: int = 1 << 1
     return met.select(F.col("datasetA.doc_id").alias("a"), F.col("datasetB.doc_id").alias("b"), (1 - F.col("distance")).alias("jaccard")).filter("a < b")
 
 
-def _written(df: DataFrame) -> DataFrame:
-    """Cut lineage with a table in the shared folder the session names (a temporary one in tests)."""
-    spark = df.sparkSession
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not base:
-        base = "file://" + tempfile.mkdtemp(prefix="corpusloom-")
-        spark.sparkContext.setCheckpointDir(base)
-    path = f"{base}/corpusloom/components-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def connected_components(edges: DataFrame) -> DataFrame:
     """doc_id, cluster (least id reachable).  Labels move to neighbours and jump to their own label; rounds grow with the log of the diameter."""
-    both = _written(edges.select("a", "b").union(edges.select("b", "a")).distinct())
+    both = written(edges.select("a", "b").union(edges.select("b", "a")).distinct())
     labels = both.groupBy(F.col("a").alias("doc_id")).agg(F.least(F.min("b"), F.first("a")).alias("cluster"))
     while True:
-        labels = _written(labels)
+        labels = written(labels)
         near = both.join(labels.select(F.col("doc_id").alias("b"), F.col("cluster").alias("c")), "b").groupBy(F.col("a").alias("doc_id")).agg(F.min("c").alias("c"))
         low = labels.join(near, "doc_id").select("doc_id", F.col("cluster").alias("was"), F.least("cluster", "c").alias("low"))
         jumped = low.join(labels.select(F.col("doc_id").alias("low"), F.col("cluster").alias("far")), "low", "left").select("doc_id", "was", F.least("low", F.coalesce("far", "low")).alias("cluster"))
-        moved = _written(jumped)
+        moved = written(jumped)
         labels = moved.select("doc_id", "cluster")
         if not moved.filter("was != cluster").limit(1).count():
             return labels

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from corpusloom.functions.hashing import slot, u01
 from corpusloom.functions.words import tokens
+from corpusloom.session import written
 
 ALPHA, FEATURES = 9.0, 1 << 18
 BIAS = -1
@@ -61,13 +62,13 @@ def scores(weights: DataFrame, inputs: DataFrame) -> DataFrame:
 
 def logistic_steps(tf: DataFrame, train: DataFrame, steps: int = 3, rate: float = 4.0) -> DataFrame:
     """slot, w after full-batch gradient steps: each a join on the slot and a sum, so any engine gives the same."""
-    inputs = _inputs(tf).join(train.select("doc_id", "label", "weight"), "doc_id")
+    inputs = written(_inputs(tf).join(train.select("doc_id", "label", "weight"), "doc_id"), "inputs")  # the text is read once, not in every step
     total = inputs.filter(F.col("slot") == BIAS).agg(F.sum("weight").alias("total"))
     weights = inputs.select("slot").distinct().withColumn("w", F.lit(0.0))
     for _ in range(steps):
         p = scores(weights, inputs.select("doc_id", "slot", "x"))
         pull = inputs.join(p, "doc_id").groupBy("slot").agg(F.sum(F.col("weight") * (F.col("score") - F.col("label")) * F.col("x")).alias("g"))
-        weights = weights.join(pull, "slot").join(F.broadcast(total)).select("slot", (F.col("w") - rate * F.col("g") / F.col("total")).alias("w"))
+        weights = written(weights.join(pull, "slot").join(F.broadcast(total)).select("slot", (F.col("w") - rate * F.col("g") / F.col("total")).alias("w")), "weights")
     return weights
 
 

@@ -5,9 +5,10 @@ from __future__ import annotations
 import os
 import shutil
 import tempfile
+import uuid
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
 
@@ -37,3 +38,15 @@ def ship(spark: SparkSession) -> None:
     spark.sparkContext.addPyFile(shutil.make_archive(str(made / home.name), "zip", made / "staged", home.name))
     shutil.rmtree(made / "staged")
     _shipped.add(app)
+
+
+def written(df: DataFrame, name: str = "steps") -> DataFrame:
+    """Cut lineage with a table in the shared folder the session names (a temporary one where it names none, as in tests)."""
+    spark = df.sparkSession
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not base:
+        base = "file://" + tempfile.mkdtemp(prefix="corpusloom-")
+        spark.sparkContext.setCheckpointDir(base)
+    path = f"{base}/corpusloom/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
