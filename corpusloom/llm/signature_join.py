@@ -17,8 +17,9 @@ threshold; the result is exact.
    range.  The tree is joined with itself from the root: a pair of nodes is
    dropped when the sizes rule a link out, when all below is one component, or
    when the common bits bound the overlap under what is needed.  What is left
-   at the leaves is verified on the whole sets: first each document's most
-   similar partner, then, under the components that those links make, all.
+   at the leaves is verified on the whole sets: first each component's most
+   similar pair in the group, twice, then, under the components that those
+   links make, all.
 
 Groups over ``GROUP_ROWS`` are dealt to blocks, and every pair of blocks is a
 tree join of its own, so no task holds more than two blocks.
@@ -38,7 +39,8 @@ from corpusloom.llm.common import dropped, for_python, released, written
 
 SHINGLE, PERCENT = 4, 85
 SLOT_BITS, WORD_CACHE = 17, 500_000
-STAR_SHINGLES = 3
+#: Rounds that verify each component's closest pair in a group, before all pairs that are left.
+STAR_SHINGLES, CLOSEST_ROUNDS = 3, 2
 GROUP_ROWS, FANOUT, LEAF, FRONTIER = 8192, 8, 16, 1 << 18
 #: 64-bit words of a document's bitmap of shingles.
 BITMAP_WORDS = 32
@@ -283,16 +285,17 @@ def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
         yield pa.Table.from_batches(kept)
 
 
-def _closest(x: np.ndarray, y: np.ndarray, group: np.ndarray, near: np.ndarray, rows: int) -> np.ndarray:
-    """Places in the pair list of each row's most similar partner."""
-    ends, pair = np.concatenate([x, y]), np.concatenate([np.arange(len(x))] * 2)
-    by = np.lexsort((pair, -near[pair], ends))
-    first = np.concatenate([[True], ends[by][1:] != ends[by][:-1]]) if len(by) else np.zeros(0, bool)
+def _closest(ends: np.ndarray, group: np.ndarray, near: np.ndarray) -> np.ndarray:
+    """Places in the pair list of the most similar pair of each component (ends: of the left, then the right sides) in each group."""
+    pair = np.concatenate([np.arange(len(near))] * 2)
+    by = np.lexsort((pair, -near[pair], ends, group[pair]))
+    e, g = ends[by], group[pair][by]
+    first = np.concatenate([[True], (e[1:] != e[:-1]) | (g[1:] != g[:-1])])
     return np.unique(pair[by[first]])
 
 
 def join_groups(active: DataFrame, closest: bool, percent: int = PERCENT) -> DataFrame:
-    """Candidate pairs (a < b) that the trees leave; ``closest``: for each document of a group only its most similar partner.
+    """Candidate pairs (a < b) that the trees leave; ``closest``: for each component in a group only its most similar partner.
 
     active: token, i, j (blocks), block, doc_id, comp, n, bits.
     """
@@ -328,7 +331,7 @@ def join_groups(active: DataFrame, closest: bool, percent: int = PERCENT) -> Dat
             x, y = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (left, right))
             if closest and len(x):
                 common = np.concatenate([np.bitwise_count(bits[x[k : k + FRONTIER]] & bits[y[k : k + FRONTIER]]).sum(axis=1, dtype=np.int64) for k in range(0, len(x), FRONTIER)])
-                own = _closest(x, y, group, (common + np.minimum(slack[x], slack[y])) / needed(n[x], n[y], percent), len(token))
+                own = _closest(np.concatenate([comp[x], comp[y]]), group[x], (common + np.minimum(slack[x], slack[y])) / needed(n[x], n[y], percent))
                 x, y = x[own], y[own]
             pairs = np.unique(np.stack([np.minimum(doc[x], doc[y]), np.maximum(doc[x], doc[y])], axis=1), axis=0)
             for at in range(0, len(pairs), 1 << 16):
@@ -406,7 +409,7 @@ def link_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     released(spark)
     stars = shared.filter("early AND doc_id != centre").select(F.col("centre").alias("a"), F.col("doc_id").alias("b")).distinct()
     links = verified(own, written(possible(stars, facts, percent), "stars"), size, percent)
-    for closest in (True, False):  # most links that are left are between closest partners; then every other candidate is verified
+    for closest in [True] * CLOSEST_ROUNDS + [False]:  # most components that are left join by their closest pairs; then every other candidate is verified
         released(spark)
         pairs = candidates(shared, facts, components(links), closest, percent)
         released(spark)
