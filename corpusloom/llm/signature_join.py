@@ -342,19 +342,21 @@ def join_groups(active: DataFrame, closest: bool, percent: int = PERCENT) -> Dat
     return dealt.mapInArrow(run, "a long, b long")
 
 
-def candidates(shared: DataFrame, facts: DataFrame, labels: DataFrame, closest: bool, percent: int = PERCENT) -> DataFrame:
-    """Distinct candidate pairs of documents in different components, under the labels (doc_id, comp) so far.
+def candidates(shared: DataFrame, facts: DataFrame, labels: DataFrame, closest: bool, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
+    """Distinct candidate pairs of documents in different components, under the labels (doc_id, comp) so far; and the rows of ``shared`` they came from.
 
     Shingles in the same documents make the same pairs; one of them is joined.
+    Components only grow, so what is left out here need not be seen again.
     """
     labelled = shared.join(labels, "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
     open_ = labelled.groupBy("token").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.any_value("rows").alias("rows"), F.any_value("members").alias("members")).filter("low != high")
     one = open_.groupBy("rows", "members").agg(F.min("token").alias("token")).select("token")
-    rows = labelled.join(one, "token").join(facts.drop("short"), "doc_id").withColumn("r", F.ceil(F.col("rows") / GROUP_ROWS).cast("int"))
+    live = written(labelled.join(one, "token").select("token", "doc_id", "rows", "members", "comp"), "shared_shingles")
+    rows = live.join(facts.drop("short"), "doc_id").withColumn("r", F.ceil(F.col("rows") / GROUP_ROWS).cast("int"))
     blocked = rows.withColumn("block", F.pmod(F.hash("doc_id"), F.col("r"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("r") - 1)))
     dealt = blocked.withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")})
     found = written(join_groups(dealt, closest, percent).distinct(), "candidates")
-    return written(possible(found, facts, percent), "candidates")
+    return written(possible(found, facts, percent), "candidates"), live.drop("comp")
 
 
 # ------------------------------------------------------------------ components
@@ -404,14 +406,16 @@ def link_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     classes = written(signed.filter("n > 0 AND doc_id IS NOT NULL").groupBy("set_lo", "set_hi").agg(F.min("doc_id").alias("rep")), "classes")
     rep = classes.select("set_lo", "set_hi", F.col("rep").alias("doc_id"))
     heads = signed.join(rep, ["set_lo", "set_hi", "doc_id"], "left_semi").dropDuplicates(["doc_id", "set_lo", "set_hi"])
-    facts = heads.select("doc_id", "n", "bits", "short")
+    facts = written(heads.select("doc_id", "n", "bits", "short"), "set_facts")
     shared = _shared(heads)
     released(spark)
     stars = shared.filter("early AND doc_id != centre").select(F.col("centre").alias("a"), F.col("doc_id").alias("b")).distinct()
     links = verified(own, written(possible(stars, facts, percent), "stars"), size, percent)
     for closest in [True] * CLOSEST_ROUNDS + [False]:  # most components that are left join by their closest pairs; then every other candidate is verified
         released(spark)
-        pairs = candidates(shared, facts, components(links), closest, percent)
+        pairs, live = candidates(shared, facts, components(links), closest, percent)
+        dropped(shared)
+        shared = live
         released(spark)
         links = links.union(verified(own, pairs, size, percent))
     dropped(shared)
