@@ -40,13 +40,17 @@ def ship(spark: SparkSession) -> None:
     _shipped.add(app)
 
 
-def written(df: DataFrame, name: str = "steps") -> DataFrame:
-    """Cut lineage with a table in the shared folder the session names (a temporary one where it names none, as in tests)."""
-    spark = df.sparkSession
+def shared_folder(spark: SparkSession) -> str:
+    """The shared folder the session names; a temporary one where it names none, as in tests."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
         base = "file://" + tempfile.mkdtemp(prefix="corpusloom-")
         spark.sparkContext.setCheckpointDir(base)
-    path = f"{base}/corpusloom/{name}-{uuid.uuid4().hex}"
+    return base
+
+
+def written(df: DataFrame, name: str = "steps") -> DataFrame:
+    """Cut lineage with a table in the shared folder."""
+    path = f"{shared_folder(df.sparkSession)}/corpusloom/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
