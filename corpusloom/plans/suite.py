@@ -24,18 +24,25 @@ N = 8
 BLOOM_BITS, BLOOM_HASHES = 1 << 22, 2
 HITS = f"""WITH iw AS (SELECT item_id, {plain_words_sql('text')} AS w FROM benchmark), dw AS (SELECT doc_id, {plain_words_sql('text')} AS w FROM documents),
     ig AS (SELECT item_id, len(w) AS n_words, unnest(range(len({grams_sql('w', N)}))) AS pos, unnest({grams_sql('w', N)}) AS gram FROM iw),
-    dg AS (SELECT doc_id, unnest(range(len({grams_sql('w', N)}))) AS at_, unnest({grams_sql('w', N)}) AS gram FROM dw),
+    dx AS (SELECT doc_id, unnest(range(len(w))) AS at_, unnest(w) AS x FROM dw),
+    dy AS (SELECT doc_id, at_, {" || ' ' || ".join(f"lead(x, {k}) OVER (PARTITION BY doc_id ORDER BY at_)" for k in range(N))} AS gram FROM dx),
+    dg AS (SELECT * FROM dy WHERE gram IS NOT NULL),
     h AS (SELECT item_id, n_words, pos, doc_id, at_, gram FROM ig JOIN dg USING (gram))"""
 CUT = "(2 * n_words // 3)"
 
 
+def _once(words):
+    """A list as a generated column: inlined into a lambda, it would be computed again for every gram."""
+    return F.explode(F.array(words))
+
+
 def _item_grams(spark, sf_dir):
-    w = load(spark, sf_dir, "benchmark", ["item_id", "text"]).select("item_id", plain_words(F.col("text")).alias("w"))
+    w = load(spark, sf_dir, "benchmark", ["item_id", "text"]).select("item_id", _once(plain_words(F.col("text"))).alias("w"))
     return w.select("item_id", F.size("w").alias("n_words"), F.posexplode(grams(F.col("w"), N)).alias("pos", "gram"))
 
 
 def _doc_grams(spark, sf_dir, keep="true"):
-    w = load(spark, sf_dir, "documents", ["doc_id", "text"]).filter(keep).select("doc_id", plain_words(F.col("text")).alias("w"))
+    w = load(spark, sf_dir, "documents", ["doc_id", "text"]).filter(keep).select("doc_id", _once(plain_words(F.col("text"))).alias("w"))
     return w.select("doc_id", F.posexplode(grams(F.col("w"), N)).alias("at_", "gram"))
 
 
