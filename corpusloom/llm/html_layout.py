@@ -168,12 +168,20 @@ def visible(node: Node) -> bool:
 
 
 class Box:
-    """Lines of one block; ``gap`` asks for an empty line before what comes next."""
+    """Lines of one block; ``gap`` asks for an empty line before what comes next, ``table`` holds the rows of the nearest table."""
 
-    __slots__ = ("gap", "lines", "number", "rows", "tag", "text")
+    __slots__ = ("gap", "lines", "number", "rows", "table", "tag", "text")
 
-    def __init__(self, tag: str) -> None:
-        self.tag, self.lines, self.text, self.gap, self.number, self.rows = tag, [], [], False, 0, None
+    def __init__(self, tag: str, table: list | None = None) -> None:
+        self.tag, self.lines, self.text, self.gap, self.number, self.rows, self.table = tag, [], [], False, 0, None, table
+
+    def add_cell(self, lines: list[str]) -> None:
+        """A cell of this row, after the text that stands before it outside any cell."""
+        self.rows = self.rows or []
+        if before := [x for x in self.lines if x]:
+            self.rows.append(before)
+        self.rows.append(lines)
+        self.lines = []
 
     def flush(self, preserve: bool = False) -> None:
         """What stands in the current line ends here."""
@@ -231,12 +239,14 @@ def layout(root: Node) -> str:
                 pre -= 1
             if tag == "table":
                 outer.take(box.lines + _grid(box.rows or []), True)
-            elif tag == "tr" and outer_rows(boxes) is not None:
-                outer_rows(boxes).append([*([box.lines] if box.lines else []), *(box.rows or [])])
+            elif tag == "tr":
+                row = [*(box.rows or []), *([left] if (left := [x for x in box.lines if x]) else [])]
+                if box.table is None:
+                    outer.take(_grid([row]), False)
+                else:
+                    box.table.append(row)
             elif tag in ("td", "th") and outer.tag == "tr":
-                if outer.rows is None:
-                    outer.rows = []
-                outer.rows.append([x for x in box.lines if x])
+                outer.add_cell([x for x in box.lines if x])
             elif tag == "li":
                 mark = f"{outer.number}. " if outer.tag == "ol" else "- "
                 lines = [x for x in box.lines if x] or [""]
@@ -278,11 +288,11 @@ def layout(root: Node) -> str:
                 if tag == "li" and box.tag == "ol":
                     value = node.attrs.get("value", "")
                     box.number = int(value) if re.fullmatch(r"-?\d{1,9}", value) else box.number + 1
-                inner = Box(tag)
+                inner = Box(tag, box.table)
                 if tag == "ol" and re.fullmatch(r"-?\d{1,9}", node.attrs.get("start", "")):
                     inner.number = int(node.attrs["start"]) - 1
                 if tag == "table":
-                    inner.rows = []
+                    inner.rows = inner.table = []
                 boxes.append(inner)
                 todo.append(("close", node))
                 pre += tag == "pre"
@@ -294,16 +304,6 @@ def layout(root: Node) -> str:
     return "\n".join(lines)
 
 
-def outer_rows(boxes: list[Box]) -> list | None:
-    """Rows of the table that a row stands in, through its row groups."""
-    for b in reversed(boxes):
-        if b.tag == "table":
-            return b.rows
-        if b.tag not in ("thead", "tbody", "tfoot"):
-            return None
-    return None
-
-
 def title_of(root: Node) -> str | None:
     todo = [root]
     while todo:

@@ -331,6 +331,28 @@ def test_layout(page, text):
     assert html_layout.render(page)[1] == text
 
 
+ROW = "<tr><td>a<td>b</tr>"
+
+
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        (f"<table><form>{ROW}</form></table>", "a  b"),
+        (f"<table><form>{ROW}<tr><td>long<td>c</tr></form></table>", "a     b\nlong  c"),
+        (f"<table><tbody><div>{ROW}</div></tbody></table>", "a  b"),
+        (f"<table><center><div>x{ROW}</div></center></table>", "x\na  b"),
+        (f"<table><tr><td><table><form>{ROW}</form></table></td><td>c</table>", "a  b  c"),
+        (f"x{ROW}y", "x\na  b\ny"),
+        (f"<thead>{ROW}</thead>", "a  b"),
+        (f"<div>{ROW}{ROW}</div>", "a  b\na  b"),
+        ("<tr>x<td>a</td>y<form><td>b</td></form>z</tr>", "x\na\ny\nb\nz"),
+        ("<table><tr><td>a</td><form><td>b</td></form></table>", "a  b"),
+    ],
+)
+def test_rows_come_out_wherever_they_stand(page, text):
+    assert html_layout.render(page)[1] == text
+
+
 def test_extract_keeps_rows(spark):
     pages = spark.createDataFrame([(1, "u", "<title>T</title>x"), (1, "u", "<title>T</title>x"), (None, None, None)], "page_id long, url string, html string")
     rows = html_layout.extract(pages.withColumn("text", F.lit("mine"))).collect()
