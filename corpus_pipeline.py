@@ -31,7 +31,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in one of the learned languages; those without a letter, or unlike all of them, go."""
+    """Documents in one of the learned languages; those without a letter go, and those beyond what many different texts of their likeliest language reach."""
     model = language_id.train(docs, fold(F.col("doc_id"), 4) != 2)
     return language_id.score(docs.select(COLUMNS), model).filter("NOT rejected").select(COLUMNS)
 

@@ -5,11 +5,12 @@ hash of a character n-gram, its row holds the interpolated log probability
 under each language.  A text is normalised to letters and single spaces; its
 cross-entropy a character under each language is a sum of look-ups, and the
 lowest wins.  A text is rejected when its best cross-entropy lies beyond what
-held-back training texts of that language reach.
+held-back training texts of that language reach.  A language with fewer than
+``LEAST_HELD_BACK`` held-back texts that are no copies rejects nothing.
 
-The models are fitted on a bounded sample: ``TRAINING_DOCS`` labelled
-documents a language, expected, chosen by a hash of the id.  Every document is
-scored over its whole text.
+The models are fitted on a bounded sample: ``TRAINING_DOCS`` different labelled
+texts a language, expected, chosen by a hash of the text, so that exact copies
+count once.  Every document is scored over its whole text.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from corpusloom.llm.codepoints import SPACE, back, joined, letters, mixed
@@ -28,6 +29,8 @@ from corpusloom.llm.common import for_python, u01, written
 
 ORDER = 4
 TRAINING_DOCS, CALIBRATION_SHARE = 600, 0.2
+#: Held-back texts that a rejection limit takes, at least, and characters of a passage.  A held-back text is a copy if half its passages are in texts trained on or held back before it.
+LEAST_HELD_BACK, PASSAGE = 20, 24
 UNKNOWN = "und"
 #: Characters after which the posterior of a text no longer sharpens, and how far beyond the worst held-back text rejection begins.
 EVIDENCE, MARGIN = 200, 1.5
@@ -184,7 +187,8 @@ def predict(model: Model | None, texts: list[str | None]) -> tuple[list[str], np
     """Language, score, best cross-entropy, letters, rejected."""
     if model is None:
         n = len(texts)
-        return [UNKNOWN] * n, np.zeros(n), np.full(n, np.nan), symbols(texts)[2], np.ones(n, bool)
+        letters_of = symbols(texts)[2]
+        return [UNKNOWN] * n, np.zeros(n), np.full(n, np.nan), letters_of, letters_of == 0
     entropy, n = cross_entropies(model, texts)
     known = n > 0
     filled = np.where(known[:, None], entropy, 0.0)
@@ -215,31 +219,64 @@ def count_grams(sample: DataFrame, order: int = ORDER) -> DataFrame:
     return sample.select("lang", "text").mapInArrow(run, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
 
 
+def passages(sample: DataFrame) -> DataFrame:
+    """lang, place, passage: a sixteenth of the passages of each text, chosen by hash, and one at least where there is a letter."""
+    for_python(sample.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lang, place, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                values, starts, _ = symbols([text])
+                if not len(values):
+                    continue
+                found = np.unique(keys_of(values, starts, PASSAGE)[-1])
+                few = found[found % np.uint64(16) == 0]
+                few = few if len(few) else found[:1]
+                yield pa.RecordBatch.from_pydict({"lang": [lang] * len(few), "place": pa.array([place] * len(few), pa.float64()), "passage": few.view(np.int64)})
+
+    return sample.select("lang", "place", "text").mapInArrow(run, "lang string, place double, passage long")
+
+
+def uncopied(sample: DataFrame) -> DataFrame:
+    """lang, place of the held-back texts that are no copies of texts trained on or held back before them."""
+    rank = F.when(F.col("held_back"), F.col("place")).otherwise(-1.0)
+    own = passages(sample.withColumn("place", rank))
+    first = own.select("lang", "place", (F.min("place").over(Window.partitionBy("lang", "passage")) < F.col("place")).cast("int").alias("old"))
+    return first.filter("place >= 0").groupBy("lang", "place").agg(F.avg("old").alias("old")).filter("old < 0.5").select("lang", "place")
+
+
 def train(docs: DataFrame, usable: Column, per_language: int = TRAINING_DOCS, seed: int = 7) -> Model | None:
     """Fit on a sample of the usable rows with a language and a letter; a part of it is held back to set the rejection limits.
 
     None if no language can be learned.  ``per_language`` bounds the sample's
-    expected documents a language at any size of the table.
+    expected texts a language at any size of the table.  A language too small
+    for a limit is fitted on all its texts, and its limit is infinite.
     """
     spark = docs.sparkSession
     for_python(spark)
+    text_hash = F.xxhash64("text")
     labelled = docs.filter(usable & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    sizes = labelled.groupBy("lang").count().collect()
+    sizes = labelled.groupBy("lang").agg(F.approx_count_distinct(text_hash).alias("texts")).collect()
     if not sizes:
         return None
-    rate = F.create_map(*[F.lit(x) for r in sizes for x in (r["lang"], min(1.0, per_language / r["count"]))])
-    u = u01(seed, F.col("doc_id"))
-    share = F.element_at(rate, F.col("lang"))
-    sample = written(labelled.filter(u < share).select("lang", "text", (u < share * CALIBRATION_SHARE).alias("held_back")), "language_sample")
+    rate = F.create_map(*[F.lit(x) for r in sizes for x in (r["lang"], min(1.0, per_language / max(r["texts"], 1)))])
+    place = u01(seed, text_hash) / F.element_at(rate, F.col("lang"))
+    sample = written(labelled.select("lang", "text", place.alias("place")).filter("place < 1").groupBy("lang", "text").agg(F.min("place").alias("place")), "language_sample")
+    held = sample.filter(F.col("place") < CALIBRATION_SHARE).groupBy("lang").count().filter(F.col("count") >= LEAST_HELD_BACK)
+    enough = [r["lang"] for r in held.collect()]
+    sample = sample.withColumn("held_back", (F.col("place") < CALIBRATION_SHARE) & F.col("lang").isin(enough))
     counts = count_grams(sample.filter("NOT held_back")).toPandas()
     counts = counts[counts["gram"].map(lambda g: g.strip() != "")]
     if counts.empty:
         return None
     model = fit(counts)
-    measured = score(sample.filter("held_back").withColumn("doc_id", F.lit(0)), model, keep=["lang"]).filter("lang_pred = lang").toPandas()
+    if not enough:
+        return model
+    measured = score(sample.filter("held_back"), model, keep=["lang", "place"]).filter("lang_pred = lang").toPandas()
+    measured = measured.merge(uncopied(sample.filter(F.col("lang").isin(enough))).toPandas(), on=["lang", "place"])
     for i, lang in enumerate(model.languages):
         own = measured[measured["lang"] == lang]
-        if len(own):
+        if len(own) >= LEAST_HELD_BACK:
             model.centre[i] = own["cross_entropy"].mean()
             far = (own["cross_entropy"] - model.centre[i]) / np.sqrt(1 + 100 / np.maximum(own["n_letters"], 1))
             model.limit[i] = max(0.1, MARGIN * far.max())

@@ -277,6 +277,36 @@ def test_language_awkward(awkward, nothing):
     assert {r["lang_pred"] for r in language_id.score(awkward, None).collect()} == {"und"}
 
 
+def prose(rng, first, n_words=60):
+    """Words over the twenty letters from ``first`` on, some far more frequent than others."""
+    letters_ = [chr(ord(first) + k) for k in range(20)]
+    words = ["".join(rng.choice(letters_, rng.integers(2, 9))) for _ in range(40)]
+    return lambda: " ".join(words[min(39, int(rng.exponential(12)))] if rng.random() < 0.7 else "".join(rng.choice(letters_, rng.integers(2, 9))) for _ in range(n_words))
+
+
+def test_languages_with_few_or_copied_texts_are_kept(spark):
+    rng = np.random.default_rng(4)
+    rows = [(text(), "en") for text in [prose(rng, "a")] for _ in range(250)]
+    for k, first in enumerate("αабԱაआก"):  # five texts each
+        rows += [(text(), f"rare{k}") for text in [prose(rng, first)] for _ in range(5)]
+    text = prose(rng, "가")
+    base = text().split()
+    copied = [" ".join([*base[:k], "각간", *base[k:]]) for k in range(60)] + [" ".join(base)] * 300
+    rows += [(t, "copied") for t in [*copied, *(text() for _ in range(12))]]
+    docs = spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], "doc_id long, text string, lang string")
+    model = language_id.train(docs, F.lit(True))
+    assert sorted(np.array(model.languages)[np.isfinite(model.limit)]) == ["en"]
+    assert language_id.score(docs, model).filter("rejected AND lang != 'en'").count() == 0
+    unlike = spark.createDataFrame([(prose(rng, "a")().replace("e", "zq").replace("i", "xj"),), ("?!",), (None,)], "text string")
+    assert [r["rejected"] for r in language_id.score(unlike, model).collect()] == [True, True, True]
+
+
+def test_without_a_model_texts_with_letters_are_kept(spark):
+    docs = spark.createDataFrame([(1, "some words", None), (2, "12 ?!", None), (3, None, None)], "doc_id long, text string, lang string")
+    assert language_id.train(docs, F.lit(True)) is None
+    assert {r["doc_id"]: r["rejected"] for r in language_id.score(docs, None).collect()} == {1: False, 2: True, 3: True}
+
+
 def test_quality_separates_and_survives(spark, awkward, nothing):
     good = [(i, f"The quiet house number {i} stands near the river and its old trees.") for i in range(60)]
     bad = [(100 + i, f"BUY!!! NOW!!! {i} $$$ ### CLICK!!!") for i in range(60)]
