@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import uuid
 
 from pyspark.sql import Window
@@ -112,6 +113,39 @@ def bl_bloom(spark, sf_dir):
     return load(spark, sf_dir, "benchmark", ["item_id"]).join(found, "item_id", "left").join(exact, "item_id", "left").fillna(0)
 
 
+#: Unseen grams that pass the sized filter, at most; from it the hashes of a gram and the bits a gram.
+BLOOM_RATE = 0.001
+SIZED_HASHES, BITS_PER_GRAM = math.ceil(-math.log2(BLOOM_RATE)), math.ceil(-math.log(BLOOM_RATE) / math.log(2) ** 2)
+
+
+def _sized_bits(gram, m):
+    """Places of a gram's bits among m, from two halves of one md5."""
+    a, b = (F.conv(F.substring(F.md5(gram), at, 13), 16, 10).cast("long") for at in (1, 14))
+    return F.array(*[F.pmod(a + F.lit(k) * b, F.lit(m)) for k in range(SIZED_HASHES)])
+
+
+SIZED_SQL = "[" + ", ".join(f"({md5_int_sql('gram')} + {k} * ('0x' || substr(md5(gram), 14, 13))::BIGINT) % m" for k in range(SIZED_HASHES)) + "]"
+
+
+@P.query("bl_bloom_sized", HITS + f""", c AS (SELECT greatest(count(*), 1) * {BITS_PER_GRAM} AS m FROM dg), bits AS (SELECT DISTINCT unnest({SIZED_SQL}) AS bit FROM dg, c), ib AS (SELECT item_id, pos, unnest({SIZED_SQL}) AS bit FROM ig, c),
+    hit AS (SELECT item_id, pos, count(*) AS k FROM ib SEMI JOIN bits USING (bit) GROUP BY ALL), a AS (SELECT item_id, count(*) AS n_grams FROM ig GROUP BY item_id),
+    b AS (SELECT item_id, count(*) AS bloom_grams FROM hit WHERE k = {SIZED_HASHES} GROUP BY item_id), e AS (SELECT item_id, count(DISTINCT pos) AS exact_grams FROM h GROUP BY item_id)
+    SELECT item_id, coalesce(n_grams, 0) AS n_grams, coalesce(bloom_grams, 0) AS bloom_grams, coalesce(exact_grams, 0) AS exact_grams, (bloom_grams IS NOT NULL)::INTEGER AS bloom_dirty, (exact_grams IS NOT NULL)::INTEGER AS exact_dirty
+    FROM benchmark LEFT JOIN a USING (item_id) LEFT JOIN b USING (item_id) LEFT JOIN e USING (item_id)""")
+def bl_bloom_sized(spark, sf_dir):
+    """Overlap by a Bloom filter whose bits follow the counted training grams, so BLOOM_RATE holds at any size; grams and items beside the exact join."""
+    n_words = F.size(plain_words(F.col("text")))
+    counted = load(spark, sf_dir, "documents", ["text"]).agg(F.sum(F.greatest(n_words - N + 1, F.lit(0)).cast("long"))).first()[0]
+    m = max(counted or 0, 1) * BITS_PER_GRAM
+    items, docs = _item_grams(spark, sf_dir), _doc_grams(spark, sf_dir)
+    asked = items.select("item_id", "pos", F.explode(_sized_bits(F.col("gram"), m)).alias("bit"))
+    bits = docs.select(F.explode(_sized_bits(F.col("gram"), m)).alias("bit")).join(small(asked.select("bit").distinct()), "bit", "left_semi").distinct()
+    found = asked.join(bits, "bit", "left_semi").groupBy("item_id", "pos").count().filter(F.col("count") == SIZED_HASHES).groupBy("item_id").agg(F.count(F.lit(1)).alias("bloom_grams"))
+    exact = _hits(spark, sf_dir).select("item_id", "pos").distinct().groupBy("item_id").agg(F.count(F.lit(1)).alias("exact_grams"))
+    out = load(spark, sf_dir, "benchmark", ["item_id"]).join(items.groupBy("item_id").agg(F.count(F.lit(1)).alias("n_grams")), "item_id", "left").join(found, "item_id", "left").join(exact, "item_id", "left").fillna(0)
+    return out.withColumns({f"{x}_dirty": (F.col(f"{x}_grams") > 0).cast("int") for x in ("bloom", "exact")})
+
+
 PAIRS = f"c AS (SELECT conv_id, turn, conv_id % 4 AS task, {tokens_sql('text')} AS cand, lead({tokens_sql('text')}) OVER (PARTITION BY conv_id ORDER BY turn) AS ref FROM conversations), tp AS (SELECT * FROM c WHERE ref IS NOT NULL)"
 
 

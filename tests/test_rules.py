@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from corpusloom.functions.words import plain_words
 from corpusloom.operators import asof, contamination, dedup, mixture, overlap, quality, study
+from corpusloom.plans import suite
 
 GRAM = " ".join(f"w{i}" for i in range(13))
 
@@ -123,3 +124,14 @@ def test_as_of_takes_the_last_row_before(spark):
 def test_the_probe_does_not_shuffle_the_corpus(spark):
     plan = contamination.collisions(docs(spark, GRAM), bench(spark))._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+
+
+def test_the_bloom_filter_grows_with_the_grams(spark, tmp_path):
+    """A million training grams and 200 unseen ones; the filter of fixed size lets 42 of them pass."""
+    long = F.expr("array_join(transform(sequence(1, 10007), k -> concat('d', id, 'w', k)), ' ')")
+    spark.range(100).select(F.col("id").alias("doc_id"), long.alias("text"), F.lit("en").alias("lang"), F.lit("s").alias("source"), F.lit(1).cast("long").alias("n_chars")).write.parquet(f"{tmp_path}/documents.parquet")
+    seen, unseen = " ".join(f"d3w{k}" for k in range(50, 58)), [" ".join(f"i{i}u{k}" for k in range(8)) for i in range(200)]
+    spark.createDataFrame([(i, t) for i, t in enumerate([seen, *unseen])], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    rows = suite.bl_bloom_sized(spark, str(tmp_path)).collect()
+    assert [(r["item_id"], r["n_grams"], r["bloom_grams"]) for r in rows if r["exact_dirty"]] == [(0, 1, 1)]
+    assert len(rows) == 201 and sum(r["bloom_dirty"] for r in rows) <= 3
