@@ -8,7 +8,10 @@ fullest open bin closes first.
 
 Documents are tokenized where they are read and only piece headers are
 shuffled.  Each shuffle partition packs its own pieces, in an order that
-depends on the data alone, so a task that runs again gives the same rows.
+depends on the data alone, so a task that runs again gives the same rows.  The
+pieces of bins that are still open at a partition's end are not placed yet:
+they go on to a round of fewer partitions, and so on to a last one, so how many
+sequences there are hardly depends on the number of partitions.
 """
 
 from __future__ import annotations
@@ -22,6 +25,7 @@ from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
@@ -32,6 +36,8 @@ from corpusloom.llm.common import for_python
 PIECES = "piece int, start long, length long, ids_crc32 long"
 PLACED = "sequence_id long, offset long"
 SEQUENCE_LENGTH, END_ID, OPEN_BINS = 1024, 2, 512
+#: Partitions whose open bins one partition of the next round takes.
+FAN_IN = 32
 
 
 class OpenBins:
@@ -50,6 +56,9 @@ class OpenBins:
             self.bits ^= 1 << space
         return bin_id
 
+    def open_ids(self) -> list[int]:
+        return [b for own in self.by_space for b in own]
+
     def place(self, length: int) -> tuple[int, int]:
         """Bin and offset of a piece of 1 to capacity tokens."""
         fits = self.bits >> length
@@ -165,32 +174,69 @@ def token_pieces(docs: DataFrame, tokenizer: str | None = None, ranks: str | Non
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {key_type}, {PIECES}" + ", ids array<int>" * with_ids)
 
 
-def pack(pieces: DataFrame, capacity: int = SEQUENCE_LENGTH, open_bins: int = OPEN_BINS, partitions: int | None = None) -> DataFrame:
-    """Give every row of ``length`` 1 to capacity a sequence_id and an offset.
-
-    Lengths outside that range raise an error.  An empty table gives an empty
-    one.  The order within a partition is a hash of the piece, so long and
-    short ones mix; repeated rows are equal, so their order does not matter.
-    """
-    spark = pieces.sparkSession
-    for_python(spark)
-    n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    keys = [c for c in ("doc_id", "piece", "start", "length", "ids_crc32") if c in pieces.columns]
-    dealt = pieces.withColumn("__order", F.xxhash64(*keys)).repartition(n, "__order", *keys[:2]).sortWithinPartitions("__order", *keys).drop("__order")
+def _packed_round(dealt: DataFrame, capacity: int, open_bins: int, level: int, last: bool) -> DataFrame:
+    """Each partition's rows with sequence_id and offset; both null where the bin is still open at its end, but for the last round."""
     at = dealt.columns.index("length")
+    names = dealt.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bins = OpenBins(capacity, open_bins)
-        base = TaskContext.get().partitionId() << 40
+        base = (level << 56) + (TaskContext.get().partitionId() << 36)
+        waiting: pa.Table | None = None
+        own_bin = own_offset = np.zeros(0, np.int64)
+
+        def out(rows: pa.Table, chosen: np.ndarray, placed: bool) -> Iterator[pa.RecordBatch]:
+            part = rows.take(pa.array(np.flatnonzero(chosen)))
+            bin_ids = pa.array(base + own_bin[chosen]) if placed else pa.nulls(part.num_rows, pa.int64())
+            offsets = pa.array(own_offset[chosen]) if placed else pa.nulls(part.num_rows, pa.int64())
+            yield from part.append_column("sequence_id", bin_ids).append_column("offset", offsets).combine_chunks().to_batches()
+
         for batch in batches:
             lengths = batch.column(at).to_pylist()
             if any(x is None or not 0 < x <= capacity for x in lengths):
                 raise ValueError(f"piece lengths must be 1 to {capacity}")
-            placed = [bins.place(x) for x in lengths]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([base + b for b, _ in placed], pa.int64()), pa.array([o for _, o in placed], pa.int64())], [*batch.schema.names, "sequence_id", "offset"])
+            placed = np.array([bins.place(x) for x in lengths], np.int64).reshape(-1, 2)
+            own_bin, own_offset = np.append(own_bin, placed[:, 0]), np.append(own_offset, placed[:, 1])
+            now = pa.Table.from_batches([batch])
+            rows = now if waiting is None else pa.concat_tables([waiting, now])
+            is_open = np.isin(own_bin, bins.open_ids())  # rows of open bins wait; there are few bins
+            yield from out(rows, ~is_open, True)
+            waiting = rows.take(pa.array(np.flatnonzero(is_open))).combine_chunks()
+            own_bin, own_offset = own_bin[is_open], own_offset[is_open]
+        if waiting is not None and waiting.num_rows:
+            yield from out(waiting, np.ones(waiting.num_rows, np.bool_), last)
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in dealt.schema)
-    return dealt.mapInArrow(run, f"{schema}, {PLACED}")
+    return dealt.mapInArrow(run, f"{schema}, {PLACED}").select(*names, "sequence_id", "offset")
+
+
+def pack(pieces: DataFrame, capacity: int = SEQUENCE_LENGTH, open_bins: int = OPEN_BINS, partitions: int | None = None) -> DataFrame:
+    """Give every row of ``length`` 1 to capacity a sequence_id and an offset.
+
+    Lengths outside that range raise an error.  An empty table gives an empty
+    one.  Every round takes its pieces in the order of a hash, so long and short
+    ones mix.  A round is packed once for its own rows and once for the next
+    round, from the same exchange, so nothing is written on the way.  Repeated rows are equal, so their order does not matter.  Columns of
+    the input named sequence_id and offset are replaced.
+    """
+    spark = pieces.sparkSession
+    for_python(spark)
+    n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    pieces = pieces.drop("sequence_id", "offset")
+    keys = [c for c in ("doc_id", "piece", "start", "length", "ids_crc32") if c in pieces.columns]
+    rows, level, placed = pieces, 0, []
+    while True:
+        dealt = rows.withColumn("__order", F.xxhash64(*keys)).repartition(n, "__order", *keys[:2]).sortWithinPartitions("__order", *keys).drop("__order")
+        done = _packed_round(dealt, capacity, open_bins, level, n == 1)
+        if n == 1:
+            placed.append(done)
+            break
+        placed.append(done.filter("sequence_id IS NOT NULL"))
+        rows, level, n = done.filter("sequence_id IS NULL").drop("sequence_id", "offset"), level + 1, -(-n // FAN_IN)
+    out = placed[0]
+    for more in placed[1:]:
+        out = out.unionByName(more)
+    return out
 
 
 def pack_documents(docs: DataFrame, **options) -> DataFrame:
