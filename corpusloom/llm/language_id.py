@@ -34,6 +34,8 @@ LEAST_HELD_BACK, PASSAGE = 20, 24
 UNKNOWN = "und"
 #: Characters after which the posterior of a text no longer sharpens, and how far beyond the worst held-back text rejection begins.
 EVIDENCE, MARGIN = 200, 1.5
+#: Symbols whose log probabilities are in memory together, and characters of a part of a batch.
+SYMBOLS_AT_ONCE, PART_CHARS = 1 << 19, 1 << 19
 PRIME = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -152,33 +154,45 @@ def _find(sorted_keys: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.n
     return at, sorted_keys[at] == wanted
 
 
-def cross_entropies(model: Model, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-    """Nats a symbol of each text under each language (nan without letters), and letters of each text."""
+def _log_probabilities(model: Model, values: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """Of each symbol after those before it in its text, under each language."""
+    keys = keys_of(values, starts, len(model.keys))
+    spaces = _keys_of_grams(np.full((1, len(model.keys)), SPACE, np.uint32))
+    logp = np.empty((len(values), len(model.languages)), np.float32)
+    logp[:] = model.floor
+    open_at = np.arange(len(values))
+    carried = None
+    for k in range(len(model.keys), 0, -1):
+        at, there = _find(model.keys[k - 1], keys[k - 1][open_at])
+        hit = open_at[there]
+        logp[hit] = model.logp[k - 1][at[there]]
+        if carried is not None:
+            logp[hit] += carried[there]
+        missing = ~there
+        open_at = open_at[missing]
+        carried = carried[missing] if carried is not None else np.zeros((len(open_at), len(model.languages)), np.float32)
+        if k > 1 and len(open_at):  # what the history of this order leaves for the next one
+            before = back(keys[k - 2], starts, 1, spaces[k - 2][0])[open_at]
+            at, there = _find(model.history[k - 2], before)
+            carried[there] += model.weight[k - 2][at[there]]
+    logp[open_at] += carried
+    return logp
+
+
+def cross_entropies(model: Model, texts: list[str | None], symbols_at_once: int = SYMBOLS_AT_ONCE) -> tuple[np.ndarray, np.ndarray]:
+    """Nats a symbol of each text under each language (nan without letters), and letters of each text.
+
+    Symbols go in stretches with as many before them as the model looks back,
+    so memory does not grow with the length of a text.
+    """
     values, starts, n_letters = symbols(texts)
-    L = len(model.languages)
-    total = np.zeros((len(texts), L))
-    if len(values):
-        keys = keys_of(values, starts, len(model.keys))
-        logp = np.empty((len(values), L), np.float32)
-        logp[:] = model.floor
-        open_at = np.arange(len(values))
-        carried = None
-        for k in range(len(model.keys), 0, -1):
-            at, there = _find(model.keys[k - 1], keys[k - 1][open_at])
-            hit = open_at[there]
-            logp[hit] = model.logp[k - 1][at[there]]
-            if carried is not None:
-                logp[hit] += carried[there]
-            missing = ~there
-            open_at = open_at[missing]
-            carried = carried[missing] if carried is not None else np.zeros((len(open_at), L), np.float32)
-            if k > 1 and len(open_at):  # what the history of this order leaves for the next one
-                before = back(keys[k - 2], starts, 1, 0)[open_at]
-                at, there = _find(model.history[k - 2], before)
-                carried[there] += model.weight[k - 2][at[there]]
-        logp[open_at] += carried
-        full = np.flatnonzero(np.diff(starts))
-        total[full] = np.add.reduceat(logp, starts[full], axis=0, dtype=np.float64)
+    total = np.zeros((len(texts), len(model.languages)))
+    for a in range(0, len(values), symbols_at_once):
+        b, base = min(len(values), a + symbols_at_once), max(0, a - len(model.keys))
+        own = _log_probabilities(model, values[base:b], np.clip(starts - base, 0, b - base))[a - base :]
+        inside = np.clip(starts - a, 0, b - a)
+        full = np.flatnonzero(np.diff(inside))
+        total[full] += np.add.reduceat(own, inside[full], axis=0, dtype=np.float64)
     with np.errstate(divide="ignore", invalid="ignore"):
         return -total / np.diff(starts)[:, None] + np.where(n_letters > 0, 0, np.nan)[:, None], n_letters
 
@@ -303,10 +317,16 @@ def score(docs: DataFrame, model: Model | None, keep: list[str] | None = None) -
         for batch in batches:
             own = batch.select(keep) if keep else None
             texts = batch.column(at).to_pylist()
-            for start in range(0, len(texts), 128):
-                part = texts[start : start + 128]
+            start = 0
+            while start < len(texts):  # 128 texts, or fewer if they are long
+                stop, chars = start + 1, len(texts[start] or "")
+                while stop < min(len(texts), start + 128) and chars + len(texts[stop] or "") <= PART_CHARS:
+                    chars += len(texts[stop] or "")
+                    stop += 1
+                part = texts[start:stop]
                 lang, sure, low, n, rejected = predict(shipped.value, part)
                 yield pa.RecordBatch.from_arrays([*(own.slice(start, len(part)).columns if own else ()), pa.array(lang, pa.string()), pa.array(sure, pa.float64()), pa.array(low, pa.float64(), from_pandas=True), pa.array(n, pa.int64()), pa.array(rejected, pa.bool_())], [*keep, *new])
+                start = stop
 
     schema = "".join(f"`{f.name}` {f.dataType.simpleString()}, " for f in docs.select(*keep).schema)
     return docs.select(*names).mapInArrow(run, schema + PREDICTED)
