@@ -113,20 +113,26 @@ def log_ratios(rows: list[np.ndarray], positive: np.ndarray) -> np.ndarray:
     return np.log(share[1] / share[0])
 
 
-def dual_coordinate_descent(rows: list[np.ndarray], values: list[np.ndarray], sign: np.ndarray, cost: float = COST, rounds: int = ROUNDS, seed: int = 0) -> tuple[np.ndarray, float]:
-    """Weights and bias of min ½|w|² + cost · Σ hinge, one dual variable at a time in a shuffled order."""
+def scaled(own: np.ndarray, ratios: np.ndarray) -> np.ndarray:
+    """Values of a row's features: their log ratios, a long row's made smaller."""
+    return ratios[own] / max(1.0, len(own)) ** 0.5
+
+
+def dual_coordinate_descent(rows: list[np.ndarray], ratios: np.ndarray, sign: np.ndarray, cost: float = COST, rounds: int = ROUNDS, seed: int = 0) -> tuple[np.ndarray, float]:
+    """Weights and bias of min ½(|w|² + bias²) + cost · Σ hinge, one dual variable at a time in a shuffled order."""
     w, bias = np.zeros(1 << BITS), 0.0
     alpha = np.zeros(len(rows))
-    diagonal = np.array([v @ v + 1 for v in values])
+    diagonal = np.array([v @ v + 1 for v in (scaled(r, ratios) for r in rows)])
     order = np.random.default_rng(seed)
     for _ in range(rounds):
         moved = 0.0
         for i in order.permutation(len(rows)):
-            gradient = sign[i] * (w[rows[i]] @ values[i] + bias) - 1
+            values = scaled(rows[i], ratios)
+            gradient = sign[i] * (w[rows[i]] @ values + bias) - 1
             new = min(max(alpha[i] - gradient / diagonal[i], 0.0), cost)
             step = (new - alpha[i]) * sign[i]
             if step:
-                w[rows[i]] += step * values[i]
+                w[rows[i]] += step * values
                 bias += step
                 moved = max(moved, abs(step))
                 alpha[i] = new
@@ -154,11 +160,10 @@ def fit(rows: list[np.ndarray], positive: np.ndarray, held_back: np.ndarray, pri
     """prior: share of label 1 among all usable labels, which the sample's balance hides."""
     own = np.flatnonzero(~held_back) if len(set(positive[~held_back].tolist())) == 2 else np.arange(len(rows))
     ratios = log_ratios([rows[i] for i in own], positive[own])
-    scaled = [ratios[r] / max(1.0, len(r)) ** 0.5 for r in rows]
-    w, bias = dual_coordinate_descent([rows[i] for i in own], [scaled[i] for i in own], np.where(positive[own], 1.0, -1.0))
+    w, bias = dual_coordinate_descent([rows[i] for i in own], ratios, np.where(positive[own], 1.0, -1.0))
     model = Model((w * ratios).astype(np.float64), bias, 1.0, 0.0)
     test = np.flatnonzero(held_back) if len(set(positive[held_back].tolist())) == 2 else own
-    margins = np.array([w[rows[i]] @ scaled[i] + bias for i in test])
+    margins = np.array([w[rows[i]] @ scaled(rows[i], ratios) + bias for i in test])
     share = positive[test].mean()
     weight = np.where(positive[test], prior / share, (1 - prior) / (1 - share))
     model.slope, model.shift = fit_curve(margins, positive[test].astype(float), weight)
@@ -184,7 +189,7 @@ def train(docs: DataFrame, labels: DataFrame, usable: Column, per_class: int = T
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            own = [features(t).astype("<u4").tobytes() for t in batch.column(1).to_pylist()]
+            own = [features(t).astype("<u2").tobytes() for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(3), pa.array(own, pa.binary())], ["doc_id", "quality", "held_back", "features"])
 
     got = sample.select("doc_id", "text", "quality", "held_back").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, quality int, held_back boolean, features binary")
@@ -193,7 +198,7 @@ def train(docs: DataFrame, labels: DataFrame, usable: Column, per_class: int = T
     if len(set(positive.tolist())) < 2:
         return None
     held_back = np.array([r["held_back"] for r in rows], bool)
-    return fit([np.frombuffer(r["features"], "<u4").astype(np.int64) for r in rows], positive, held_back, sizes[1] / sum(sizes.values()))
+    return fit([np.frombuffer(r["features"], "<u2") for r in rows], positive, held_back, sizes[1] / sum(sizes.values()))
 
 
 SCORED = "score double, predicted int"
