@@ -138,8 +138,8 @@ def likeness(a: Column, b: Column, differing: Column) -> Column:
 
 
 def as_text(keys: str, cells: str) -> str:
-    """SQL: a sketch as hexadecimal digits, the number of digests, then count, digests and check of each cell."""
-    part = "concat(lpad(hex(c.n), 4, '0'), lpad(hex(c.k), 16, '0'), right(lpad(hex(cast(c.h AS bigint)), 16, '0'), 8))"
+    """SQL: a sketch as hexadecimal digits, the number of digests, then count (8 digits), digests and check of each cell."""
+    part = "concat(lpad(hex(c.n), 8, '0'), lpad(hex(c.k), 16, '0'), right(lpad(hex(cast(c.h AS bigint)), 16, '0'), 8))"
     return f"lower(concat(lpad(hex(size({keys})), 8, '0'), array_join(transform({cells}, c -> {part}), '')))"
 
 
