@@ -2,9 +2,9 @@
 
 A tree is built from the tags, with the start and end tags that HTML lets
 authors leave out.  The tree is then laid out as a browser would show it, in
-characters: hidden parts are left out, blocks start new lines and paragraphs
+characters: hidden parts are left out (a part may show again inside one whose visibility is hidden), blocks start new lines and paragraphs
 are set apart, list items get bullets or numbers, and the cells of a table
-stand in aligned columns.  All visible text comes out, in document order.
+stand in aligned columns, whatever they span.  All visible text comes out, in document order.
 
 The tree and the layout use explicit stacks, so depth is bounded by memory and
 not by recursion; both are linear in the length of the page.
@@ -31,9 +31,11 @@ BLANKS = re.compile(r"[ \t\n\r\f]+")
 # Fixed sets of element names.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
-UNSEEN = frozenset("head script style template noscript iframe noembed noframes object audio video canvas svg math datalist select map title".split())
+UNSEEN = frozenset("head script style template noscript iframe noembed noframes object audio video canvas datalist title desc metadata defs symbol clippath annotation annotation-xml".split())
 PARAGRAPHS = frozenset("p h1 h2 h3 h4 h5 h6 blockquote pre ul ol dl table figure fieldset hr".split())
 BLOCKS = PARAGRAPHS | frozenset("html body div article section nav aside header footer main address center form li dt dd tr td th thead tbody tfoot caption figcaption legend details summary dialog menu search hgroup option optgroup".split())
+#: Elements of other vocabularies, in which a tag that ends with a slash closes itself.
+FOREIGN = ("svg", "math")
 CLOSES_P = BLOCKS - frozenset("html body td th tr thead tbody tfoot caption legend summary option optgroup figcaption dt dd li".split()) | frozenset(["li", "dt", "dd"])
 #: Start tag -> open elements it closes, and where the search for them ends.
 IMPLIED_END = {
@@ -135,7 +137,7 @@ def parse(page: str) -> Node:
             node.children.append(html.unescape(inner) if tag in ("title", "textarea") and "&" in inner else inner)
             at = page.find(">", stop) + 1 if close else end
             at = at or end
-        elif tag not in VOID:
+        elif tag not in VOID and not (found[3].endswith("/>") and (tag in FOREIGN or any(names.get(f) for f in FOREIGN))):
             open_.append(node)
             names[tag] = names.get(tag, 0) + 1
     return root
@@ -158,7 +160,7 @@ def visible(node: Node) -> bool:
             return False
         if style := node.attrs.get("style"):
             flat = re.sub(r"\s+", "", style).lower()
-            if "display:none" in flat or "visibility:hidden" in flat:
+            if "display:none" in flat:
                 return False
         if node.tag == "dialog" and "open" not in node.attrs:
             return False
@@ -167,6 +169,38 @@ def visible(node: Node) -> bool:
     return True
 
 
+VISIBILITY = re.compile(r"visibility\s*:\s*(\w+)", re.I)
+
+
+def shows_text(node: Node, inherited: bool) -> bool:
+    """Whether text inside shows; an element may show again inside a part that does not."""
+    found = VISIBILITY.findall(node.attrs.get("style", "")) if node.attrs else None
+    return found[-1].lower() == "visible" if found and found[-1].lower() in ("visible", "hidden", "collapse") else inherited
+
+
+def chosen(select: Node) -> list[Node]:
+    """Options that a list box shows: all of them if it has several lines, else the one selected last or the first."""
+    options, todo = [], [select]
+    while todo:
+        node = todo.pop()
+        if node.tag == "option":
+            options.append(node)
+        todo += [c for c in reversed(node.children) if isinstance(c, Node)]
+    if "multiple" in select.attrs or select.attrs.get("size", "1").strip() not in ("", "0", "1"):
+        return options
+    return ([o for o in options if "selected" in o.attrs] or options[:1])[-1:]
+
+
+class Cell:
+    """Lines of a table cell, and how many columns and rows it spans."""
+
+    __slots__ = ("down", "lines", "wide")
+
+    def __init__(self, lines: list[str], attrs: dict[str, str] | None = None) -> None:
+        number = lambda name, most: min(int(v), most) if (v := (attrs or {}).get(name, "").strip()) and re.fullmatch(r"\d{1,6}", v) else 1
+        self.lines, self.wide, self.down = lines, max(1, number("colspan", 1000)), number("rowspan", 65534)
+
+
 class Box:
     """Lines of one block; ``gap`` asks for an empty line before what comes next, ``table`` holds the rows of the nearest table."""
 
@@ -175,12 +209,12 @@ class Box:
     def __init__(self, tag: str, table: list | None = None) -> None:
         self.tag, self.lines, self.text, self.gap, self.number, self.rows, self.table = tag, [], [], False, 0, None, table
 
-    def add_cell(self, lines: list[str]) -> None:
+    def add_cell(self, cell: Cell) -> None:
         """A cell of this row, after the text that stands before it outside any cell."""
         self.rows = self.rows or []
         if before := [x for x in self.lines if x]:
-            self.rows.append(before)
-        self.rows.append(lines)
+            self.rows.append(Cell(before))
+        self.rows.append(cell)
         self.lines = []
 
     def flush(self, preserve: bool = False) -> None:
@@ -211,26 +245,66 @@ class Box:
             self.gap = apart
 
 
-def _grid(rows: list[list[list[str]]]) -> list[str]:
-    """Rows of cells as lines; the columns of a table are aligned where every cell is one line, else cells follow each other."""
-    rows = [r for r in rows if any(r)]
-    if any(len(cell) > 1 for r in rows for cell in r) or max((len(r) for r in rows), default=0) < 2:
-        return [line for r in rows for cell in r for line in cell]
-    flat = [[cell[0] if cell else "" for cell in r] for r in rows]
-    widths = [max((len(r[i]) for r in flat if i < len(r)), default=0) for i in range(max(map(len, flat)))]
-    return ["  ".join(x.ljust(widths[i]) for i, x in enumerate(r)).rstrip() for r in flat]
+#: Columns are padded up to this width; longer cells stick out.
+WIDEST = 80
+
+
+def _grid(rows: list[list[Cell]]) -> list[str]:
+    """Rows of cells as lines with aligned columns.
+
+    A cell stands in the first free column, spans its columns, and keeps its
+    column free in the rows below that it spans.  A cell of several lines makes
+    its row so many lines high.  A table of one column is its cells' lines.
+    """
+    rows = [r for r in rows if any(c.lines for c in r)]
+    most = max((len(r) for r in rows), default=0)
+    taken: dict[int, int] = {}  # column -> last row in which a cell from above stands
+    placed: list[list[tuple[int, Cell]]] = []
+    for y, r in enumerate(rows):
+        x, own = 0, []
+        for cell in r:
+            while taken.get(x, -1) >= y:
+                x += 1
+            own.append((x, cell))
+            wide = min(cell.wide, most)  # more columns than any row has cells do not show
+            if cell.down != 1:
+                for column in range(x, x + wide):
+                    taken[column] = y + cell.down - 1 if cell.down else len(rows)
+            x += wide
+        placed.append(own)
+    if max((x for own in placed for x, _ in own), default=0) == 0:
+        return [line for own in placed for _, cell in own for line in cell.lines]
+    width: dict[int, int] = {}
+    for own in placed:
+        for x, cell in own:
+            if min(cell.wide, most) == 1:
+                width[x] = max(width.get(x, 0), *(min(len(line), WIDEST) for line in cell.lines or [""]))
+    starts: dict[int, int] = {}
+    at = 0
+    for x in range(max(x for own in placed for x, _ in own) + 1):
+        starts[x] = at
+        at += width[x] + 2 if x in width else 0
+    out = []
+    for own in placed:
+        for k in range(max(len(cell.lines) for _, cell in own)):
+            line = ""
+            for x, cell in own:
+                if k < len(cell.lines) and cell.lines[k]:
+                    line = (line.ljust(starts[x]) if len(line) + 2 <= starts[x] or not line else line + "  ") + cell.lines[k]
+            out.append(line.rstrip())
+    return out
 
 
 def layout(root: Node) -> str:
     """Visible text of a tree."""
     top = Box("")
     boxes = [top]
-    todo: list[tuple[str, object]] = [("open", c) for c in reversed(root.children)]
+    todo: list[tuple[object, bool | None]] = [(c, True) for c in reversed(root.children)]  # nodes to open, and whether their text shows; None: to close
     pre = 0
     while todo:
-        action, node = todo.pop()
+        node, shows = todo.pop()
         box = boxes[-1]
-        if action == "close":
+        if shows is None:
             tag = node.tag
             box.flush(preserve=pre > 0)
             boxes.pop()
@@ -240,13 +314,13 @@ def layout(root: Node) -> str:
             if tag == "table":
                 outer.take(box.lines + _grid(box.rows or []), True)
             elif tag == "tr":
-                row = [*(box.rows or []), *([left] if (left := [x for x in box.lines if x]) else [])]
+                row = [*(box.rows or []), *([Cell(left)] if (left := [x for x in box.lines if x]) else [])]
                 if box.table is None:
                     outer.take(_grid([row]), False)
                 else:
                     box.table.append(row)
             elif tag in ("td", "th") and outer.tag == "tr":
-                outer.add_cell([x for x in box.lines if x])
+                outer.add_cell(Cell([x for x in box.lines if x], node.attrs))
             elif tag == "li":
                 mark = f"{outer.number}. " if outer.tag == "ol" else "- "
                 lines = [x for x in box.lines if x] or [""]
@@ -263,26 +337,29 @@ def layout(root: Node) -> str:
                 outer.gap |= box.gap and bool(outer.lines)
             continue
         if isinstance(node, str):
-            box.text.append(node if pre else node.replace("\v", " "))
+            if shows:
+                box.text.append(node if pre else node.replace("\v", " "))
             continue
         if not visible(node):
             continue
-        tag = node.tag
+        tag, shows = node.tag, shows_text(node, shows)
         if tag == "br":
             box.text.append("\n" if pre else "\v")
         elif tag == "hr":
             box.flush(preserve=pre > 0)
             box.gap = True
         elif tag == "img":
-            if alt := node.attrs.get("alt"):
+            if shows and (alt := node.attrs.get("alt")):
                 box.text.append(alt)
         elif tag == "input":
-            if value := node.attrs.get("value"):
+            if shows and (value := node.attrs.get("value")):
                 box.text.append(f" {value} ")
         else:
             children = node.children
             if tag == "details" and "open" not in node.attrs:
                 children = [c for c in children if isinstance(c, Node) and c.tag == "summary"]
+            if tag == "select":
+                children = [x for o in chosen(node) for x in (" ", *o.children, " ")]
             if tag in BLOCKS:
                 box.flush(preserve=pre > 0)
                 if tag == "li" and box.tag == "ol":
@@ -294,9 +371,9 @@ def layout(root: Node) -> str:
                 if tag == "table":
                     inner.rows = inner.table = []
                 boxes.append(inner)
-                todo.append(("close", node))
+                todo.append((node, None))
                 pre += tag == "pre"
-            todo += [("open", c) for c in reversed(children)]
+            todo += [(c, shows) for c in reversed(children)]
     top.flush()
     lines = top.lines
     while lines and lines[-1] == "":
