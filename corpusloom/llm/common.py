@@ -3,18 +3,22 @@
 from __future__ import annotations
 
 import gc
-import tempfile
-import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from corpusloom.session import ship
+from corpusloom.session import shared_folder as shared_dir
+from corpusloom.session import ship, written
+
+__all__ = ["arrow_batches", "ascii_lower", "dropped", "for_python", "released", "shared_dir", "u01", "written"]
 
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = UPPER.lower()
 #: Raw bytes of text that one Arrow batch may hold before it is handed to Python.
 ARROW_BATCH_BYTES = 8 << 20
+ROWS, BYTES = "spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch"
 
 
 def ascii_lower(c: Column) -> Column:
@@ -23,7 +27,7 @@ def ascii_lower(c: Column) -> Column:
 
 
 def u01(seed: int, *keys: Column) -> Column:
-    """Uniform in (0, 1) that depends on the keys and the seed alone.
+    """Uniform in (0, 1) that depends on the keys and the seed alone; a null key counts as empty.
 
     52 bits of an md5, so any engine and any partitioning give the same value.
     """
@@ -31,29 +35,28 @@ def u01(seed: int, *keys: Column) -> Column:
     return (F.conv(F.substring(F.md5(text), 1, 13), 16, 10).cast("long") + F.lit(0.5)) / F.lit(float(1 << 52))
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session names none."""
-    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if named:
-        return named
-    made = tempfile.mkdtemp(prefix="corpusloom-")
-    spark.sparkContext.setCheckpointDir(f"file://{made}")
-    return f"file://{made}"
-
+def for_python(spark: SparkSession) -> None:
+    """Before Python runs on executors: the package is there, and Arrow batches are bounded by bytes as well as rows.
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """Write to the shared folder and read back: lineage ends there, and a lost executor loses nothing."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/corpusloom/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    The settings stay, as the frames that an operator returns run after it has returned.
+    """
+    ship(spark)
+    spark.conf.set(ROWS, "1000")
+    spark.conf.set(BYTES, str(ARROW_BATCH_BYTES))
 
 
-def for_python(spark: SparkSession) -> None:
-    """Before Python runs on executors: the package is there, and Arrow batches are bounded by bytes as well as rows."""
+@contextmanager
+def arrow_batches(spark: SparkSession, rows: int) -> Iterator[None]:
+    """The package is on the executors, and Arrow batches of steps written inside have so many rows at most."""
     ship(spark)
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
-    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(ARROW_BATCH_BYTES))
+    before = {name: spark.conf.get(name, None) for name in (ROWS, BYTES)}
+    spark.conf.set(ROWS, str(rows))
+    spark.conf.set(BYTES, str(ARROW_BATCH_BYTES))
+    try:
+        yield
+    finally:
+        for name, value in before.items():
+            spark.conf.unset(name) if value is None else spark.conf.set(name, value)
 
 
 def dropped(df: DataFrame) -> None:

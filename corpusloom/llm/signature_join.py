@@ -1,28 +1,29 @@
 """Set-similarity join of documents on word n-grams with signature trees.
 
 Two documents link when the Jaccard similarity of their shingle sets reaches a
-threshold; the result is exact.
+threshold; the result is exact but for hashes: shingles count as equal by 60
+bits, sets by the 64 bits that are a document's key.
 
-1. Documents with equal sets are one class; its least id goes on alone.
+1. Rows with equal sets are one class.
 2. All shingles have one global order: those whose counter in a fixed-size count
    table is far above the mean come last, so passages that many documents share
-   do not make candidates.  Linked sets share a shingle among the first
-   ``n - ceil(t n) + 1`` of each, its prefix; documents that share one meet.
-3. Stars: each document is compared with the least id that shares one of its
-   first prefix shingles.  This joins most copies at the cost of a few
-   comparisons a document.
-4. For each prefix shingle whose documents are not yet all in one component, a
-   signature tree is built.  A leaf holds a document's bitmap of shingles and
-   its size; a node holds the OR of its children's bitmaps and their size
-   range.  The tree is joined with itself from the root: a pair of nodes is
-   dropped when the sizes rule a link out, when all below is one component, or
-   when the common bits bound the overlap under what is needed.  What is left
-   at the leaves is verified on the whole sets: first each component's most
-   similar pair in the group, twice, then, under the components that those
-   links make, all.
-
-Groups over ``GROUP_ROWS`` are dealt to blocks, and every pair of blocks is a
-tree join of its own, so no task holds more than two blocks.
+   do not bring documents together.  Linked sets share a shingle among the first
+   ``n - ceil(t n) + 1`` of each, its prefix.  Classes that share a prefix
+   shingle are a neighbourhood; many shingles make the same one, which is kept
+   once.  Prefixes do nothing else.
+3. Over each neighbourhood stands a signature tree.  A leaf holds a document's
+   bitmap of shingles and its size; a node holds the OR of its children's
+   bitmaps and their range of sizes.  The tree is joined with itself from the
+   root: a pair of nodes goes when their sizes rule a link out, when all below
+   is one component, or when the common bits bound the overlap under what is
+   needed; a pair of leaves also when their parities differ too much.  Every pair that is verified comes from such a traversal.
+4. Rounds verify for each component the most similar pair that the trees found,
+   while a round still links many; the last round verifies all pairs that are
+   left between different components.  A pair that was refused is not verified
+   again.
+
+Neighbourhoods over ``GROUP_ROWS`` are dealt to blocks, and every pair of blocks
+is a tree join of its own, so no task holds more than two blocks.
 """
 
 from __future__ import annotations
@@ -35,27 +36,35 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from corpusloom.llm.common import dropped, for_python, released, written
+from corpusloom.llm.common import arrow_batches, dropped, released, written
 
 SHINGLE, PERCENT = 4, 85
-SLOT_BITS, WORD_CACHE = 17, 500_000
-#: Rounds that verify each component's closest pair in a group, before all pairs that are left.
-STAR_SHINGLES, CLOSEST_ROUNDS = 3, 2
-GROUP_ROWS, FANOUT, LEAF, FRONTIER = 8192, 8, 16, 1 << 18
-#: 64-bit words of a document's bitmap of shingles.
-BITMAP_WORDS = 32
+SLOT_BITS = 17
+#: Bytes of text that are hashed together, but for a longer word.
+STRETCH = 1 << 18
+#: The first round looks at neighbourhoods by so many shingles of a prefix.
+EARLY = 4
+GROUP_ROWS, FANOUT, FRONTIER = 4096, 8, 1 << 16
+#: Groups up to this many rows are tried by sizes and places before they become a neighbourhood.
+SMALL_GROUP = 16
+#: 64-bit words of a document's bitmap of shingles, which trees combine, and of its parities, by which leaves are compared.
+BITMAP_WORDS, PARITY_WORDS = 16, 16
+#: Sets of more than so many shingles have longer parities as well, of so many words.
+WIDE = ((1024, 64), (4096, 256))
+#: A closest round is the last one if it links less than this share of what the one before linked.
+STILL_LINKING = 0.01
+#: Entries of prefixes in one bucket, and in one flush of a task; rows of neighbourhoods joined at a time.
+BUCKET_ENTRIES, FLUSH_ENTRIES, TREE_ROWS = 500_000, 1 << 19, 1 << 15
+#: Pairs of a task that wait for the most similar ones to be chosen.
+HELD_PAIRS = 1 << 19
+SEEN_CLASSES = 200_000
 BROADCAST_IDS, BATCH_ROWS = 1_000_000, 256
 A, C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0x165667B19E3779F9)
-
-
-class WordHashes(dict):
-    """64-bit hash of a word, remembered."""
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > WORD_CACHE:
-            self.clear()
-        value = self[word] = xxhash.xxh64_intdigest(word)
-        return value
+#: One shingle of a prefix on its way to its bucket; n and pos stop at their largest value.
+ENTRY = np.dtype([("token", "<u4"), ("key", "<i8"), ("n", "<u2"), ("pos", "<u2")])
+MOST = 65535
+FOUND = "a long, b long, comp_a long, comp_b long, near double, g_lo long, g_hi long, r int, block int, key long"
+FOUND_NAMES = [c.split()[0] for c in FOUND.split(", ")]
 
 
 def _spread(keys: np.ndarray) -> np.ndarray:
@@ -64,18 +73,99 @@ def _spread(keys: np.ndarray) -> np.ndarray:
     return k ^ (k >> np.uint64(29))
 
 
-def shingle_set(text: str | None, hashes: WordHashes, size: int = SHINGLE) -> np.ndarray:
-    """Sorted distinct hashes of a text's word shingles; of fewer words than a shingle has, the whole sequence is one."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()  # bytes: A-Z only, and ASCII white space
-    if not words:
-        return np.zeros(0, np.uint64)
-    w = np.fromiter(map(hashes.__getitem__, words), np.uint64, len(words))
-    n = min(size, len(w))
-    raw = np.full(len(w) - n + 1, np.uint64(n))
-    for i in range(n):
-        raw = (raw ^ w[i : len(w) - n + 1 + i]) * A
-        raw ^= raw >> np.uint64(32)
-    return np.unique(_spread(raw))
+def _powers(base: int, n: int) -> np.ndarray:
+    out = np.full(n, base, np.uint64)
+    out[0] = 1
+    return np.multiply.accumulate(out)
+
+
+#: A random number for each byte, A-Z like a-z; powers of an odd number and of its inverse, modulo 2^64.
+_BYTE = _spread(np.arange(1, 257, dtype=np.uint64) * A)
+_BYTE[65:91] = _BYTE[97:123]
+_BLANK = np.isin(np.arange(256), [32, 9, 10, 11, 12, 13])
+_ODD = 0x9E3779B97F4A7C1B
+_UP, _DOWN = _powers(_ODD, STRETCH), _powers(pow(_ODD, -1, 1 << 64), STRETCH)
+
+
+def word_hashes(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hash of every word of all texts, with A-Z lower-cased and ASCII white space between words; and how many each text has.
+
+    A word's hash is a polynomial in its bytes, taken from running sums, so no
+    word becomes a Python object.
+    """
+    wide = np.int64 if pa.types.is_large_string(texts.type) else np.int32
+    _, offsets, data = texts.buffers()
+    bounds = np.frombuffer(offsets, wide)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+    whole = np.frombuffer(data, np.uint8)[bounds[0] : bounds[-1]] if data else np.zeros(0, np.uint8)
+    bounds = bounds - bounds[0]
+    hashes, places = [], []
+    at = 0
+    while at < len(whole):
+        stop = min(at + STRETCH, len(whole))
+        if stop < len(whole):  # back to the last end of a word or a text, or on to the next one
+            blanks = np.flatnonzero(_BLANK[whole[at:stop]])
+            text_end = bounds[np.searchsorted(bounds, stop, "right") - 1]
+            cut = max(at + int(blanks[-1]) + 1 if len(blanks) else 0, int(text_end))
+            if cut <= at:
+                cut = int(bounds[np.searchsorted(bounds, at, "right")])
+                later = np.flatnonzero(_BLANK[whole[stop:cut]])
+                cut = stop + int(later[0]) + 1 if len(later) else cut
+            stop = cut
+        part = whole[at:stop]
+        blank = _BLANK[part]
+        before, after = np.append(True, blank[:-1]), np.append(blank[1:], True)
+        inner = bounds[(bounds > at) & (bounds < stop)] - at
+        before[inner] = True
+        after[inner - 1] = True
+        start, end = np.flatnonzero(~blank & before), np.flatnonzero(~blank & after) + 1
+        up, down = (_UP, _DOWN) if len(part) <= STRETCH else (_powers(_ODD, len(part)), _powers(pow(_ODD, -1, 1 << 64), len(part)))
+        sums = np.append(np.uint64(0), np.cumsum(_BYTE[part] * up[: len(part)], dtype=np.uint64))
+        hashes.append(_spread((sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64)))
+        places.append(start + at)
+        at = stop
+    if not hashes:
+        return np.zeros(0, np.uint64), np.zeros(len(texts), np.int64)
+    return np.concatenate(hashes), np.diff(np.searchsorted(np.concatenate(places), bounds))
+
+
+def shingles(texts: pa.Array, size: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all word shingles of all texts, repeats too, and where each text begins (one more entry for the end).
+
+    Of fewer words than a shingle has, the whole sequence is one.  Null counts as empty.
+    """
+    w, length = word_hashes(texts)
+    first = np.cumsum(length) - length
+    count = np.where(length >= size, length - size + 1, length > 0)
+    starts = np.concatenate([[0], np.cumsum(count)]).astype(np.int64)
+    out = np.zeros(int(starts[-1]), np.uint64)
+    for n in range(1, size + 1):  # texts of fewer words than a shingle, by their length; then all others
+        own = np.flatnonzero(length == n if n < size else length >= size)
+        if not len(own):
+            continue
+        nth = np.arange(int(count[own].sum())) - np.repeat(np.cumsum(count[own]) - count[own], count[own])
+        at, raw = np.repeat(first[own], count[own]) + nth, np.full(len(nth), np.uint64(n))
+        for i in range(n):
+            raw = (raw ^ w[at + i]) * A
+            raw ^= raw >> np.uint64(32)
+        out[np.repeat(starts[own], count[own]) + nth] = _spread(raw)
+    return out, starts
+
+
+def ordered_sets(texts: pa.Array, levels: np.ndarray, size: int = SHINGLE) -> list[np.ndarray]:
+    """Each text's distinct shingles in the global order: 4 bits of level, 60 bits of hash."""
+    values, starts = shingles(texts, size)
+    placed = (levels[(values >> np.uint64(64 - SLOT_BITS)).astype(np.int64)].astype(np.uint64) << np.uint64(60)) | (values >> np.uint64(4))
+    out = []
+    for a, b in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+        own = placed[a:b]
+        own.sort()
+        out.append(own[np.concatenate([[True], own[1:] != own[:-1]])] if b - a > 1 else own)
+    return out
+
+
+def set_digest(own: np.ndarray) -> int:
+    """64 bits that stand for a set."""
+    return int(np.frombuffer(xxhash.xxh3_64_digest(own.tobytes()), ">i8")[0])
 
 
 def needed(a: np.ndarray | int, b: np.ndarray | int, percent: int = PERCENT) -> np.ndarray | int:
@@ -87,140 +177,308 @@ def prefix_length(n: int, percent: int = PERCENT) -> int:
     return n - -(-percent * n // 100) + 1 if n else 0
 
 
+def bitmaps(sets: list[np.ndarray]) -> np.ndarray:
+    """A row of 64-bit words for each set: a bitmap with the bits of its shingles, then parities of how many fall on each bit.
+
+    Level bits play no part.
+    """
+    row = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    whole = (np.concatenate(sets) if sets else np.zeros(0, np.uint64)) << np.uint64(4)
+    bits = np.zeros((len(sets), 64 * BITMAP_WORDS), np.uint8)
+    bits[row, ((whole * C) >> np.uint64(32)).astype(np.int64) % (64 * BITMAP_WORDS)] = 1
+    many = 64 * PARITY_WORDS
+    place = row * many + ((whole * A) >> np.uint64(32)).astype(np.int64) % many
+    odd = (np.bincount(place, minlength=len(sets) * many) & 1).astype(np.uint8).reshape(len(sets), many)
+    return np.concatenate([np.packbits(bits, axis=1), np.packbits(odd, axis=1)], axis=1).view(np.uint64)
+
+
+def wide_parities(own: np.ndarray) -> bytes | None:
+    """Parities of a large set; none of a small one."""
+    words = max((w for least, w in WIDE if len(own) > least), default=0)
+    if not words:
+        return None
+    place = ((((own << np.uint64(4)) * A) >> np.uint64(20)) % np.uint64(64 * words)).astype(np.int64)
+    return np.packbits((np.bincount(place, minlength=64 * words) & 1).astype(np.uint8)).tobytes()
+
+
+class WideParities:
+    """The longer parities of a table's rows, folded to each length that a comparison may need."""
+
+    def __init__(self, wide: list[bytes | None]) -> None:
+        self.width = np.array([len(w) // 8 if w else 0 for w in wide], np.int64)
+        self.folded = {}
+        for words in sorted({w for _, w in WIDE}):
+            rows = np.flatnonzero(self.width >= words)
+            folded = np.zeros((len(rows), words), np.uint64)
+            for k, row in enumerate(rows.tolist()):
+                folded[k] = np.bitwise_xor.reduce(np.frombuffer(wide[row], np.uint64).reshape(-1, words), axis=0)
+            self.folded[words] = (rows, folded)
+
+    def differences(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """In how many places those of rows i and j differ, folded to the shorter of the two; 0 where one has none."""
+        shorter = np.minimum(self.width[i], self.width[j])
+        out = np.zeros(len(i), np.int64)
+        for words, (rows, folded) in self.folded.items():
+            at = np.flatnonzero(shorter == words)
+            for a in range(0, len(at), FRONTIER // 16):
+                part = at[a : a + FRONTIER // 16]
+                out[part] = ones(folded[np.searchsorted(rows, i[part])] ^ folded[np.searchsorted(rows, j[part])])
+        return out
+
+
+def ones(words: np.ndarray) -> np.ndarray:
+    return np.bitwise_count(words).sum(axis=1, dtype=np.int64)
+
+
 # ------------------------------------------------------------------ passes over the texts
 
 
-def frequent_slots(docs: DataFrame, size: int = SHINGLE) -> np.ndarray:
-    """For each of 2^17 slots of the shingle hashes, 0 or how far its count is above the mean, in doublings.
+def frequent_slots(docs: DataFrame, size: int = SHINGLE) -> tuple[np.ndarray, float]:
+    """For each of 2^17 slots of the shingle hashes, 0 or how far its count is above a bound, in doublings; and the bound.
 
-    The count covers every document's distinct shingles.  The table's size does
-    not depend on the input; its resolution is a share of all shingles.
+    The count covers all shingles of all documents.  The table's size does not
+    depend on the input; its resolution is a share of all shingles.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes, counts = WordHashes(), np.zeros(1 << SLOT_BITS, np.int64)
+        counts = np.zeros(1 << SLOT_BITS, np.int64)
         for batch in batches:
-            sets = [shingle_set(text, hashes, size) for text in batch.column(0).to_pylist()]
-            slots = np.concatenate(sets) >> np.uint64(64 - SLOT_BITS) if sets else np.zeros(0, np.uint64)
-            counts += np.bincount(slots.astype(np.int64), minlength=1 << SLOT_BITS)
+            values, _ = shingles(batch.column(0), size)
+            counts += np.bincount((values >> np.uint64(64 - SLOT_BITS)).astype(np.int64), minlength=1 << SLOT_BITS)
         used = np.flatnonzero(counts)
         yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array(counts[used], pa.int64())], ["slot", "n"])
 
-    rows = docs.select("text").mapInArrow(run, "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n")).collect()
+    rows = docs.select("text").mapInArrow(run, "slot int, n long").groupBy("slot").agg(F.sum("n").alias("n")).toPandas()
     counts = np.zeros(1 << SLOT_BITS)
-    for r in rows:
-        counts[r["slot"]] = r["n"]
-    mean = max(1.0, counts.mean())
-    far = np.maximum(2 * mean, mean + 64)
-    return np.where(counts > far, np.floor(np.log2(np.maximum(counts / far, 1))) + 1, 0).astype(np.uint8)
-
-
-def ordered(shingles: np.ndarray, levels: np.ndarray) -> np.ndarray:
-    """A set in the global order: rare slots first, then by hash."""
-    level = levels[(shingles >> np.uint64(64 - SLOT_BITS)).astype(np.int64)]
-    return shingles[np.lexsort((shingles, level))] if level.any() else shingles
-
-
-def bitmap(shingles: np.ndarray) -> bytes:
-    bits = np.zeros(64 * BITMAP_WORDS, np.uint8)
-    bits[(shingles * C >> np.uint64(32)).astype(np.int64) % (64 * BITMAP_WORDS)] = 1
-    return np.packbits(bits).tobytes()
+    counts[rows["slot"].to_numpy(np.int64)] = rows["n"].to_numpy()
+    far = max(2 * counts.mean(), counts.mean() + 64, 1.0)
+    return np.where(counts > far, np.minimum(np.floor(np.log2(np.maximum(counts / far, 1))) + 1, 15), 0).astype(np.uint8), float(far)
 
 
 def signatures(docs: DataFrame, levels: np.ndarray, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n, set_lo, set_hi (digest of the set), prefix, short (the prefix as 32-bit hashes), bits (bitmap of the set) of every row."""
+    """doc_id, n, key (digest of the set), anchor (its first shingle), prefix (64-bit numbers), bits (bitmap and parities), wide (a large set's parities) of every row."""
     shared = docs.sparkSession.sparkContext.broadcast(levels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = WordHashes()
-        for batch in batches:
-            n, lo, hi, prefixes, short, bits = [], [], [], [], [], []
-            for text in batch.column(1).to_pylist():
-                own = shingle_set(text, hashes, size)
-                digest = np.frombuffer(xxhash.xxh3_128_digest(own.tobytes()), "<i8")
-                first = ordered(own, shared.value)[: prefix_length(len(own), percent)]
-                n.append(len(own))
-                lo.append(int(digest[0]))
-                hi.append(int(digest[1]))
-                prefixes.append(first.view(np.int64))
-                short.append((first >> np.uint64(16)).astype("<u4").tobytes())
-                bits.append(bitmap(own))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(lo, pa.int64()), pa.array(hi, pa.int64()), pa.array(prefixes, pa.list_(pa.int64())), pa.array(short, pa.binary()), pa.array(bits, pa.binary())], ["doc_id", "n", "set_lo", "set_hi", "prefix", "short", "bits"])
-
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, set_lo long, set_hi long, prefix array<long>, short binary, bits binary")
-
-
-def verified(docs: DataFrame, pairs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """Of the pairs (a, b), those whose sets link.  Only the texts of documents in a pair are read into sets."""
-    ids = pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct()
-    few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
-    chosen = docs.select("doc_id", "text").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
-
-    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hashes = WordHashes()
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([shingle_set(t, hashes, size).tobytes() for t in batch.column(1).to_pylist()], pa.binary())], ["doc_id", "own"])
+            sets = ordered_sets(batch.column(1), shared.value, size)
+            bits = bitmaps(sets)
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column(0),
+                    pa.array([len(s) for s in sets], pa.int64()),
+                    pa.array([set_digest(s) for s in sets], pa.int64()),
+                    pa.array([int(s[0].view(np.int64)) if len(s) else 0 for s in sets], pa.int64()),
+                    pa.array([s[: prefix_length(len(s), percent)].tobytes() for s in sets], pa.binary()),
+                    pa.array([b.tobytes() for b in bits], pa.binary()),
+                    pa.array([wide_parities(s) for s in sets], pa.binary()),
+                ],
+                ["doc_id", "n", "key", "anchor", "prefix", "bits", "wide"],
+            )
 
-    whole = written(chosen.mapInArrow(sets, "doc_id long, own binary"), "shingle_sets")
-    both = pairs.join(whole.select(F.col("doc_id").alias("a"), F.col("own").alias("set_a")), "a").join(whole.select(F.col("doc_id").alias("b"), F.col("own").alias("set_b")), "b")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, key long, anchor long, prefix binary, bits binary, wide binary")
 
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                p, q = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                union = len(np.union1d(p, q))
-                keep.append(100 * (len(p) + len(q) - union) >= percent * union)
-            mask = pa.array(keep, pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["a", "b"])
 
-    found = written(both.select("a", "b", "set_a", "set_b").mapInArrow(compare, "a long, b long"), "links")
-    dropped(whole)
-    return found
+# ------------------------------------------------------------------ neighbourhoods
 
 
-def possible(pairs: DataFrame, facts: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Of the pairs (a, b), those that sizes, bitmaps and prefixes leave.
+def _packed(signed: DataFrame, far: float, buckets: int) -> DataFrame:
+    """Prefix shingles by bucket, as packed entries.
 
-    What two sets share beyond their prefixes is at most what one of them holds
-    beyond its prefix.  Prefixes go as 32-bit hashes, which can only count too
-    much; whole sets are fetched for the pairs left here alone.
+    A shingle whose slot may hold more than a block of classes goes by itself,
+    in r blocks: token is the shingle and block the number of the block.
     """
-    fact = lambda side: facts.select(F.col("doc_id").alias(side), F.struct("n", "bits", "short").alias(f"f_{side}"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, ...]] = []
+        seen: set[int] = set()
+
+        def flush() -> pa.RecordBatch:
+            token, key, n, pos = (np.concatenate(x) for x in zip(*held, strict=True))
+            r = np.maximum(np.ceil(np.exp2((token >> np.uint64(60)).astype(np.float64)) * far / GROUP_ROWS), 1).astype(np.int64)
+            r[token >> np.uint64(60) == 0] = 1
+            block = (_spread(key.view(np.uint64)) % r.astype(np.uint64)).astype(np.int64)
+            own = np.where(r > 1, token, np.uint64(0))
+            bucket = ((token ^ (block.astype(np.uint64) * A)) % np.uint64(buckets)).astype(np.int64)
+            by = np.lexsort((block, own, bucket))
+            entries = np.empty(len(token), ENTRY)
+            entries["token"], entries["key"], entries["n"], entries["pos"] = token >> np.uint64(28) & np.uint64(0xFFFFFFFF), key, np.minimum(n, MOST), np.minimum(pos, MOST)
+            entries, bucket, own, block, r = entries[by], bucket[by], own[by], block[by], r[by]
+            at = np.flatnonzero(np.concatenate([[True], (bucket[1:] != bucket[:-1]) | (own[1:] != own[:-1]) | (block[1:] != block[:-1])]))
+            ends = np.append(at[1:], len(entries))
+            blobs = [entries[a:b].tobytes() for a, b in zip(at.tolist(), ends.tolist(), strict=True)]
+            held.clear()
+            return pa.RecordBatch.from_arrays([pa.array(bucket[at], pa.int64()), pa.array(own[at].view(np.int64)), pa.array(block[at]), pa.array(r[at]), pa.array(blobs, pa.binary())], ["bucket", "token", "block", "r", "entries"])
+
+        waiting = 0
         for batch in batches:
-            n, m = batch.column(2).to_numpy(), batch.column(5).to_numpy()
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS) for c in (3, 6))
-            bits = lambda v: np.bitwise_count(v).sum(axis=1, dtype=np.int64)
-            ok = (percent * n <= 100 * m) & (percent * m <= 100 * n) & (bits(x & y) + np.minimum(n - bits(x), m - bits(y)) >= needed(n, m, percent))
-            for k in np.flatnonzero(ok).tolist():
-                p, q = (np.frombuffer(batch.column(c)[k].as_py(), np.uint32) for c in (4, 7))
-                common = len(p) + len(q) - len(np.union1d(p, q))  # repeated hashes within one of them count as common
-                ok[k] = common + max(n[k] - len(p), m[k] - len(q)) >= needed(int(n[k]), int(m[k]), percent)
-            mask = pa.array(ok, pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["a", "b"])
+            if len(seen) > SEEN_CLASSES:
+                seen.clear()
+            keys, sizes, prefixes = (batch.column(c).to_pylist() for c in range(3))
+            new = [k for k, key in enumerate(keys) if not (key in seen or seen.add(key))]  # copies within a task go once
+            if not new:
+                continue
+            parts = [np.frombuffer(prefixes[k], np.uint64) for k in new]
+            length = np.array([len(p) for p in parts])
+            total = int(length.sum())
+            held.append((np.concatenate(parts), np.repeat(np.array([keys[k] for k in new], np.int64), length), np.repeat(np.array([sizes[k] for k in new], np.int64), length), np.arange(total) - np.repeat(np.cumsum(length) - length, length)))
+            waiting += total
+            if waiting >= FLUSH_ENTRIES:
+                yield flush()
+                waiting = 0
+        if held:
+            yield flush()
+
+    return signed.filter("n > 0 AND doc_id IS NOT NULL").select("key", "n", "prefix").mapInArrow(run, "bucket long, token long, block long, r long, entries binary")
+
+
+def _same_runs(*columns: np.ndarray) -> np.ndarray:
+    """Where a run of equal values begins."""
+    change = np.zeros(len(columns[0]) - 1, np.bool_)
+    for c in columns:
+        change |= c[1:] != c[:-1]
+    return np.flatnonzero(np.concatenate([[True], change]))
+
+
+def _may_link(rows: np.ndarray, size: np.ndarray, percent: int) -> np.ndarray:
+    """Of rows dealt to groups of these sizes, those with a partner that sizes and places allow.
+
+    From the first shingle on that two sets share, neither holds more of their
+    overlap than it has shingles left.
+    """
+    group = np.repeat(np.arange(len(size)), size)
+    alive = (size > SMALL_GROUP)[group]
+    n, left = rows["n"].astype(np.int64), rows["n"].astype(np.int64) - rows["pos"]
+    small = np.flatnonzero(~alive)
+    for gap in range(1, SMALL_GROUP):
+        x, y = small[: len(small) - gap], small[gap:]
+        same = group[x] == group[y]
+        x, y = x[same], y[same]
+        if not len(x):
+            break
+        ok = (percent * n[x] <= 100 * n[y]) & (percent * n[y] <= 100 * n[x]) & (np.minimum(left[x], left[y]) >= needed(n[x], n[y], percent))
+        ok |= (n[x] == MOST) | (n[y] == MOST)
+        alive[x[ok]] = True
+        alive[y[ok]] = True
+    return alive
+
+
+def _neighbourhoods(rows: np.ndarray, kind: int) -> pa.RecordBatch | None:
+    """Distinct groups of two classes or more, as members and a digest of them; rows come sorted by token."""
+    start = _same_runs(rows["token"])
+    size = np.diff(np.append(start, len(rows)))
+    keep = size > 1
+    rows, size = rows[np.repeat(keep, size)], size[keep]
+    if not len(rows):
+        return None
+    start = np.cumsum(size) - size
+    mixed = _spread(rows["key"].astype(np.uint64) + C)
+    lo, hi = np.bitwise_xor.reduceat(mixed, start), np.add.reduceat(_spread(mixed ^ A), start)
+    by = np.lexsort((hi, lo))
+    first = np.sort(by[_same_runs(lo[by], hi[by])])
+    r = -(-size[first] // GROUP_ROWS)
+    named, g_lo, g_hi, blocks, of = [], [], [], [], []
+    for k in np.flatnonzero(r > 1).tolist():  # few: more members than a block takes
+        members = rows["key"][start[first[k]] : start[first[k]] + size[first[k]]]
+        block = (_spread(members.view(np.uint64)) % np.uint64(r[k])).astype(np.int64)
+        for b in range(int(r[k])):
+            named.append(members[block == b])
+            g_lo.append(lo[first[k]])
+            g_hi.append(hi[first[k]])
+            blocks.append(b)
+            of.append(int(r[k]))
+    plain = first[r == 1]
+    chosen = np.zeros(len(size), np.bool_)
+    chosen[plain] = True
+    members = np.concatenate([rows["key"][np.repeat(chosen, size)], *named])
+    offsets = np.concatenate([[0], np.cumsum(np.concatenate([size[plain], [len(x) for x in named]]))]).astype(np.int32)
+    count = len(offsets) - 1
+    whole = lambda head, tail: pa.array(np.concatenate([head, np.array(tail, head.dtype)]))
+    return pa.RecordBatch.from_arrays(
+        [pa.array(np.full(count, kind, np.int32)), whole(lo[plain].view(np.int64), [int(x.view(np.int64)) for x in g_lo]), whole(hi[plain].view(np.int64), [int(x.view(np.int64)) for x in g_hi]), whole(np.ones(len(plain), np.int32), of), whole(np.zeros(len(plain), np.int32), blocks), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(members))],
+        ["kind", "g_lo", "g_hi", "r", "block", "members"],
+    )
+
+
+def neighbourhoods(signed: DataFrame, far: float, percent: int = PERCENT) -> DataFrame:
+    """kind (0: by the first shingles of the prefixes, 1: by all), g_lo, g_hi (the group), r, block, members (keys)."""
+    total = signed.filter("n > 0").agg(F.sum(F.octet_length("prefix"))).first()[0] or 0
+    buckets = max(2 * int(signed.sparkSession.conf.get("spark.sql.shuffle.partitions")), total // 8 // BUCKET_ENTRIES + 1)
+    dealt = _packed(signed, far, buckets).repartition(max(int(signed.sparkSession.conf.get("spark.sql.shuffle.partitions")), buckets // 2), "bucket").sortWithinPartitions("bucket", "token", "block")
+
+    def whole_bucket(own: tuple[int, int, int, int], blobs: list[bytes]) -> Iterator[pa.RecordBatch]:
+        rows = np.frombuffer(b"".join(blobs), ENTRY)
+        _, token, block, r = own
+        if r > 1:  # a block of one frequent shingle
+            for kind, part in ((0, rows[rows["pos"] < EARLY]), (1, rows)):
+                members = np.unique(part["key"])
+                if len(members):
+                    yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in ((kind, pa.int32()), (token, pa.int64()), (r, pa.int64()), (r, pa.int32()), (block, pa.int32()), (members.tolist(), pa.list_(pa.int64())))], ["kind", "g_lo", "g_hi", "r", "block", "members"])
+            return
+        rows = rows[np.lexsort((rows["key"], rows["token"]))]
+        rows = rows[_same_runs(rows["token"], rows["key"])]
+        start = _same_runs(rows["token"])
+        size = np.diff(np.append(start, len(rows)))
+        rows, size = rows[np.repeat(size > 1, size)], size[size > 1]
+        if len(rows):
+            rows = rows[_may_link(rows, size, percent)]
+        for kind, part in ((0, rows[rows["pos"] < EARLY]), (1, rows)):
+            made = _neighbourhoods(part, kind) if len(part) else None
+            if made is not None:
+                yield made
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, blobs = None, []
+        for batch in batches:
+            *names, entries = (batch.column(c).to_pylist() for c in range(5))
+            for name, blob in zip(zip(*names, strict=True), entries, strict=True):
+                if name != own and blobs:
+                    yield from whole_bucket(own, blobs)
+                    blobs = []
+                own = name
+                blobs.append(blob)
+        if blobs:
+            yield from whole_bucket(own, blobs)
 
-    both = pairs.join(fact("a"), "a").join(fact("b"), "b").select("a", "b", *[f"f_{s}.{c}" for s in "ab" for c in ("n", "bits", "short")])
-    return both.toDF("a", "b", "n_a", "bits_a", "short_a", "n_b", "bits_b", "short_b").mapInArrow(run, "a long, b long")
+    found = dealt.mapInArrow(run, "kind int, g_lo long, g_hi long, r int, block int, members array<long>")
+    return found.dropDuplicates(["kind", "g_lo", "g_hi", "r", "block"])
 
 
 # ------------------------------------------------------------------ the tree join
 
 
-def tree_pairs(n: np.ndarray, comp: np.ndarray, block: np.ndarray, bits: np.ndarray, cross: bool, percent: int = PERCENT) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of places that may link, of documents in different components that share a shingle.
+def forest_pairs(start: np.ndarray, n: np.ndarray, comp: np.ndarray, anchor: np.ndarray, block: np.ndarray, cross: np.ndarray, bits: np.ndarray, percent: int = PERCENT) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of places that may link, some at a time: same group, different components.
+
+    start: where each group's rows begin; n: sizes of the sets; anchor: a value
+    that similar sets mostly share; bits: 64-bit words of the bitmaps, a row a
+    document, and then of the parities; cross: groups of which only pairs of
+    different blocks count.
 
-    n: sizes of the sets; bits: 64-bit words of the bitmaps, a row a document;
-    cross: only pairs of different blocks.
+    Each shingle in which two sets differ turns one parity, so sets whose
+    parities differ in more places than linked sets do in shingles are no pair.
     """
-    by = np.lexsort((n, comp))
-    n, comp, block, bits = n[by], comp[by], block[by], bits[by]
-    levels = [{"lo": n, "hi": n, "slack": n - np.bitwise_count(bits).sum(axis=1, dtype=np.int64), "c0": comp, "c1": comp, "bits": bits}]
-    while len(levels[-1]["lo"]) > 1:
-        below = levels[-1]
-        at = np.arange(0, len(below["lo"]), FANOUT)
-        levels.append({k: f.reduceat(below[k], at, axis=0) for k, f in (("lo", np.minimum), ("hi", np.maximum), ("slack", np.maximum), ("c0", np.minimum), ("c1", np.maximum), ("bits", np.bitwise_or))})
+    size = np.diff(np.append(start, len(n)))
+    by = np.lexsort((n, anchor, comp, np.repeat(np.arange(len(start)), size)))
+    n, comp, block, apart = n[by], comp[by], block[by], np.repeat(cross, size)[by]
+    bits, odd = bits[by, :BITMAP_WORDS], bits[by, BITMAP_WORDS:]
+    level = {"lo": n, "hi": n, "slack": n - ones(bits), "c0": comp, "c1": comp, "bits": bits}
+    levels, roots = [level], []
+    while True:
+        open_ = size > 1
+        roots.append(start[~open_])
+        if not open_.any():
+            break
+        at_rows = np.flatnonzero(np.repeat(open_, size))
+        own = size[open_]
+        first = np.cumsum(own) - own
+        nodes = -(-own // FANOUT)
+        at = np.repeat(first, nodes) + FANOUT * (np.arange(int(nodes.sum())) - np.repeat(np.cumsum(nodes) - nodes, nodes))
+        up = {k: f.reduceat(level[k][at_rows], at, axis=0) for k, f in (("lo", np.minimum), ("hi", np.maximum), ("slack", np.maximum), ("c0", np.minimum), ("c1", np.maximum), ("bits", np.bitwise_or))}
+        up["child"] = at_rows[at]
+        up["children"] = np.minimum(FANOUT, np.repeat(first + own, nodes) - at)
+        start, size, level = np.cumsum(nodes) - nodes, nodes, up
+        levels.append(up)
 
     def alive(level: dict, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         """Pairs of nodes below which there may be a link: a shared shingle is a common bit, or one more of those that fell on a bit together."""
@@ -229,59 +487,51 @@ def tree_pairs(n: np.ndarray, comp: np.ndarray, block: np.ndarray, bits: np.ndar
         ok &= ~((level["c0"][i] == level["c1"][i]) & (level["c0"][j] == level["c1"][j]) & (level["c0"][i] == level["c0"][j]))
         at = np.flatnonzero(ok)
         i, j = i[at], j[at]
-        common = np.bitwise_count(level["bits"][i] & level["bits"][j]).sum(axis=1, dtype=np.int64)
+        common = ones(level["bits"][i] & level["bits"][j])
         ok[at] = common + np.minimum(level["slack"][i], level["slack"][j]) >= needed(lo_i[at], lo_j[at], percent)
         return ok
 
-    out_i, out_j = [], []
-    todo = [(len(levels) - 1, np.zeros(1, np.int64), np.zeros(1, np.int64))]
+    todo = [(depth, own, own) for depth, own in enumerate(roots) if depth and len(own)]
     step = np.arange(FANOUT)
     while todo:
         depth, i, j = todo.pop()
+        if depth == 0:
+            keep = (comp[i] != comp[j]) & (~apart[i] | (block[i] != block[j]))
+            i, j = i[keep], j[keep]
+            keep = ones(odd[i] ^ odd[j]) <= n[i] + n[j] - 2 * needed(n[i], n[j], percent)
+            if keep.any():
+                yield by[i[keep]], by[j[keep]]
+            continue
         if len(i) > FRONTIER // FANOUT**2:
             half = len(i) // 2
             todo += [(depth, i[:half], j[:half]), (depth, i[half:], j[half:])]
             continue
-        if depth == 0:
-            out_i.append(i)
-            out_j.append(j)
-            continue
-        child_i = np.repeat((i[:, None] * FANOUT + step).reshape(len(i), FANOUT, 1), FANOUT, axis=2).reshape(-1)
-        child_j = np.repeat((j[:, None] * FANOUT + step).reshape(len(j), 1, FANOUT), FANOUT, axis=1).reshape(-1)
-        level = levels[depth - 1]
-        there = (child_i < len(level["lo"])) & (child_j < len(level["lo"])) & ((child_i <= child_j) if depth > 1 else (child_i < child_j))
-        child_i, child_j = child_i[there], child_j[there]
-        keep = alive(level, child_i, child_j)
+        level = levels[depth]
+        there = (step < level["children"][i][:, None])[:, :, None] & (step < level["children"][j][:, None])[:, None, :]
+        child_i = np.broadcast_to((level["child"][i][:, None] + step)[:, :, None], there.shape)[there]
+        child_j = np.broadcast_to((level["child"][j][:, None] + step)[:, None, :], there.shape)[there]
+        once = (child_i <= child_j) if depth > 1 else (child_i < child_j)
+        child_i, child_j = child_i[once], child_j[once]
+        keep = alive(levels[depth - 1], child_i, child_j)
         if keep.any():
             todo.append((depth - 1, child_i[keep], child_j[keep]))
-    i, j = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (out_i, out_j))
-    keep = (comp[i] != comp[j]) & ((block[i] != block[j]) if cross else True)
-    return by[i[keep]], by[j[keep]]
 
 
-def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
-    """Tables of whole groups; rows come sorted by the first three columns."""
+def _whole_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """Tables of whole groups; rows come sorted by the first four columns."""
     kept: list[pa.RecordBatch] = []
+    rows = 0
     for batch in batches:
-        if not batch.num_rows:
+        kept.append(batch)
+        rows += batch.num_rows
+        if rows < TREE_ROWS:
             continue
-        first, last = [[batch.column(c)[r].as_py() for c in range(3)] for r in (0, batch.num_rows - 1)]
-        if kept and first != last:
-            key = np.stack([batch.column(c).to_numpy() for c in range(3)], axis=1)
-            cut = int(np.flatnonzero((key != key[-1]).any(axis=1))[-1]) + 1
-            yield pa.Table.from_batches([*kept, batch.slice(0, cut)])
-            kept = [batch.slice(cut)]
-        elif kept and [kept[-1].column(c)[kept[-1].num_rows - 1].as_py() for c in range(3)] != first:
-            yield pa.Table.from_batches(kept)
-            kept = [batch]
-        elif not kept and first != last:
-            key = np.stack([batch.column(c).to_numpy() for c in range(3)], axis=1)
-            cut = int(np.flatnonzero((key != key[-1]).any(axis=1))[-1]) + 1
-            yield pa.Table.from_batches([batch.slice(0, cut)])
-            kept = [batch.slice(cut)]
-        else:
-            kept.append(batch)
-    if kept:
+        table = pa.Table.from_batches(kept).combine_chunks()
+        cut = int(_same_runs(*(table.column(c).to_numpy() for c in range(4)))[-1])
+        if cut:
+            yield table.slice(0, cut)
+        kept, rows = table.slice(cut).to_batches(), table.num_rows - cut
+    if rows:
         yield pa.Table.from_batches(kept)
 
 
@@ -289,105 +539,242 @@ def _closest(ends: np.ndarray, group: np.ndarray, near: np.ndarray) -> np.ndarra
     """Places in the pair list of the most similar pair of each component (ends: of the left, then the right sides) in each group."""
     pair = np.concatenate([np.arange(len(near))] * 2)
     by = np.lexsort((pair, -near[pair], ends, group[pair]))
-    e, g = ends[by], group[pair][by]
-    first = np.concatenate([[True], (e[1:] != e[:-1]) | (g[1:] != g[:-1])])
-    return np.unique(pair[by[first]])
+    return np.unique(pair[by[_same_runs(ends[by], group[pair][by])]])
+
 
+def tree_pairs(active: DataFrame, closest: bool, percent: int = PERCENT) -> DataFrame:
+    """a < b, comp_a, comp_b, near of the pairs that the trees leave; ``closest``: for each component in a group only its most similar one.
 
-def join_groups(active: DataFrame, closest: bool, percent: int = PERCENT) -> DataFrame:
-    """Candidate pairs (a < b) that the trees leave; ``closest``: for each component in a group only its most similar partner.
+    With ``closest`` further rows, whose a is null, name the members (g_lo,
+    g_hi, r, block, key) of which the trees left any pair: the others need not
+    be seen again, as components only grow.
 
-    active: token, i, j (blocks), block, doc_id, comp, n, bits.
+    active: g_lo, g_hi, i, j (blocks), r, block, key, comp, n, anchor, bits, wide.
     """
     n_parts = int(active.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for table in _groups(batches):
-            token, bi, bj, block, doc, comp, n = (table.column(c).to_numpy() for c in range(7))
-            bits = np.frombuffer(b"".join(table.column(7).to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS)
-            slack = n - np.bitwise_count(bits).sum(axis=1, dtype=np.int64)
-            start = np.flatnonzero(np.concatenate([[True], (token[1:] != token[:-1]) | (bi[1:] != bi[:-1]) | (bj[1:] != bj[:-1])]))
-            end = np.append(start[1:], len(token))
-            size = end - start
-            left, right = [], []
-            group = np.repeat(np.arange(len(start)), size)
-            rows = np.flatnonzero((size <= LEAF)[group])  # a group of one leaf: its documents are compared with each other
-            for gap in range(1, LEAF):
-                x, y = rows[: len(rows) - gap], rows[gap:]
-                same = group[x] == group[y]
-                x, y = x[same], y[same]
+        for table in _whole_groups(batches):
+            lo, hi, bi, bj, r, block, key, comp, n, anchor = (table.column(c).to_numpy() for c in range(10))
+            bits = np.frombuffer(b"".join(table.column(10).to_pylist()), np.uint64).reshape(-1, BITMAP_WORDS + PARITY_WORDS)
+            wide = WideParities(table.column(11).to_pylist())
+            start = _same_runs(lo, hi, bi, bj)
+            left = np.zeros(len(n), np.bool_)
+
+            def out(x: np.ndarray, y: np.ndarray, near: np.ndarray) -> Iterator[pa.RecordBatch]:
+                swap = key[x] > key[y]  # noqa: B023
+                x, y = np.where(swap, y, x), np.where(swap, x, y)
+                for at in range(0, len(x), 1 << 16):
+                    p, q = x[at : at + (1 << 16)], y[at : at + (1 << 16)]
+                    none = [pa.nulls(len(p), t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64())]
+                    yield pa.RecordBatch.from_arrays([*(pa.array(v) for v in (key[p], key[q], comp[p], comp[q], near[at : at + (1 << 16)])), *none], FOUND_NAMES)  # noqa: B023
+
+            def best(held: list[tuple[np.ndarray, ...]]) -> tuple[np.ndarray, ...]:
+                x, y, near = (np.concatenate(v) for v in zip(*held, strict=True))
+                own = _closest(np.concatenate([comp[x], comp[y]]), np.searchsorted(start, x, "right"), near)  # noqa: B023
+                return x[own], y[own], near[own]
+
+            def once(held: list[tuple[np.ndarray, ...]]) -> Iterator[pa.RecordBatch]:
+                x, y, near = (np.concatenate(v) for v in zip(*held, strict=True))
+                low, high = np.minimum(key[x], key[y]), np.maximum(key[x], key[y])  # noqa: B023
+                by = np.lexsort((high, low))
+                own = by[_same_runs(low[by], high[by])]
+                return out(x[own], y[own], near[own])
+
+            held: list[tuple[np.ndarray, ...]] = []
+            for x, y in forest_pairs(start, n, comp, anchor, block, bi[start] != bj[start], bits, percent):
+                far = wide.differences(x, y)
+                some = far <= n[x] + n[y] - 2 * needed(n[x], n[y], percent)
+                x, y = x[some], y[some]
                 if not len(x):
-                    break
-                ok = (comp[x] != comp[y]) & ((bi[x] == bj[x]) | (block[x] != block[y])) & (percent * n[x] <= 100 * n[y]) & (percent * n[y] <= 100 * n[x])
-                x, y = x[ok], y[ok]
-                ok = np.bitwise_count(bits[x] & bits[y]).sum(axis=1, dtype=np.int64) + np.minimum(slack[x], slack[y]) >= needed(n[x], n[y], percent)
-                left.append(x[ok])
-                right.append(y[ok])
-            for g in np.flatnonzero(size > LEAF):
-                s = slice(start[g], end[g])
-                x, y = tree_pairs(n[s], comp[s], block[s], bits[s], bool(bi[start[g]] != bj[start[g]]), percent)
-                left.append(x + start[g])
-                right.append(y + start[g])
-            x, y = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (left, right))
-            if closest and len(x):
-                common = np.concatenate([np.bitwise_count(bits[x[k : k + FRONTIER]] & bits[y[k : k + FRONTIER]]).sum(axis=1, dtype=np.int64) for k in range(0, len(x), FRONTIER)])
-                own = _closest(np.concatenate([comp[x], comp[y]]), group[x], (common + np.minimum(slack[x], slack[y])) / needed(n[x], n[y], percent))
-                x, y = x[own], y[own]
-            pairs = np.unique(np.stack([np.minimum(doc[x], doc[y]), np.maximum(doc[x], doc[y])], axis=1), axis=0)
-            for at in range(0, len(pairs), 1 << 16):
-                part = pairs[at : at + (1 << 16)]
-                yield pa.RecordBatch.from_arrays([pa.array(part[:, 0]), pa.array(part[:, 1])], ["a", "b"])
-
-    dealt = active.select("token", "i", "j", "block", "doc_id", "comp", "n", "bits").repartition(n_parts, "token", "i", "j").sortWithinPartitions("token", "i", "j")
-    return dealt.mapInArrow(run, "a long, b long")
-
-
-def candidates(shared: DataFrame, facts: DataFrame, labels: DataFrame, closest: bool, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
-    """Distinct candidate pairs of documents in different components, under the labels (doc_id, comp) so far; and the rows of ``shared`` they came from.
-
-    Shingles in the same documents make the same pairs; one of them is joined.
-    Components only grow, so what is left out here need not be seen again.
+                    continue
+                near = 1 - ones(bits[x, BITMAP_WORDS:] ^ bits[y, BITMAP_WORDS:]) / (n[x] + n[y])
+                left[x] = left[y] = True
+                held.append((x, y, near))
+                if sum(len(v[0]) for v in held) > HELD_PAIRS:
+                    if not closest:  # groups of like members make the same pairs
+                        yield from once(held)
+                    held = [best(held)] if closest else []
+            if held and not closest:
+                yield from once(held)
+            elif held:
+                yield from out(*best(held))
+                at = np.flatnonzero(left)
+                none = [pa.nulls(len(at), t) for t in (pa.int64(),) * 4 + (pa.float64(),)]
+                yield pa.RecordBatch.from_arrays([*none, *(pa.array(v[at]) for v in (lo, hi, r, block, key))], FOUND_NAMES)
+
+    by = ["g_lo", "g_hi", "i", "j"]
+    dealt = active.select(*by, "r", "block", "key", "comp", "n", "anchor", "bits", "wide").repartition(n_parts, *by).sortWithinPartitions(*by)
+    return dealt.mapInArrow(run, FOUND)
+
+
+def members(groups: DataFrame) -> DataFrame:
+    """g_lo, g_hi, r, block, key: a row for each member of each neighbourhood."""
+    return groups.select("g_lo", "g_hi", "r", "block", F.explode("members").alias("key"))
+
+
+def still_open(rows: DataFrame, labels: DataFrame) -> DataFrame:
+    """Members with their component, of the neighbourhoods that hold more than one."""
+    named = rows.join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
+    several = named.groupBy("g_lo", "g_hi").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low != high").select("g_lo", "g_hi")
+    return named.join(several, ["g_lo", "g_hi"], "left_semi")
+
+
+def candidates(rows: DataFrame, facts: DataFrame, refused: DataFrame | None, closest: bool, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
+    """Pairs (a, b) of keys to verify, and with ``closest`` the members that later rounds need.
+
+    ``closest``: the most similar pair of each component.  rows: members with
+    their component.
     """
-    labelled = shared.join(labels, "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id"))
-    open_ = labelled.groupBy("token").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.any_value("rows").alias("rows"), F.any_value("members").alias("members")).filter("low != high")
-    one = open_.groupBy("rows", "members").agg(F.min("token").alias("token")).select("token")
-    live = written(labelled.join(one, "token").select("token", "doc_id", "rows", "members", "comp"), "shared_shingles")
-    rows = live.join(facts.drop("short"), "doc_id").withColumn("r", F.ceil(F.col("rows") / GROUP_ROWS).cast("int"))
-    blocked = rows.withColumn("block", F.pmod(F.hash("doc_id"), F.col("r"))).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("r") - 1)))
-    dealt = blocked.withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")})
-    found = written(join_groups(dealt, closest, percent).distinct(), "candidates")
-    return written(possible(found, facts, percent), "candidates"), live.drop("comp")
+    own = facts.drop("short").join(rows.select("key").distinct(), "key", "left_semi")
+    blocked = rows.join(own, "key").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("r") - 1)))
+    found = tree_pairs(blocked.withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")}), closest, percent)
+    if closest:  # read twice
+        found = written(found.hint("rebalance"), "found")
+    pairs = found.filter("a IS NOT NULL")
+    if refused is not None:
+        pairs = pairs.join(refused, ["a", "b"], "left_anti")
+    if closest:
+        best = pairs.select(F.explode(F.array("comp_a", "comp_b")).alias("comp"), F.struct("near", "a", "b").alias("pair")).groupBy("comp").agg(F.max("pair").alias("pair"))
+        pairs = best.select("pair.a", "pair.b")
+    return written(possible(pairs.select("a", "b").distinct(), facts, percent), "pairs"), found
+
 
+def left_members(found: DataFrame) -> DataFrame:
+    return found.filter("a IS NULL").select("g_lo", "g_hi", "r", "block", "key").distinct()
 
-# ------------------------------------------------------------------ components
 
+# ------------------------------------------------------------------ verification and components
 
-def components(edges: DataFrame) -> DataFrame:
-    """doc_id and comp (least id reachable) of every document with a link.
 
-    Each round gives a document the least label among its neighbours and then
-    that label's own label; rounds end when no label changes.
+def with_short(heads: DataFrame) -> DataFrame:
+    """key, n, anchor, bits, wide, short: the prefix as 32-bit hashes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            short = [(np.frombuffer(p, np.uint64) >> np.uint64(16)).astype("<u4").tobytes() for p in batch.column(5).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(short, pa.binary())], ["key", "n", "anchor", "bits", "wide", "short"])
+
+    return heads.select("key", "n", "anchor", "bits", "wide", "prefix").mapInArrow(run, "key long, n long, anchor long, bits binary, wide binary, short binary")
+
+
+def possible(pairs: DataFrame, facts: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """Of the pairs (a, b), those that the prefixes leave.
+
+    What two sets share beyond their prefixes is at most what one of them holds
+    beyond its prefix.  Prefixes go as 32-bit hashes, which can only count too
+    much; whole texts are fetched for the pairs left here alone.
     """
-    both = written(edges.union(edges.select("b", "a")).toDF("a", "b").distinct(), "links")
-    labels = written(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("comp")).withColumnRenamed("a", "doc_id"), "labels")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n, m = batch.column(2).to_numpy(), batch.column(4).to_numpy()
+            ok = (percent * n <= 100 * m) & (percent * m <= 100 * n)
+            for k in np.flatnonzero(ok).tolist():
+                p, q = (np.frombuffer(batch.column(c)[k].as_py(), np.uint32) for c in (3, 5))
+                common = len(p) + len(q) - len(np.union1d(p, q))  # repeated hashes within one of them count as common
+                ok[k] = common + max(n[k] - len(p), m[k] - len(q)) >= needed(int(n[k]), int(m[k]), percent)
+            mask = pa.array(ok, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["a", "b"])
+
+    side = lambda s: facts.select(F.col("key").alias(s), F.col("n").alias(f"n_{s}"), F.col("short").alias(f"short_{s}"))
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
+    return both.select("a", "b", "n_a", "short_a", "n_b", "short_b").mapInArrow(run, "a long, b long")
+
+
+def verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, levels: np.ndarray, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """a, b, common, total, linked of the pairs of keys, from the whole texts of the classes' first documents."""
+    shared = docs.sparkSession.sparkContext.broadcast(levels)
+    keys = pairs.select(F.col("a").alias("key")).union(pairs.select("b")).distinct()
+    wanted = classes.join(keys, "key", "left_semi").select(F.col("rep").alias("doc_id"), "key")
+    few = wanted.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    texts = docs.select("doc_id", "text").join(F.broadcast(wanted) if few else wanted, "doc_id").select("key", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            a, b = (batch.column(c).to_pylist() for c in (0, 1))
+            left, right = (ordered_sets(batch.column(c), shared.value, size) for c in (2, 3))
+            out = []
+            for own, p, q in zip(zip(a, b, strict=True), left, right, strict=True):
+                if own == (set_digest(p), set_digest(q)):  # an id that stands for several texts brings others too
+                    total = len(np.union1d(p, q))
+                    out.append((*own, len(p) + len(q) - total, total, 100 * (len(p) + len(q) - total) >= percent * total))
+            columns = list(zip(*out, strict=True)) if out else [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.bool_() if k == 4 else pa.int64()) for k, c in enumerate(columns)], ["a", "b", "common", "total", "linked"])
+
+    both = pairs.join(texts.toDF("a", "text_a"), "a").join(texts.toDF("b", "text_b"), "b").select("a", "b", "text_a", "text_b")
+    return written(both.mapInArrow(run, "a long, b long, common long, total long, linked boolean"), "verified")
+
+
+def components(edges: DataFrame, known: DataFrame | None = None) -> DataFrame:
+    """key and comp (least key reachable) of every key with an edge; ``known``: labels of some of the edges.
+
+    Each step gives a key the least label among its neighbours and then that
+    label's own label; steps end when two of them change no label.
+    """
+    both = written(edges.select("a", "b").union(edges.select("b", "a")).toDF("a", "b").distinct(), "edges")
+    first = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("comp")).withColumnRenamed("a", "key")
+    if known is not None:
+        first = first.join(known.withColumnRenamed("comp", "was"), "key", "left").select("key", F.least("comp", F.coalesce("was", "comp")).alias("comp"))
+    labels = written(first, "labels")
     while True:
-        near = both.join(labels.select(F.col("doc_id").alias("b"), F.col("comp").alias("other")), "b").groupBy("a").agg(F.min("other").alias("other"))
-        lower = labels.join(near.withColumnRenamed("a", "doc_id"), "doc_id").select("doc_id", F.col("comp").alias("was"), F.least("comp", "other").alias("low"))
-        jump = labels.select(F.col("doc_id").alias("low"), F.col("comp").alias("far"))
-        new = written(lower.join(jump, "low", "left").select("doc_id", "was", F.least("low", F.coalesce("far", "low")).alias("comp")), "labels")
-        labels = new.select("doc_id", "comp")
-        if not new.filter("was != comp").limit(1).count():
+        new = labels.withColumn("was", F.col("comp"))
+        for _ in range(2):
+            near = both.join(new.select(F.col("key").alias("b"), F.col("comp").alias("other")), "b").groupBy("a").agg(F.min("other").alias("other"))
+            lower = new.join(near.withColumnRenamed("a", "key"), "key").select("key", "was", F.least("comp", "other").alias("low"))
+            jump = new.select(F.col("key").alias("low"), F.col("comp").alias("far"))
+            new = lower.join(jump, "low", "left").select("key", "was", F.least("low", F.coalesce("far", "low")).alias("comp"))
+        new = written(new, "labels")
+        moved = new.filter("was != comp").limit(1).count()
+        dropped(labels)
+        labels = new.select("key", "comp")
+        if not moved:
+            dropped(both)
             return labels
 
 
 # ------------------------------------------------------------------ the join
 
 
-def _shared(heads: DataFrame) -> DataFrame:
-    """token, doc_id, early, rows, centre, members of the prefix shingles that more than one document has."""
-    tokens = heads.select("doc_id", F.posexplode("prefix").alias("pos", "token")).select("token", "doc_id", (F.col("pos") < STAR_SHINGLES).alias("early"))
-    met = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("rows"), F.min("doc_id").alias("centre"), F.bit_xor(F.xxhash64("doc_id")).alias("members")).filter("rows > 1")
-    return written(tokens.join(met, "token"), "shared_shingles")
+class _Prepared:
+    """What one pass over the texts leaves: signatures, classes of equal sets, neighbourhoods, facts of their members."""
+
+    def __init__(self, docs: DataFrame, size: int, percent: int) -> None:
+        self.docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+        self.levels, far = frequent_slots(self.docs, size)
+        self.signed = written(signatures(self.docs, self.levels, size, percent), "signatures")
+        own = self.signed.filter("n > 0 AND doc_id IS NOT NULL")
+        self.classes = written(own.groupBy("key").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "classes")
+        self.groups = written(neighbourhoods(self.signed, far, percent), "neighbourhoods")
+        released(docs.sparkSession)
+        met = self.classes.join(self.groups.select(F.explode("members").alias("key")).distinct(), "key", "left_semi").select("key", F.col("rep").alias("doc_id"))
+        few = met.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+        heads = own.join(F.broadcast(met) if few else met, ["key", "doc_id"], "left_semi")
+        if heads.count() > met.count():  # repeated rows
+            heads = heads.dropDuplicates(["key"])
+        self.facts = written(with_short(heads), "set_facts")
+        released(docs.sparkSession)
+
+    def drop(self) -> None:
+        for table in (self.groups, self.facts):
+            dropped(table)
+
+
+def link_pairs(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """Every link between different sets: doc_a, doc_b (least ids of the two classes, doc_a < doc_b), copies_a, copies_b, similarity.
+
+    Links inside a class need no row: they are all of its copies.  A large group
+    of near copies has as many links as pairs, and all of them come out.
+    """
+    with arrow_batches(docs.sparkSession, BATCH_ROWS):
+        made = _Prepared(docs, size, percent)
+        rows = members(made.groups.filter("kind = 1")).withColumn("comp", F.col("key"))
+        found = verified(made.docs, made.classes, candidates(rows, made.facts, None, False, percent)[0], made.levels, size, percent).filter("linked")
+        made.drop()
+    side = lambda s: made.classes.select(F.col("key").alias(s), F.col("rep").alias(f"rep_{s}"), F.col("copies").alias(f"copies_{s}"))
+    both = found.join(side("a"), "a").join(side("b"), "b").withColumn("turn", F.col("rep_a") > F.col("rep_b"))
+    pick = lambda x, y: F.when(F.col("turn"), F.col(y)).otherwise(F.col(x))
+    return both.select(pick("rep_a", "rep_b").alias("doc_a"), pick("rep_b", "rep_a").alias("doc_b"), pick("copies_a", "copies_b").alias("copies_a"), pick("copies_b", "copies_a").alias("copies_b"), (F.col("common") / F.col("total")).alias("similarity"))
 
 
 def link_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
@@ -398,31 +785,38 @@ def link_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT
     id are one document to the links.  Other columns of the input are ignored.
     """
     spark = docs.sparkSession
-    for_python(spark)
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))  # a row can hold the sets of two very long documents
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    levels = frequent_slots(own, size)
-    signed = written(signatures(own, levels, size, percent), "signatures")
-    classes = written(signed.filter("n > 0 AND doc_id IS NOT NULL").groupBy("set_lo", "set_hi").agg(F.min("doc_id").alias("rep")), "classes")
-    rep = classes.select("set_lo", "set_hi", F.col("rep").alias("doc_id"))
-    heads = signed.join(rep, ["set_lo", "set_hi", "doc_id"], "left_semi").dropDuplicates(["doc_id", "set_lo", "set_hi"])
-    facts = written(heads.select("doc_id", "n", "bits", "short"), "set_facts")
-    shared = _shared(heads)
-    released(spark)
-    stars = shared.filter("early AND doc_id != centre").select(F.col("centre").alias("a"), F.col("doc_id").alias("b")).distinct()
-    links = verified(own, written(possible(stars, facts, percent), "stars"), size, percent)
-    for closest in [True] * CLOSEST_ROUNDS + [False]:  # most components that are left join by their closest pairs; then every other candidate is verified
-        released(spark)
-        pairs, live = candidates(shared, facts, components(links), closest, percent)
-        dropped(shared)
-        shared = live
-        released(spark)
-        links = links.union(verified(own, pairs, size, percent))
-    dropped(shared)
-    joined = components(links)
-    released(spark)
-
-    named = classes.join(joined.withColumnRenamed("doc_id", "rep"), "rep", "left").select("set_lo", "set_hi", F.coalesce("comp", "rep").alias("component_id"))
-    out = signed.select("doc_id", F.col("n").alias("n_shingles"), "set_lo", "set_hi").join(named, ["set_lo", "set_hi"], "left")
+    with arrow_batches(spark, BATCH_ROWS):  # a row can hold the texts of two very long documents
+        made = _Prepared(docs, size, percent)
+        own = made.signed.filter("n > 0 AND doc_id IS NOT NULL").select("doc_id", "key")
+        several = own.groupBy("doc_id").agg(F.min("key").alias("a"), F.max("key").alias("high")).filter("a != high").select("doc_id", "a")
+        links = written(own.join(several, "doc_id").filter("a != key").select("a", F.col("key").alias("b")).distinct(), "links")
+        refused, labels = None, None
+        rows = members(made.groups.filter("kind = 0")).withColumn("comp", F.col("key"))
+        turn, closest, linked_before = 0, True, 0
+        while True:  # early neighbourhoods; all of them by closest pairs, while that links many; whatever is left
+            if turn:
+                rows = written(still_open(members(made.groups.filter("kind = 1")) if turn == 1 else left_members(found), labels), "open_neighbourhoods")
+                if turn > 1:
+                    dropped(found)
+            pairs, found = candidates(rows, made.facts, refused, closest, percent)
+            checked = verified(made.docs, made.classes, pairs, made.levels, size, percent)
+            dropped(pairs)
+            if turn:
+                dropped(rows)
+            new, bad = checked.filter("linked").select("a", "b"), checked.filter("NOT linked").select("a", "b")
+            links, refused = links.union(new), bad if refused is None else refused.union(bad)
+            linked = new.count()
+            if linked or labels is None:
+                labels = components(links, labels)
+            released(spark)
+            if not closest:
+                break
+            turn, closest, linked_before = turn + 1, turn == 0 or (linked > 0 and linked >= STILL_LINKING * linked_before), linked
+        made.drop()
+
+    named = made.classes.join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
+    least = named.groupBy("comp").agg(F.min("rep").alias("component_id"))
+    whole = named.join(least, "comp").select("key", "component_id")
+    out = made.signed.select("doc_id", F.col("n").alias("n_shingles"), "key").join(whole, "key", "left")
     alone = (F.col("n_shingles") == 0) | F.col("doc_id").isNull()
     return out.select("doc_id", "n_shingles", F.when(alone, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))

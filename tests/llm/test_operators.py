@@ -183,6 +183,40 @@ def test_packing_fills_without_gaps(awkward, spark, nothing):
     assert len(per) <= 1.1 * sum(r["length"] for r in rows) / 1024 + 4
 
 
+def test_bins_against_a_plain_best_fit():
+    rng = np.random.default_rng(9)
+    bins, plain, ids = packing.OpenBins(100, 20), {}, 0
+    for length in rng.integers(1, 101, 3000).tolist():
+        fits = [(space, b) for b, space in plain.items() if space >= length]
+        got, offset = bins.place(length)
+        if fits:
+            tight = min(fits)[0]
+            assert got in plain and plain[got] == tight and offset == 100 - tight
+        else:
+            if length < 100 and len(plain) == 20:
+                least = min(plain.values())
+                gone = [b for b, space in plain.items() if space == least and b not in bins.open_ids()]
+                assert len(gone) == 1
+                del plain[gone[0]]
+            assert (got, offset) == (ids, 0)
+            plain[got] = 100
+            ids += 1
+        plain[got] -= length
+        if not plain[got]:
+            del plain[got]
+        assert sorted(plain) == sorted(bins.open_ids())
+
+
+@pytest.mark.parametrize("partitions", [1, 8, 200])
+def test_few_sequences_whatever_the_partitions(spark, partitions):
+    pieces = spark.range(4000).select(F.col("id").alias("doc_id"), F.lit(0).alias("piece"), (1 + F.pmod(F.xxhash64("id"), F.lit(1024))).alias("length"), F.lit("mine").alias("offset"))
+    rows = packing.pack(pieces, partitions=partitions).select("doc_id", "length", "sequence_id", "offset").toPandas()
+    assert len(rows) == rows["doc_id"].nunique() == 4000
+    by = rows.sort_values(["sequence_id", "offset"])
+    assert (by.groupby("sequence_id")["length"].cumsum() - by["length"] == by["offset"]).all()
+    assert rows["sequence_id"].nunique() <= 1.035 * rows["length"].sum() / 1024 + 1
+
+
 def test_tokens_are_the_tokenizers(spark):
     from tokenizers import Tokenizer
 
@@ -218,34 +252,110 @@ def brute_components(rows, size, percent):
     return {i: (len(sets[i]), comp[i]) for i in sets}
 
 
-@pytest.mark.parametrize("leaf", [16, 2])
-def test_join_is_exact(spark, monkeypatch, leaf):
-    monkeypatch.setattr(signature_join, "LEAF", leaf)
-    rng = np.random.default_rng(3)
+def families(seed, groups, copies):
+    rng = np.random.default_rng(seed)
     rows = []
-    for g in range(12):
+    for _ in range(groups):
         base = [f"w{x}" for x in rng.integers(0, 5000, rng.integers(3, 120))]
-        for _ in range(rng.integers(1, 9)):
+        for _ in range(rng.integers(1, copies)):
             own = list(base)
             for _ in range(rng.integers(0, 4)):
                 own[rng.integers(len(own))] = f"e{rng.integers(10**6)}"
             rows.append((int(len(rows)), " ".join(own)))
-    rows += [(900, "Same  words"), (901, "same\twords"), (902, None), (903, "  "), (904, "one")]
+    return [*rows, (900, "Same  words"), (901, "same\twords"), (902, None), (903, "  "), (904, "one")]
+
+
+@pytest.mark.parametrize("far", [None, 2])
+def test_join_is_exact(spark, monkeypatch, far):
+    """``far``: so low that most shingles count as frequent and go in blocks of their own."""
+    if far:
+        plain = signature_join.frequent_slots
+        monkeypatch.setattr(signature_join, "frequent_slots", lambda d, s: (np.ones_like(plain(d, s)[0]), 2.0 * signature_join.GROUP_ROWS))
+    rows = families(3, 12, 9)
     got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in signature_join.link_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == brute_components(rows, 4, 85)
 
 
-def test_tree_pairs_lose_nothing():
+def test_all_links_come_out(spark):
+    rows = [*families(8, 8, 6), (905, "Same words"), (906, "one")]
+    sets = {}
+    for i, t in rows:
+        w = re.findall(r"[^\x20\x09-\x0D]+", (t or "").lower())
+        if w:
+            sets.setdefault(frozenset({tuple(w[k : k + 4]) for k in range(len(w) - 3)} or {tuple(w)}), []).append(i)
+    expected = {}
+    for a, ids in sets.items():
+        for b, others in sets.items():
+            if min(ids) < min(others) and 100 * len(a & b) >= 85 * len(a | b):
+                expected[min(ids), min(others)] = (len(ids), len(others), pytest.approx(len(a & b) / len(a | b)))
+    got = {(r["doc_a"], r["doc_b"]): (r["copies_a"], r["copies_b"], r["similarity"]) for r in signature_join.link_pairs(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == expected and len(got) > 5
+
+
+def test_rows_of_one_id_are_one_document(spark):
+    words = lambda a: " ".join(f"w{k}" for k in range(a, a + 40))
+    docs = spark.createDataFrame([(1, words(0)), (2, words(0)), (2, words(100)), (3, words(100)), (4, words(200))], "doc_id long, text string")
+    assert sorted((r["doc_id"], r["component_id"]) for r in signature_join.link_components(docs).collect()) == [(1, 1), (2, 1), (2, 1), (3, 1), (4, 4)]
+
+
+@pytest.mark.parametrize("fanout", [2, 8])
+def test_trees_lose_nothing(monkeypatch, fanout):
+    monkeypatch.setattr(signature_join, "FANOUT", fanout)
     rng = np.random.default_rng(5)
     sets = [set(rng.choice(400, 60, replace=False).tolist()) for _ in range(5)]
     sets = [set(list(s)[: 60 - rng.integers(0, 6)]) | set((1000 + rng.integers(0, 99, rng.integers(0, 6))).tolist()) for s in sets for _ in range(20)]
-    own = [signature_join._spread(np.array(sorted(s), np.uint64)) for s in sets]
-    bits = np.frombuffer(b"".join(signature_join.bitmap(x) for x in own), np.uint64).reshape(-1, signature_join.BITMAP_WORDS)
+    sets += [set(sets[0]), {1, 2}, {1, 2, 3}, {7}]  # groups of 100, 2, 1 and 1
+    own = [np.sort(signature_join._spread(np.array(sorted(s), np.uint64)) >> np.uint64(4)) for s in sets]
     n = np.array([len(s) for s in sets])
-    x, y = signature_join.tree_pairs(n, np.arange(len(n)), np.zeros(len(n), int), bits, False)
-    found = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)}
-    true = {(i, j) for i in range(len(n)) for j in range(i) if 100 * len(sets[i] & sets[j]) >= 85 * len(sets[i] | sets[j])}
-    assert {tuple(sorted(p)) for p in true} <= found and len(found) < len(n) * (len(n) - 1) / 2
+    start = np.array([0, 100, 102, 103])
+    group = np.repeat(np.arange(4), [100, 2, 1, 1])
+    block = rng.integers(0, 2, len(n))
+    for cross in (False, True):
+        chunks = signature_join.forest_pairs(start, n, np.arange(len(n)), np.array([int(s[0] >> np.uint64(1)) for s in own]), block, np.full(4, cross), signature_join.bitmaps(own))
+        x, y = (np.concatenate(v) for v in zip(*chunks, strict=True))
+        found = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)}
+        true = {(j, i) for i in range(len(n)) for j in range(i) if group[i] == group[j] and (not cross or block[i] != block[j]) and 100 * len(sets[i] & sets[j]) >= 85 * len(sets[i] | sets[j])}
+        assert true <= found and len(found) == len(x) < 100 * 99 / 2
+        assert all(group[i] == group[j] for i, j in found)
+
+
+def test_parities_never_tell_more_than_sets_differ():
+    rng = np.random.default_rng(13)
+    base = np.unique(rng.integers(0, 2**60, 9000, np.uint64))
+    sets = [base[:n] if k % 2 else np.unique(np.concatenate([base[: n - n // 10], rng.integers(0, 2**60, n // 10, np.uint64)])) for n in (50, 900, 1100, 1300, 4000, 4200, 9000) for k in range(2)]
+    bits, wide = signature_join.bitmaps(sets), [signature_join.wide_parities(s) for s in sets]
+    assert [w and len(w) // 8 for w in wide[::2]] == [None, None, 64, 64, 64, 256, 256]
+    i, j = (x.reshape(-1) for x in np.meshgrid(np.arange(len(sets)), np.arange(len(sets))))
+    differ = np.array([len(np.setxor1d(sets[a], sets[b])) for a, b in zip(i, j, strict=True)])
+    narrow = signature_join.ones(bits[i, signature_join.BITMAP_WORDS :] ^ bits[j, signature_join.BITMAP_WORDS :])
+    far = signature_join.WideParities(wide).differences(i, j)
+    assert (narrow <= differ).all() and (far <= differ).all()
+    assert (far[(i // 2 >= 2) & (j // 2 >= 2) & (differ > 0)] > 0).all()
+
+
+@pytest.mark.parametrize("stretch", [1, 3, 7, 64, 1 << 18])
+def test_words_are_hashed_whole(monkeypatch, stretch):
+    import pyarrow as pa
+
+    monkeypatch.setattr(signature_join, "STRETCH", stretch)
+    rng, seen = np.random.default_rng(stretch), {}
+    for _ in range(60):
+        texts = ["".join(rng.choice(list("aAbé \t\n\x0b\x1c字"), rng.integers(0, 40))) if rng.random() > 0.1 else None for _ in range(rng.integers(1, 8))]
+        hashes, count = signature_join.word_hashes(pa.array(["x", *texts], pa.string()).slice(1))
+        words = [(t or "").encode().lower().split() for t in texts]
+        assert count.tolist() == [len(w) for w in words]
+        assert all(seen.setdefault(w, h) == h for w, h in zip([w for own in words for w in own], hashes.tolist(), strict=True))
+    assert len(set(seen.values())) == len(seen) > 100
+
+
+def test_large_neighbourhoods_go_in_blocks(monkeypatch):
+    monkeypatch.setattr(signature_join, "GROUP_ROWS", 10)
+    rows = np.zeros(37, signature_join.ENTRY)
+    rows["token"], rows["key"] = [1] * 25 + [2] * 5 + [3] * 5 + [4, 5], [*range(25), *range(5), *range(5), 1, 2]
+    made = signature_join._neighbourhoods(rows, 1).to_pylist()
+    assert sorted(len(r["members"]) for r in made if r["r"] == 1) == [5]  # tokens 2 and 3 make the same one
+    blocks = [r for r in made if r["r"] == 3]
+    assert sorted(k for r in blocks for k in r["members"]) == list(range(25)) and len({r["g_lo"] for r in blocks}) == 1
 
 
 def test_join_awkward(awkward, nothing):
@@ -267,6 +377,35 @@ def test_language_model_is_a_distribution():
     assert n.tolist() == [5, 4, 0, 0] and np.isnan(entropy[2:]).all()
 
 
+def test_probabilities_sum_to_one():
+    import pandas as pd
+
+    rng = np.random.default_rng(2)
+    text = "".join(rng.choice(list("abcde "), 600))
+    counts = pd.Series(["   " + text][0]).to_frame("t")["t"].map(lambda t: [t[i : i + 4] for i in range(len(t) - 3)]).explode().value_counts()
+    model = language_id.fit(pd.DataFrame({"lang": "x", "gram": counts.index, "n": counts.to_numpy()}))
+    vocabulary = sorted({g[-1] for g in counts.index})
+    for history in ("", "a", "abc", "bad", "e c", "qqq"):
+        rows = [history + c for c in [*vocabulary, "\u4e00"]]
+        points = [np.array([ord(c) for c in r], np.uint32) for r in rows]
+        starts = np.concatenate([[0], np.cumsum([len(p) for p in points])])
+        logp = language_id._log_probabilities(model, np.concatenate(points), starts)[starts[1:] - 1, 0]
+        assert np.exp(logp.astype(np.float64)).sum() == pytest.approx(1, abs=1e-5)
+
+
+def test_long_texts_go_in_stretches():
+    import pandas as pd
+
+    rng = np.random.default_rng(3)
+    counts = pd.DataFrame([("xy"[k % 2], "".join(rng.choice(list("abcdefg "), 4)), int(rng.integers(1, 9))) for k in range(900)], columns=["lang", "gram", "n"]).groupby(["lang", "gram"], as_index=False).sum()
+    model = language_id.fit(counts)
+    texts = ["".join(rng.choice(list("abcdefgh  !"), n)) for n in (0, 1, 5, 300, 2, 0, 77)]
+    whole = language_id.cross_entropies(model, texts)
+    for size in (1, 3, 50):
+        part = language_id.cross_entropies(model, texts, size)
+        assert np.allclose(part[0], whole[0], equal_nan=True) and (part[1] == whole[1]).all()
+
+
 def test_language_awkward(awkward, nothing):
     assert language_id.train(nothing, F.lit(True)) is None
     rows = language_id.score(awkward, language_id.train(awkward, F.lit(True)), keep=["doc_id", "text"]).collect()
@@ -320,6 +459,30 @@ def test_quality_separates_and_survives(spark, awkward, nothing):
     assert {r["score"] for r in quality_nbsvm.score(awkward, None).collect()} == {0.5}
 
 
+def test_log_ratios_and_dual_descent_against_plain_solvers():
+    rng = np.random.default_rng(7)
+    rows = [np.sort(rng.choice(40, rng.integers(3, 12), replace=False)).astype(np.uint16) for _ in range(60)]
+    positive = np.array([bool(r.mean() + rng.normal() * 4 > 20) for r in rows])
+    ratios = quality_nbsvm.log_ratios(rows, positive)
+    size, smooth = 1 << quality_nbsvm.BITS, quality_nbsvm.SMOOTHING
+    for f in (0, 7, 39, 4000):
+        n = [sum(f in r for r, p in zip(rows, positive, strict=True) if p == c) + smooth for c in (False, True)]
+        total = [sum(len(r) for r, p in zip(rows, positive, strict=True) if p == c) + smooth * size for c in (False, True)]
+        assert ratios[f] == pytest.approx(np.log(n[1] / total[1]) - np.log(n[0] / total[0]))
+    sign, cost = np.where(positive, 1.0, -1.0), 0.5
+    x = np.zeros((len(rows), 41))
+    for i, r in enumerate(rows):
+        x[i, r] = quality_nbsvm.scaled(r, ratios)
+    x[:, 40] = 1
+    loss = lambda v: v @ v / 2 + cost * np.maximum(0, 1 - sign * (x @ v)).sum()
+    w, bias = quality_nbsvm.dual_coordinate_descent(rows, ratios, sign, cost, 3000)
+    v, best = np.zeros(41), np.inf
+    for step in range(1, 20001):  # plain subgradient descent
+        v = v - (v - cost * ((sign * (x @ v) < 1) * sign) @ x) / step
+        best = min(best, loss(v))
+    assert loss(np.append(w[:40], bias)) <= best * 1.0001 and loss(np.append(w[:40], bias)) >= best * 0.99
+
+
 # ---- 9
 
 
@@ -334,10 +497,60 @@ def test_license_places_against_brute_force(spark, awkward, nothing):
         assert (row["first_word"], row["last_word"]) == (min((k for k, _ in places), default=None), max((k for k, _ in places), default=None))
         assert row["base_labels"] == ",".join(sorted({x for _, x in places}))
     assert got[4]["labels"] == "mit"  # a word added moves the diagonal by one
+    assert [r["score"] for r in got] == [0, 0, 1, 1, 1, 0, 0]
     rows = license_scan.summarise(license_scan.scan(awkward)).collect()
     assert len(rows) == len(ROWS) and license_scan.summarise(license_scan.scan(nothing)).count() == 0
 
 
+def brute_spans(text):
+    """Labels and best coverage by going through every template's matches in order."""
+    w = re.findall(license_scan.WORD, re.sub("[A-Z]", lambda m: m[0].lower(), text or ""))
+    labels, score = set(), 0.0
+    for t in (*license_scan.BASE, *license_scan.OTHERS):
+        words = t.words()
+        k = license_scan.K
+        hits = sorted((p, j) for p in range(len(w) - k + 1) for j in range(len(words) - k + 1) if w[p : p + k] == words[j : j + k])
+        groups = []
+        for d in sorted({p - j for p, j in hits}):
+            if groups and not t.exact and d - groups[-1][-1] <= license_scan.SLACK:
+                groups[-1].append(d)
+            else:
+                groups.append([d])
+        for g in groups:
+            chain = []
+            for p, j in [*((p, j) for p, j in hits if p - j in g), (None, -1)]:
+                if chain and (p is None or (p != chain[-1][0] and j <= chain[-1][1])):
+                    covered = {x for _, y in chain for x in range(y, y + k)}
+                    length = chain[-1][0] + k - chain[0][0]
+                    if len(covered) == len(words) if t.exact else (len(covered) >= license_scan.COVER * len(words) and length <= license_scan.STRETCH * len(words)):
+                        labels.add(t.label)
+                        score = max(score, len(covered) / len(words))
+                    chain = []
+                if not chain or p != chain[-1][0]:
+                    chain.append((p, j))
+    return ",".join(sorted(labels)), score
+
+
+def test_license_spans_against_brute_force(spark):
+    rng = np.random.default_rng(6)
+    texts = ["released under released under the", "released under released under released under the MIT license!", "gpl " * 5, None]
+    parts = [t.text for t in (*license_scan.BASE, *license_scan.OTHERS)]
+    for _ in range(150):
+        words = []
+        for _ in range(rng.integers(1, 5)):
+            own = parts[rng.integers(len(parts))].split()
+            for _ in range(rng.integers(0, 4)):
+                at = rng.integers(len(own))
+                own[at : at + rng.integers(0, 2)] = [["x", "the", "license", own[0]][rng.integers(4)]] * rng.integers(0, 2)
+                own = own or ["x"]
+            words += [*own, *["filler"] * rng.integers(0, 3)]
+        texts.append(" ".join(words))
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string").withColumns({c: F.lit("mine") for c in ("labels", "gram", "template", "p")})
+    got = {r["doc_id"]: (r["labels"], pytest.approx(r["score"])) for r in license_scan.summarise(license_scan.scan(docs.repartition(3))).collect()}
+    assert got == {i: brute_spans(t) for i, t in enumerate(texts)}
+    assert got[0] == ("", 0) and got[1] == ("mit", 1)
+
+
 # ---- 10
 
 
@@ -375,7 +588,7 @@ ROW = "<tr><td>a<td>b</tr>"
         (f"x{ROW}y", "x\na  b\ny"),
         (f"<thead>{ROW}</thead>", "a  b"),
         (f"<div>{ROW}{ROW}</div>", "a  b\na  b"),
-        ("<tr>x<td>a</td>y<form><td>b</td></form>z</tr>", "x\na\ny\nb\nz"),
+        ("<tr>x<td>a</td>y<form><td>b</td></form>z</tr>", "x  a  y\n      b\n      z"),
         ("<table><tr><td>a</td><form><td>b</td></form></table>", "a  b"),
     ],
 )
@@ -383,6 +596,37 @@ def test_rows_come_out_wherever_they_stand(page, text):
     assert html_layout.render(page)[1] == text
 
 
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        ("<table><tr><td rowspan=2>a<td>b<tr><td>c</table>", "a  b\n   c"),
+        ("<table><tr><td colspan=2>head<tr><td>x<td>y</table>", "head\nx  y"),
+        ("<table><tr><td>a<td colspan=2>wide cell<td>z<tr><td>1<td>2<td>3<td>4</table>", "a  wide cell  z\n1  2  3  4"),
+        ("<table><tr><td>p<br>q<td>r<tr><td>s<td>t</table>", "p  r\nq\ns  t"),
+        ("<table><tr><td>p<td>q<br>r<tr><td>long<td>t</table>", "p     q\n      r\nlong  t"),
+        ("<table><tr><td rowspan=0>a<td>b<tr><td>c<tr><td>d</table>", "a  b\n   c\n   d"),
+        ("<div style='visibility:hidden'>no<b style='visibility: VISIBLE'>yes</b><i>no</i></div>", "yes"),
+        ("a <select><option>one<option selected>two</select> b", "a two b"),
+        ("<select multiple><option>one<option>two</select>", "one two"),
+        ("x <svg><title>no</title><text>label</text><path d='M0'/></svg> y", "x label y"),
+        ("x <svg/> y <math><mi>z</mi><annotation>no</annotation></math>", "x y z"),
+        ("<map><area alt=q>in a map</map>", "in a map"),
+        ("<table><tr><td>" + "w" * 200 + "<td>b<tr><td>c<td>d</table>", "w" * 200 + "  b\nc" + " " * 81 + "d"),
+    ],
+)
+def test_spans_visibility_and_other_vocabularies(page, text):
+    assert html_layout.render(page)[1] == text
+
+
+def test_no_text_of_random_tables_is_lost():
+    rng = np.random.default_rng(11)
+    tags = ["<table>", "</table>", "<tr>", "</tr>", "<td>", "<td rowspan=2>", "<td colspan=3 rowspan=0>", "</td>", "<th>", "<div>", "</div>", "<p>", "<br>", "<ul>", "<li>", "</ul>", "<tbody>", "<caption>", "<form>"]
+    for _ in range(1500):
+        words = [f"w{k}" for k in range(12)]
+        page = "".join("".join(tags[t] for t in rng.integers(0, len(tags), rng.integers(1, 5))) + w for w in words)
+        assert sorted(re.findall(r"w\d+", html_layout.render(page)[1])) == sorted(words), page
+
+
 def test_extract_keeps_rows(spark):
     pages = spark.createDataFrame([(1, "u", "<title>T</title>x"), (1, "u", "<title>T</title>x"), (None, None, None)], "page_id long, url string, html string")
     rows = html_layout.extract(pages.withColumn("text", F.lit("mine"))).collect()
