@@ -25,7 +25,11 @@ BROADCAST_IDS = 1_000_000
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier does not reject: score 0.5 or more.  Trained on the labels' training folds."""
+    """Documents that the classifier does not reject: score 0.5 or more.  Trained on the labels' training folds.
+
+    Null and empty texts are scored like others; without labels of both classes
+    every document stays.
+    """
     model = quality_nbsvm.train(docs, table(spark, sf_dir, "labels"), fold(F.col("doc_id"), 3) != 1)
     return quality_nbsvm.score(docs.select(COLUMNS), model).filter("predicted = 1").select(COLUMNS)
 
@@ -37,23 +41,31 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies the document with the least id.  Rows without an id stay; of repeated ids one row stays."""
-    linked = signature_join.link_components(docs, SHINGLE, PERCENT)
-    gone = linked.filter("doc_id != component_id").select("doc_id").distinct()
+    """Of each group of near copies one document: that with the least id.
+
+    Where ids are null or repeated, a hash of all columns stands for the row, so
+    each is judged by its own text, and the least hash of a group stays; of
+    equal rows one.  Texts without a word are copies of nothing.
+    """
+    own = docs.select(COLUMNS)
+    odd = own.filter("doc_id IS NULL").limit(1).count() or own.groupBy("doc_id").count().filter("count > 1").limit(1).count()
+    if odd:
+        own = own.dropDuplicates(COLUMNS).withColumn("__id", F.xxhash64(*COLUMNS))
+    else:
+        own = own.withColumn("__id", F.col("doc_id"))
+    linked = signature_join.link_components(own.select(F.col("__id").alias("doc_id"), "text"), SHINGLE, PERCENT)
+    gone = linked.filter("doc_id != component_id").select(F.col("doc_id").alias("__id")).distinct()
     few = gone.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
-    kept = docs.select(COLUMNS).join(F.broadcast(gone) if few else gone, "doc_id", "left_anti")
-    if docs.filter("doc_id IS NOT NULL").groupBy("doc_id").count().filter("count > 1").limit(1).count():
-        kept = kept.filter("doc_id IS NOT NULL").dropDuplicates(["doc_id"]).unionByName(kept.filter("doc_id IS NULL"))
-    return kept.select(COLUMNS)
+    return own.join(F.broadcast(gone) if few else gone, "__id", "left_anti").select(COLUMNS)
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sources at equal weight in as many characters as there are, by Poisson replication."""
+    """Sources at equal weight in as many characters as there are, by Poisson replication.  A null source is a source; an empty text counts as one character."""
     return mixing.mix(docs.select(COLUMNS)).select(COLUMNS)
 
 
 def sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of the documents with their sequence and offset."""
+    """Pieces of the documents with their sequence and offset.  A null or empty text is its end mark alone."""
     return packing.pack_documents(docs)
 
 
@@ -65,7 +77,7 @@ STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] =
     ("sequences", sequences),
 ]
 
-#: The classifiers and the packing are beyond SQL; tests compare the stages with brute force.
+#: The classifiers and the packing are beyond SQL; tests compare the filters with their operators' models, near copies and sequences with brute force.
 ORACLE_SQL: str | None = None
 
 
