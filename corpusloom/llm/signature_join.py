@@ -52,13 +52,15 @@ BITMAP_WORDS, PARITY_WORDS = 16, 16
 #: Sets of more than so many shingles have longer parities as well, of so many words.
 WIDE = ((1024, 64), (4096, 256))
 #: A closest round is the last one if it links less than this share of what the one before linked.
-STILL_LINKING = 0.01
+STILL_LINKING = 0.05
 #: Entries of prefixes in one bucket, and in one flush of a task; rows of neighbourhoods joined at a time.
 BUCKET_ENTRIES, FLUSH_ENTRIES, TREE_ROWS = 500_000, 1 << 19, 1 << 15
 #: Pairs of a task that wait for the most similar ones to be chosen.
 HELD_PAIRS = 1 << 19
 SEEN_CLASSES = 200_000
 BROADCAST_IDS, BATCH_ROWS = 1_000_000, 256
+#: Edges that one task takes, when components are found.
+EDGES_A_TASK = 500_000
 A, C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0x165667B19E3779F9)
 #: One shingle of a prefix on its way to its bucket; n and pos stop at their largest value.
 ENTRY = np.dtype([("token", "<u4"), ("key", "<i8"), ("n", "<u2"), ("pos", "<u2")])
@@ -709,22 +711,21 @@ def verified(docs: DataFrame, classes: DataFrame, pairs: DataFrame, levels: np.n
 def components(edges: DataFrame, known: DataFrame | None = None) -> DataFrame:
     """key and comp (least key reachable) of every key with an edge; ``known``: labels of some of the edges.
 
-    Each step gives a key the least label among its neighbours and then that
-    label's own label; steps end when two of them change no label.
+    Each round gives a key the least label among its neighbours and then that
+    label's own label; rounds end when no label changes.
     """
-    both = written(edges.select("a", "b").union(edges.select("b", "a")).toDF("a", "b").distinct(), "edges")
+    edges = edges.select("a", "b")
+    parts = edges.count() // EDGES_A_TASK + 1
+    both = written(edges.union(edges.select("b", "a")).toDF("a", "b").distinct().coalesce(parts), "edges")
     first = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("comp")).withColumnRenamed("a", "key")
     if known is not None:
         first = first.join(known.withColumnRenamed("comp", "was"), "key", "left").select("key", F.least("comp", F.coalesce("was", "comp")).alias("comp"))
-    labels = written(first, "labels")
+    labels = written(first.coalesce(parts), "labels")
     while True:
-        new = labels.withColumn("was", F.col("comp"))
-        for _ in range(2):
-            near = both.join(new.select(F.col("key").alias("b"), F.col("comp").alias("other")), "b").groupBy("a").agg(F.min("other").alias("other"))
-            lower = new.join(near.withColumnRenamed("a", "key"), "key").select("key", "was", F.least("comp", "other").alias("low"))
-            jump = new.select(F.col("key").alias("low"), F.col("comp").alias("far"))
-            new = lower.join(jump, "low", "left").select("key", "was", F.least("low", F.coalesce("far", "low")).alias("comp"))
-        new = written(new, "labels")
+        near = both.join(labels.select(F.col("key").alias("b"), F.col("comp").alias("other")), "b").groupBy("a").agg(F.min("other").alias("other"))
+        lower = labels.join(near.withColumnRenamed("a", "key"), "key").select("key", F.col("comp").alias("was"), F.least("comp", "other").alias("low"))
+        jump = labels.select(F.col("key").alias("low"), F.col("comp").alias("far"))
+        new = written(lower.join(jump, "low", "left").select("key", "was", F.least("low", F.coalesce("far", "low")).alias("comp")).coalesce(parts), "labels")
         moved = new.filter("was != comp").limit(1).count()
         dropped(labels)
         labels = new.select("key", "comp")
