@@ -212,6 +212,69 @@ def ev_arithmetic(spark, sf_dir):
     return rows.withColumns({"a": draw("a"), "b": draw("b")}).select("id", "digits", "a", "b", (F.col("a") + F.col("b")).alias("plus"), (F.col("a") - F.col("b")).alias("minus"), (F.col("a") * F.col("b")).alias("times"))
 
 
+@P.query("ov_palindromes", f"SELECT item_id, word FROM (SELECT DISTINCT item_id, unnest({tokens_sql('text')}) AS word FROM benchmark) WHERE reverse(word) = word AND length(word) > 1")
+def ov_palindromes(spark, sf_dir):
+    """Words of each item that its reversal leaves as they are, so that the reversed-word task gives them away."""
+    words = load(spark, sf_dir, "benchmark").select("item_id", F.explode(tokens(F.col("text"))).alias("word")).distinct()
+    return words.filter((F.reverse("word") == F.col("word")) & (F.length("word") > 1))
+
+
+def _words(spark, sf_dir, least: int):
+    return load(spark, sf_dir, "benchmark").select(F.explode(tokens(F.col("text"))).alias("word")).distinct().filter(F.length("word") >= least)
+
+
+def _words_sql(least: int) -> str:
+    return f"(SELECT DISTINCT unnest({tokens_sql('text')}) AS word FROM benchmark)" + f" WHERE length(word) >= {least}"
+
+
+@P.query("ev_scramble_reverse", f"SELECT word, reverse(word) AS reversed_ FROM {_words_sql(5)}")
+def ev_scramble_reverse(spark, sf_dir):
+    return _words(spark, sf_dir, 5).select("word", F.reverse("word").alias("reversed_"))
+
+
+def _anagram_sql(keep: int) -> str:
+    return f"SELECT word, substring(word, 1, {keep}) || string_agg(substring(word, i, 1), '' ORDER BY md5(word || ':' || i || ':anagram'), i) || right(word, {keep}) AS anagram FROM (SELECT word, unnest(range({keep} + 1, length(word) - {keep} + 1)) AS i FROM {_words_sql(2 * keep + 2)}) GROUP BY word"
+
+
+def _anagram(spark, sf_dir, keep: int):
+    """Letters between the first and the last ``keep`` in the order of a keyed hash."""
+    drawn = f"array_sort(transform(sequence({keep} + 1, length(word) - {keep}), i -> struct(md5(concat(word, ':', i, ':anagram')), i, substring(word, i, 1) AS c)))"
+    middle = F.array_join(F.expr(f"transform({drawn}, x -> x.c)"), "")
+    return _words(spark, sf_dir, 2 * keep + 2).select("word", F.concat(F.substring("word", 1, keep), middle, F.expr(f"right(word, {keep})")).alias("anagram"))
+
+
+@P.query("ev_scramble_anagram_ends", _anagram_sql(1))
+def ev_scramble_anagram_ends(spark, sf_dir):
+    return _anagram(spark, sf_dir, 1)
+
+
+@P.query("ev_scramble_anagram_two", _anagram_sql(2))
+def ev_scramble_anagram_two(spark, sf_dir):
+    return _anagram(spark, sf_dir, 2)
+
+
+#: Symbols that the insertion task draws from.
+SYMBOLS = ".!?-/ "
+
+
+@P.query("ev_scramble_insert", f"SELECT word, string_agg(substring(word, i, 1) || CASE WHEN i < length(word) THEN substring('{SYMBOLS}', 1 + (('0x' || substr(md5(word || ':' || i || ':insert'), 1, 13))::BIGINT % {len(SYMBOLS)})::INTEGER, 1) ELSE '' END, '' ORDER BY i) AS inserted FROM (SELECT word, unnest(range(1, length(word) + 1)) AS i FROM {_words_sql(5)}) GROUP BY word")
+def ev_scramble_insert(spark, sf_dir):
+    """A keyed symbol after every letter but the last; without them the word is back."""
+    symbol = f"substring('{SYMBOLS}', cast(1 + cast(conv(substring(md5(concat(word, ':', i, ':insert')), 1, 13), 16, 10) AS bigint) % {len(SYMBOLS)} AS int), 1)"
+    parts = F.expr(f"transform(sequence(1, length(word)), i -> concat(substring(word, i, 1), if(i < length(word), {symbol}, '')))")
+    return _words(spark, sf_dir, 5).select("word", F.array_join(parts, "").alias("inserted"))
+
+
+@P.query("ev_arith_composite", f"SELECT id, '(' || a || ' ' || substr('+-*', p, 1) || ' ' || b || ') ' || substr('+-*', q, 1) || ' ' || c AS expression, CASE q WHEN 1 THEN x + c WHEN 2 THEN x - c ELSE x * c END AS answer FROM (SELECT *, CASE p WHEN 1 THEN a + b WHEN 2 THEN a - b ELSE a * b END AS x FROM (SELECT range AS id, {', '.join(f'floor({u01_sql(t, "range")} * {m})::BIGINT + {z} AS {t}' for t, m, z in (('a', 9, 1), ('b', 9, 1), ('c', 9, 1), ('p', 3, 1), ('q', 3, 1)))} FROM range(0, 200)))")
+def ev_arith_composite(spark, sf_dir):
+    """Three digits from 1 to 9 and two operations, the first in brackets."""
+    rows = spark.range(200)
+    rows = rows.select("id", *[(F.floor(u01(t, F.col("id")) * m) + 1).cast("long").alias(t) for t, m in (("a", 9), ("b", 9), ("c", 9), ("p", 3), ("q", 3))])
+    done = lambda op, x, y: f"CASE {op} WHEN 1 THEN {x} + {y} WHEN 2 THEN {x} - {y} ELSE {x} * {y} END"
+    rows = rows.withColumn("x", F.expr(done("p", "a", "b")))
+    return rows.select("id", F.expr("concat('(', a, ' ', substring('+-*', cast(p AS int), 1), ' ', b, ') ', substring('+-*', cast(q AS int), 1), ' ', c)").alias("expression"), F.expr(done("q", "x", "c")).alias("answer"))
+
+
 @P.query("ev_cloze", r"SELECT item_id, regexp_extract(trim(text), '(\S+)$', 1) AS answer, regexp_replace(trim(text), '\S+$', '____') AS prompt FROM benchmark")
 def ev_cloze(spark, sf_dir):
     t = F.trim("text")
