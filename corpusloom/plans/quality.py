@@ -9,6 +9,7 @@ from corpusloom.functions.words import tokens_sql
 from corpusloom.operators import quality as q
 from corpusloom.plans.registering import Plans
 from corpusloom.sources.tables import corpus_docs, corpus_sql, load
+from corpusloom.session import written
 
 P = Plans()
 SLOTS = 1 << 10
@@ -134,4 +135,59 @@ def bl_hard_threshold(spark, sf_dir):
     return scored.orderBy(F.desc("score"), "doc_id").limit(n).select("doc_id", F.round("score", 6).alias("score"))
 
 
+SCORED = _steps_sql(3, 4.0) + ", fitted AS (SELECT doc_id, round(1 / (1 + exp(-sum(x * w))), 6) AS score FROM inputs JOIN w3 USING (slot) GROUP BY doc_id)"
+SCORED_DOCS = SCORED + f", s AS (SELECT doc_id, {corpus_sql()} AS corpus, score FROM documents JOIN fitted USING (doc_id))"
+
+
+def _scored(spark, sf_dir):
+    """Documents with a word, their corpus and the fitted classifier's score."""
+    return corpus_docs(spark, sf_dir, "doc_id").join(qf_scores(spark, sf_dir), "doc_id")
+
+
+@P.query("qf_keep_by_classifier", SCORED_DOCS + f", d AS (SELECT doc_id, score, {u01_sql(42, 'doc_id')} AS u, pow(2 - score, -9.0) AS p_keep FROM s) SELECT doc_id, score, round(u, 6) AS u, round(p_keep, 6) AS p_keep FROM d WHERE u < p_keep")
+def qf_keep_by_classifier(spark, sf_dir):
+    """The filter as a whole: fit on the labels, score every document, keep by the heavy-tailed rule."""
+    return q.pareto_keep(_scored(spark, sf_dir)).select("doc_id", "score", *[F.round(c, 6).alias(c) for c in ("u", "p_keep")])
+
+
+@P.query("qf_retention_by_classifier", SCORED_DOCS + f", d AS (SELECT corpus, least(floor(score * 10), 9)::BIGINT AS decile, pow(2 - score, -9.0) AS p, ({u01_sql(42, 'doc_id')} < pow(2 - score, -9.0))::INTEGER AS kept FROM s) SELECT corpus, decile, count(*) AS n, round(avg(p), 6) AS expected, round(avg(kept), 6) AS realised FROM d GROUP BY ALL")
+def qf_retention_by_classifier(spark, sf_dir):
+    return q.retention_report(_scored(spark, sf_dir))
+
+
+@P.query(
+    "qf_alpha_by_classifier",
+    SCORED_DOCS
+    + """, h AS (
+        SELECT least(floor(score * 100), 99) AS bin, count(*) FILTER (corpus = 'crawl') AS raw, count(*) FILTER (corpus = 'links') AS curated FROM s WHERE corpus IN ('crawl', 'links') GROUP BY 1),
+    g AS (SELECT alpha, bin, curated, raw * pow(2 - (bin + 0.5) / 100, -alpha) AS weight FROM h, (SELECT unnest(generate_series(1, 12)) AS alpha)),
+    d AS (SELECT alpha, abs(sum(weight) OVER u / sum(weight) OVER e - sum(curated) OVER u / sum(curated) OVER e) AS gap FROM g WINDOW e AS (PARTITION BY alpha), u AS (PARTITION BY alpha ORDER BY bin))
+    SELECT alpha::INTEGER AS alpha, round(max(gap), 6) AS ks, round(sum(gap) / 100, 6) AS emd FROM d GROUP BY alpha""",
+)
+def qf_alpha_by_classifier(spark, sf_dir):
+    """The exponent's grid on the classifier's scores of the crawl and of the link corpus."""
+    scored = written(_scored(spark, sf_dir), "classifier_scores")
+    return q.alpha_grid(scored.filter("corpus = 'crawl'"), scored.filter("corpus = 'links'"), list(range(1, 13)))
+
+
+JUDGED = SCORED + ", j AS (SELECT quality, least(greatest(score, 1e-6), 1 - 1e-6) AS p FROM fitted JOIN labels USING (doc_id) WHERE quality IN (0, 1))"
+
+
+def _judged(spark, sf_dir):
+    """Labels with the classifier's score, as far from 0 and 1 as it is rounded to.  The labels are those it was fitted on."""
+    labels = load(spark, sf_dir, "labels", ["doc_id", "quality"]).filter("quality IN (0, 1)")
+    return qf_scores(spark, sf_dir).join(labels, "doc_id").select("quality", F.least(F.greatest("score", F.lit(1e-6)), F.lit(1 - 1e-6)).alias("p"))
+
+
+@P.query("am_log_loss", JUDGED + " SELECT count(*) AS n, round(avg(-ln(CASE WHEN quality = 1 THEN p ELSE 1 - p END)), 6) AS log_loss FROM j")
+def am_log_loss(spark, sf_dir):
+    loss = -F.log(F.when(F.col("quality") == 1, F.col("p")).otherwise(1 - F.col("p")))
+    return _judged(spark, sf_dir).agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(loss), 6).alias("log_loss"))
+
+
+@P.query("am_confusion", JUDGED + " SELECT quality, (p >= 0.5)::INTEGER AS predicted, count(*) AS n FROM j GROUP BY ALL")
+def am_confusion(spark, sf_dir):
+    return _judged(spark, sf_dir).groupBy("quality", (F.col("p") >= 0.5).cast("int").alias("predicted")).agg(F.count(F.lit(1)).alias("n"))
+
+
 QUERIES, ORACLES = P.queries, P.oracles
