@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -42,12 +44,33 @@ def candidates(signed: DataFrame, bands: int = HASHES, rows: int = 1, scope: lis
     return own.withColumnRenamed("doc_id", "a").join(other, keys).filter("a < b").select("a", "b").distinct()
 
 
+def alike(signed: DataFrame, least: float = THRESHOLD, bands: int = HASHES, rows: int = 1, scope: list[str] | None = None) -> DataFrame:
+    """Candidates whose set sizes allow the threshold, from a join on the class of the size too.
+
+    Classes are powers of 1 / least, so sets that can be alike differ by one
+    class at most: each row waits in its own class and asks in that and the next
+    lower one, and documents of other sizes never meet.  signed has toks and sig.
+    """
+    size = F.size("toks")
+    level = F.floor(F.ln(size.cast("double")) / F.lit(-math.log(least) * (1 + 1e-9))).cast("int")
+    own = buckets(signed.withColumns({"n": size, "level": level}), bands, rows, [*(scope or []), "n", "level"])
+    asks = own.select(F.col("doc_id").alias("y"), F.col("n").alias("n_y"), F.col("level").alias("own"), F.explode(F.array(F.col("level"), F.col("level") - 1)).alias("level"), "band", "value", *(scope or []))
+    met = own.withColumnRenamed("doc_id", "x").join(asks, ["band", "value", "level", *(scope or [])])
+    once = (F.col("own") > F.col("level")) | (F.col("x") < F.col("y"))
+    fits = F.least("n", "n_y") >= least * F.greatest("n", "n_y") - 1e-9
+    return met.filter(once & fits & (F.col("x") != F.col("y"))).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+
+
 def verify(pairs: DataFrame, sets: DataFrame, least: float = THRESHOLD) -> DataFrame:
     """a, b, jaccard of the pairs that reach the threshold.  Only the sets of candidate documents are shuffled."""
-    fact = lambda side: sets.select(F.col("doc_id").alias(side), F.col("toks").alias(f"t_{side}"))
     size = lambda side: sets.select(F.col("doc_id").alias(side), F.size("toks").alias(f"n_{side}"))
-    alike = pairs.join(size("a"), "a").join(size("b"), "b").filter(F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b") - 1e-9).select("a", "b")
-    both = alike.join(fact("a"), "a").join(fact("b"), "b")
+    near = pairs.join(size("a"), "a").join(size("b"), "b").filter(F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b") - 1e-9).select("a", "b")
+    return _scored(near, sets, least)
+
+
+def _scored(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    fact = lambda side: sets.select(F.col("doc_id").alias(side), F.col("toks").alias(f"t_{side}"))
+    both = pairs.join(fact("a"), "a").join(fact("b"), "b")
     common = F.size(F.array_intersect("t_a", "t_b"))
     scored = both.select("a", "b", (common / (F.size("t_a") + F.size("t_b") - common)).alias("jaccard"))
     return scored.filter(F.col("jaccard") >= least)
@@ -55,7 +78,7 @@ def verify(pairs: DataFrame, sets: DataFrame, least: float = THRESHOLD) -> DataF
 
 def near_pairs(docs: DataFrame, least: float = THRESHOLD, bands: int = HASHES, rows: int = 1, scope: list[str] | None = None) -> DataFrame:
     sets = token_sets(docs)
-    return verify(candidates(sets.withColumn("sig", minhash(F.col("toks"))), bands, rows, scope), sets, least)
+    return _scored(alike(sets.withColumn("sig", minhash(F.col("toks"))), least, bands, rows, scope), sets, least)
 
 
 def ml_pairs(docs: DataFrame, least: float = THRESHOLD, n_features: int = 1 << 18) -> DataFrame:
