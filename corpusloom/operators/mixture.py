@@ -9,6 +9,13 @@ from corpusloom.functions.hashing import u01
 from corpusloom.functions.words import tokens
 
 CONTEXT = 2048
+#: Documents of a bucket of the running sums, about.
+BUCKET_ROWS = 50_000
+
+
+def ffn_width(d_model: int) -> int:
+    """Width of the feed-forward layer: four times the model's."""
+    return 4 * d_model
 
 
 def token_volume(docs: DataFrame, by: str = "corpus") -> DataFrame:
@@ -27,12 +34,14 @@ def sample_mixture(docs: DataFrame, plan: DataFrame, seed: int = 42) -> DataFram
     return docs.join(F.broadcast(plan.select("corpus", "epochs")), "corpus").withColumn("m", m).filter("m > 0").withColumn("copy_no", F.explode(F.sequence(F.lit(1).cast("long"), F.col("m"))))
 
 
-def pack_sequences(lengths: DataFrame, ctx: int = CONTEXT, sep: int = 1, seed: int = 1, buckets: int = 64) -> DataFrame:
+def pack_sequences(lengths: DataFrame, ctx: int = CONTEXT, sep: int = 1, seed: int = 1, buckets: int | None = None) -> DataFrame:
     """seq_id, doc_id, doc_from, doc_to of documents (doc_id, n) laid end to end in a keyed order, a separator after each.
 
     The running sum has two levels: totals of hash buckets (``buckets`` rows)
-    give each bucket its offset, and a window runs inside a bucket only.
+    give each bucket its offset, and a window runs inside a bucket only.  Buckets
+    follow the counted documents; their number does not change the result.
     """
+    buckets = buckets or max(64, lengths.count() // BUCKET_ROWS)
     u = u01(seed, F.col("doc_id"))
     rows = lengths.withColumns({"u": u, "bucket": F.floor(u * buckets).cast("int"), "size": F.col("n") + sep})
     totals = rows.groupBy("bucket").agg(F.sum("size").alias("total"))

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import math
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -72,6 +75,38 @@ def logistic_steps(tf: DataFrame, train: DataFrame, steps: int = 3, rate: float
     return weights
 
 
+@dataclass(frozen=True)
+class Adam:
+    """Constants of the optimiser: moments, guard, cap of the gradient's norm, decay of the weights, step."""
+
+    beta1: float = 0.9
+    beta2: float = 0.95
+    eps: float = 1e-8
+    clip: float = 1.0
+    decay: float = 0.1
+    rate: float = 0.05
+
+
+ADAM = Adam()
+
+
+def adam_steps(tf: DataFrame, train: DataFrame, steps: int = 3, cfg: Adam = ADAM) -> DataFrame:
+    """slot, w, m, v after full-batch steps with moments, the gradient's norm capped over all slots, and decay apart from the gradient."""
+    inputs = written(_inputs(tf).join(train.select("doc_id", "label", "weight"), "doc_id"), "inputs")
+    total = inputs.filter(F.col("slot") == BIAS).agg(F.sum("weight").alias("total"))
+    state = inputs.select("slot").distinct().select("slot", *[F.lit(0.0).alias(c) for c in ("w", "m", "v")])
+    for t in range(1, steps + 1):
+        p = scores(state.select("slot", "w"), inputs.select("doc_id", "slot", "x"))
+        pull = inputs.join(p, "doc_id").groupBy("slot").agg(F.sum(F.col("weight") * (F.col("score") - F.col("label")) * F.col("x")).alias("g"))
+        g = written(pull.join(F.broadcast(total)).select("slot", (F.col("g") / F.col("total")).alias("g")), "gradient")
+        square = g.agg(F.sum(F.col("g") * F.col("g"))).first()[0] or 0.0
+        own = F.col("g") * F.lit(cfg.clip / math.sqrt(square) if square > cfg.clip**2 else 1.0)
+        moved = state.join(g, "slot").select("slot", "w", (cfg.beta1 * F.col("m") + (1 - cfg.beta1) * own).alias("m"), (cfg.beta2 * F.col("v") + (1 - cfg.beta2) * own * own).alias("v"))
+        step = F.col("m") / (1 - cfg.beta1**t) / (F.sqrt(F.col("v") / (1 - cfg.beta2**t)) + cfg.eps) + cfg.decay * F.col("w")
+        state = written(moved.select("slot", (F.col("w") - cfg.rate * step).alias("w"), "m", "v"), "state")
+    return state
+
+
 def score_documents(tf: DataFrame, weights: DataFrame) -> DataFrame:
     """doc_id, score: probability of the curated class; slots never trained weigh nothing."""
     return scores(weights, _inputs(tf))

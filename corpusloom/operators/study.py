@@ -7,6 +7,8 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from corpusloom.operators.ranking import ranked
+
 
 def group_stats(rows: DataFrame, group: str, value: str) -> DataFrame:
     return rows.groupBy(F.col(group).alias("grp")).agg(F.count(value).alias("n"), F.avg(value).alias("mean"), F.var_samp(value).alias("var"))
@@ -52,19 +54,37 @@ def t_tail(t: float, df: float) -> float:
     return front * fraction(a, b, x) / a if x < (a + 1) / (a + b + 2) else 1 - front * fraction(b, a, 1 - x) / b
 
 
-def mean_ci(rows: DataFrame, group: str, value: str, quantile: float = 1.96) -> DataFrame:
+#: Two-sided 95 % quantile of the normal distribution.
+Z95 = 1.959963984540054
+
+
+def t_quantile_sql(df: str, z: float = Z95) -> str:
+    """SQL of the t quantile that belongs to the normal quantile z: the first four terms of its series in 1 / df, to 0.002 from five degrees of freedom on."""
+    terms = [(z**3 + z) / 4, (5 * z**5 + 16 * z**3 + 3 * z) / 96, (3 * z**7 + 19 * z**5 + 17 * z**3 - 15 * z) / 384, (79 * z**9 + 776 * z**7 + 1482 * z**5 - 1920 * z**3 - 945 * z) / 92160]
+    return f"({z!r}e0 + " + " + ".join(f"{c!r}e0 / pow({df}, {k})" for k, c in enumerate(terms, 1)) + ")"
+
+
+def mean_ci(rows: DataFrame, group: str, value: str, z: float = Z95) -> DataFrame:
+    """Mean with its interval from the t distribution; groups of one row have no interval."""
     s = group_stats(rows, group, value)
-    half = quantile * F.sqrt(F.col("var") / F.col("n"))
+    half = F.when(F.col("n") > 1, F.expr(t_quantile_sql("(CASE WHEN n > 1 THEN n - 1 END)", z)) * F.sqrt(F.col("var") / F.col("n")))
     return s.select("grp", F.round("mean", 6).alias("mean"), F.round(F.col("mean") - half, 6).alias("lo"), F.round(F.col("mean") + half, 6).alias("hi"))
 
 
 def nucleus(dist: DataFrame, p: float = 0.9, by: str = "lang", temperature: float = 1.0) -> DataFrame:
-    """The most likely tokens whose mass before them is under p, renormalised.  dist: by, token, n."""
+    """The most likely tokens whose mass before them is under p, renormalised.  dist: by, token, n.
+
+    Counts have few different values, so mass runs over those; tokens are ranked only at the count where the nucleus ends.
+    """
     weight = F.pow(F.col("n").cast("double"), F.lit(1 / temperature))
-    order = Window.partitionBy(by).orderBy(F.desc("n"), "token")
-    shares = dist.withColumn("share", weight / F.sum(weight).over(Window.partitionBy(by))).withColumn("before", F.sum("share").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("share"))
-    kept = shares.filter(F.col("before") < p - 1e-12)
-    return kept.withColumn("prob", F.col("share") / F.sum("share").over(Window.partitionBy(by)))
+    levels = dist.groupBy(by, "n").agg(F.count(F.lit(1)).alias("k")).withColumn("total", F.sum(F.col("k") * weight).over(Window.partitionBy(by))).withColumn("share", weight / F.col("total"))
+    down = Window.partitionBy(by).orderBy(F.desc("n")).rowsBetween(Window.unboundedPreceding, -1)
+    before = F.coalesce(F.sum(F.col("k") * F.col("share")).over(down), F.lit(0.0))
+    taken = levels.withColumn("before", before).filter(F.col("before") < p - 1e-12).withColumn("take", F.least("k", F.ceil((p - 1e-12 - F.col("before")) / F.col("share"))))
+    edge = taken.groupBy(by).agg(F.min("n").alias("edge"), F.min_by("take", "n").alias("take"), F.min_by("k", "n").alias("k"), F.sum(F.col("take") * F.col("share")).alias("mass"), F.max("total").alias("total"))
+    kept = dist.join(edge, by).filter("n >= edge").withColumn("share", weight / F.col("total"))
+    part = ranked(kept.filter("n = edge AND take < k"), [by], [F.col("token")], "place").filter(F.col("place") <= F.col("take")).drop("place")
+    return kept.filter("n > edge OR take = k").unionByName(part).select(by, "token", "n", "share", (F.col("share") / F.col("mass")).alias("prob"))
 
 
 def unigram_loss(train: DataFrame, held_out: DataFrame, by: str = "corpus") -> DataFrame:

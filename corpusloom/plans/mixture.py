@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from corpusloom.functions.hashing import u01, u01_sql
 from corpusloom.functions.words import tokens, tokens_sql
 from corpusloom.operators import mixture as m
-from corpusloom.operators import quality, study
+from corpusloom.operators import quality, ranking, study
 from corpusloom.plans.registering import Plans
 from corpusloom.sources.tables import corpus_docs, corpus_sql, load
 
@@ -66,10 +66,8 @@ def mx_sample(spark, sf_dir):
 
 @P.query("mx_epoch_order", f"SELECT doc_id, epoch::INTEGER AS epoch, row_number() OVER (PARTITION BY epoch ORDER BY {u01_sql('o', 'doc_id', 'epoch')}, doc_id) AS place FROM documents, (VALUES (1), (2)) e(epoch)")
 def mx_epoch_order(spark, sf_dir):
-    from pyspark.sql import Window
-
-    rows = load(spark, sf_dir, "documents", ["doc_id"]).withColumn("epoch", F.explode(F.array(F.lit(1), F.lit(2))))
-    return rows.withColumn("place", F.row_number().over(Window.partitionBy("epoch").orderBy(u01("o", F.col("doc_id"), F.col("epoch")), "doc_id")).cast("long"))
+    rows = load(spark, sf_dir, "documents", ["doc_id"]).withColumn("epoch", F.explode(F.array(F.lit(1), F.lit(2)))).withColumn("u", u01("o", F.col("doc_id"), F.col("epoch")))
+    return ranking.ranked(rows, ["epoch"], [F.col("u"), F.col("doc_id")], "place").drop("u")
 
 
 def _pack_sql(ctx: int) -> str:
@@ -147,7 +145,10 @@ def hs_welch(spark, sf_dir):
     return study.t_test(load(spark, sf_dir, "events", ["event_type", "value"]), "event_type", "value", "error", equal_var=False)
 
 
-@P.query("hs_mean_ci", "SELECT event_type AS grp, round(avg(value), 6) AS mean, round(avg(value) - 1.96 * sqrt(var_samp(value) / count(value)), 6) AS lo, round(avg(value) + 1.96 * sqrt(var_samp(value) / count(value)), 6) AS hi FROM events GROUP BY 1")
+HALF = f"CASE WHEN count(value) > 1 THEN {study.t_quantile_sql('(count(value) - 1)')} * sqrt(var_samp(value) / count(value)) END"
+
+
+@P.query("hs_mean_ci", f"SELECT event_type AS grp, round(avg(value), 6) AS mean, round(avg(value) - {HALF}, 6) AS lo, round(avg(value) + {HALF}, 6) AS hi FROM events GROUP BY 1")
 def hs_mean_ci(spark, sf_dir):
     return study.mean_ci(load(spark, sf_dir, "events", ["event_type", "value"]), "event_type", "value")
 

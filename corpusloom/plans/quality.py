@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from corpusloom.functions.hashing import slot_sql, u01, u01_sql
 from corpusloom.functions.words import tokens_sql
 from corpusloom.operators import quality as q
+from corpusloom.operators import ranking
 from corpusloom.plans.registering import Plans
 from corpusloom.sources.tables import corpus_docs, corpus_sql, load
 from corpusloom.session import written
@@ -85,6 +86,26 @@ def qf_scores(spark, sf_dir):
     return q.score_documents(tf, q.logistic_steps(tf, _train(spark, sf_dir))).select("doc_id", F.round("score", 6).alias("score"))
 
 
+def _adam_sql(steps: int) -> str:
+    """Chained steps of the published optimiser up to the state u<steps>."""
+    c = q.ADAM
+    parts = [_steps_sql(0, 0.0), "u0 AS (SELECT slot, w, 0.0::DOUBLE AS m, 0.0::DOUBLE AS v FROM w0)"]
+    for i in range(steps):
+        parts.append(f"p{i} AS (SELECT doc_id, 1 / (1 + exp(-sum(x * w))) AS score FROM known JOIN u{i} USING (slot) GROUP BY doc_id)")
+        parts.append(f"g{i} AS (SELECT slot, sum(weight * (score - label) * x) / any_value(total) AS g FROM known JOIN p{i} USING (doc_id), total GROUP BY slot)")
+        parts.append(f"n{i} AS (SELECT CASE WHEN sum(g * g) > {c.clip**2} THEN {c.clip} / sqrt(sum(g * g)) ELSE 1.0 END AS clip FROM g{i})")
+        parts.append(f"s{i} AS (SELECT slot, w, {c.beta1}::DOUBLE * m + {1 - c.beta1}::DOUBLE * g * clip AS m, {c.beta2}::DOUBLE * v + {1 - c.beta2}::DOUBLE * g * g * clip * clip AS v FROM u{i} JOIN g{i} USING (slot), n{i})")
+        parts.append(f"u{i + 1} AS (SELECT slot, w - {c.rate}::DOUBLE * (m / {1 - c.beta1 ** (i + 1)}::DOUBLE / (sqrt(v / {1 - c.beta2 ** (i + 1)}::DOUBLE) + {c.eps}::DOUBLE) + {c.decay}::DOUBLE * w) AS w, m, v FROM s{i})")
+    return ",\n".join(parts)
+
+
+@P.query("mx_adam_steps", _adam_sql(3) + " SELECT slot, round(w, 5) + 0.0 AS w FROM u3")
+def mx_adam_steps(spark, sf_dir):
+    """Three steps of the published optimiser on the classifier."""
+    w = q.adam_steps(q.hashed_tf(_docs(spark, sf_dir), SLOTS), _train(spark, sf_dir))
+    return w.select("slot", (F.round("w", 5) + F.lit(0.0)).alias("w"))
+
+
 @P.query("qf_lr_ml")
 def qf_lr_ml(spark, sf_dir):
     """Fit on the labels' even ids, score every document."""
@@ -129,10 +150,10 @@ def qf_retention_report(spark, sf_dir):
 
 @P.query("bl_hard_threshold", f"WITH s AS ({FIXED}), k AS (SELECT count(*) AS n FROM s WHERE {u01_sql(42, 'doc_id')} < pow(2 - score, -9.0)) SELECT doc_id, round(score, 6) AS score FROM s QUALIFY row_number() OVER (ORDER BY score DESC, doc_id) <= (SELECT n FROM k)")
 def bl_hard_threshold(spark, sf_dir):
-    """Baseline: the same number of documents by score alone (a top-k, which Spark takes without a global sort)."""
+    """Baseline: the same number of documents by score alone, cut where a histogram of the scores says."""
     scored = _fixed(spark, sf_dir).select("doc_id", "score")
     n = q.pareto_keep(scored).count()
-    return scored.orderBy(F.desc("score"), "doc_id").limit(n).select("doc_id", F.round("score", 6).alias("score"))
+    return ranking.best(scored, n).select("doc_id", F.round("score", 6).alias("score"))
 
 
 SCORED = _steps_sql(3, 4.0) + ", fitted AS (SELECT doc_id, round(1 / (1 + exp(-sum(x * w))), 6) AS score FROM inputs JOIN w3 USING (slot) GROUP BY doc_id)"

@@ -302,6 +302,15 @@ for _kind, _table_name, _options_ in (("json", "conversations", {"compression":
     P.query(f"io_{_kind}_roundtrip", f"SELECT * FROM {_table_name}")(_round_trip(_kind, _table_name, **_options_))
 
 
+@P.query("io_text_roundtrip", "SELECT item_id, text FROM benchmark")
+def io_text_roundtrip(spark, sf_dir):
+    """Compressed text shards of one JSON object a line, read by line; files of bounded rows, as such shards are not split."""
+    path = f"{shared_folder(spark)}/corpusloom/text-{uuid.uuid4().hex}"
+    items = load(spark, sf_dir, "benchmark", ["item_id", "text"])
+    items.select(F.to_json(F.struct("item_id", "text")).alias("value")).write.option("compression", "gzip").option("maxRecordsPerFile", 1_000_000).text(path)
+    return spark.read.text(path).select(F.from_json("value", items.schema).alias("x")).select("x.*")
+
+
 @P.query("io_partition_prune", "SELECT doc_id, lang FROM documents WHERE lang = 'fr'")
 def io_partition_prune(spark, sf_dir):
     """Written by language with files of bounded rows; the filter reads one folder."""

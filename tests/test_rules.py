@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from corpusloom.functions.words import plain_words
-from corpusloom.operators import asof, contamination, dedup, mixture, overlap, quality, study
+from corpusloom.operators import asof, contamination, dedup, mixture, overlap, quality, ranking, study
 from corpusloom.plans import suite
 
 GRAM = " ".join(f"w{i}" for i in range(13))
@@ -109,6 +109,41 @@ def test_learning_rate_and_nucleus(spark):
     assert np.allclose([kept["a"], kept["b"], kept["c"]], [0.526, 0.316, 0.158], atol=1e-3) and "d" not in kept
 
 
+def test_ranks_and_best_rows_equal_a_plain_sort(spark):
+    rows = [(i, i % 3, (i * 37 % 11) / 11) for i in range(200)]
+    df = spark.createDataFrame(rows, "doc_id long, g int, score double").repartition(7)
+    got = {r["doc_id"]: r["rank"] for r in ranking.ranked(df, ["g"], [F.desc("score"), F.col("doc_id")]).collect()}
+    for g in range(3):
+        own = sorted((r for r in rows if r[1] == g), key=lambda r: (-r[2], r[0]))
+        assert [got[r[0]] for r in own] == list(range(1, len(own) + 1))
+    wanted = sorted(rows, key=lambda r: (-r[2], r[0]))
+    for n in (0, 1, 25, 200):
+        assert {r["doc_id"] for r in ranking.best(df, n).collect()} == {r[0] for r in wanted[:n]}
+
+
+def test_nucleus_ends_within_tied_tokens(spark):
+    dist = spark.createDataFrame([("x", t, 1) for t in "jihgfedcba"], "lang string, token string, n long")
+    assert {r["token"] for r in study.nucleus(dist, 0.35).collect()} == set("abcd")
+
+
+def test_size_classes_lose_no_pair(spark):
+    texts = [" ".join(f"w{k}" for k in range(n)) for n in (1, 2, 3, 4, 5, 8, 10, 16, 20, 25, 31, 32, 40, 50)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    sizes = [len(t.split()) for t in texts]
+    wanted = {(r["a"], r["b"]) for r in dedup.candidates(dedup.signatures(df)).collect() if 10 * min(sizes[r["a"]], sizes[r["b"]]) >= 8 * max(sizes[r["a"]], sizes[r["b"]])}
+    signed = dedup.token_sets(df).withColumn("sig", dedup.minhash(F.col("toks")))
+    assert {(r["a"], r["b"]) for r in dedup.alike(signed).collect()} == wanted and (8, 9) in wanted
+
+
+@pytest.mark.parametrize(("df", "quantile"), [(5, 2.5706), (10, 2.2281), (30, 2.0423), (1000, 1.9623)])
+def test_t_quantile(spark, df, quantile):
+    assert abs(spark.sql(f"SELECT {study.t_quantile_sql(str(df))} AS q").first()["q"] - quantile) < 2e-3
+
+
+def test_feed_forward_width():
+    assert mixture.ffn_width(768) == 3072
+
+
 def test_t_tail():
     assert abs(study.t_tail(2.0, 10) - 0.07339) < 1e-4
     assert abs(study.t_tail(0.0, 5) - 1) < 1e-9
