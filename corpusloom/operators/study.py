@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -54,6 +55,33 @@ def t_tail(t: float, df: float) -> float:
     return front * fraction(a, b, x) / a if x < (a + 1) / (a + b + 2) else 1 - front * fraction(b, a, 1 - x) / b
 
 
+def with_p(tests: DataFrame) -> DataFrame:
+    """The rows of ``t_test`` with their two-sided p value; one row a group, so Python sees few."""
+    def tails(t: pd.Series, df: pd.Series) -> pd.Series:
+        return pd.Series([None if pd.isna(x) or pd.isna(d) else t_tail(x, d) for x, d in zip(t, df, strict=True)], dtype="float64")
+
+    return tests.withColumn("p", F.round(F.pandas_udf(tails, "double")("t", "df"), 6))
+
+
+def log_line(rows: DataFrame, x: str, y: str, z: float | None = None) -> DataFrame:
+    """size_, n, fit, lo, hi at each value of x: the least-squares line of y on ln x with the 95 % band of its mean.
+
+    Only counts and sums by value of x are shuffled; the line comes from those.
+    Values of x that are not above zero are left out.
+    """
+    z = Z95 if z is None else z
+    lx, v = F.ln("size_"), F.col("y")
+    by = rows.select(F.col(x).cast("double").alias("size_"), F.col(y).cast("double").alias("y")).filter("size_ > 0 AND y IS NOT NULL").groupBy("size_").agg(F.count(v).alias("n"), F.sum(v).alias("sy"), F.sum(v * v).alias("syy"))
+    n = F.col("n")
+    s = by.agg(F.sum(n).alias("m"), F.sum(n * lx).alias("sx"), F.sum(n * lx * lx).alias("sxx"), F.sum("sy").alias("ty"), F.sum("syy").alias("tyy"), F.sum(lx * F.col("sy")).alias("sxy"))
+    s = s.withColumns({"cxx": F.expr("sxx - sx * sx / m"), "cxy": F.expr("sxy - sx * ty / m"), "cyy": F.expr("tyy - ty * ty / m")})
+    s = s.withColumns({"slope": F.expr("cxy / nullif(cxx, 0)"), "s2": F.expr("(cyy - cxy * cxy / nullif(cxx, 0)) / nullif(m - 2, 0)")})
+    fit = F.expr("ty / m + slope * (ln(size_) - sx / m)")
+    half = F.expr(t_quantile_sql("nullif(m - 2, 0)", z)) * F.expr("sqrt(s2 * (1 / m + pow(ln(size_) - sx / m, 2) / cxx))")
+    r = lambda c, name: F.round(c, 5).alias(name)
+    return by.join(F.broadcast(s)).select("size_", "n", r(fit, "fit"), r(fit - half, "lo"), r(fit + half, "hi"))
+
+
 #: Two-sided 95 % quantile of the normal distribution.
 Z95 = 1.959963984540054
 

@@ -89,4 +89,17 @@ def ev_matrix(spark, sf_dir):
     return rows.groupBy("event_type").pivot("setting", ["zero_", "one_", "few_"]).agg(F.round(F.avg("value"), 6))
 
 
+SETTINGS = ("zero", "one", "few")
+SIZES = 8
+
+
+@P.query("ev_matrix_sizes", "SELECT o_orderpriority AS task, o_custkey % 8 + 1 AS size_, " + ", ".join(f"round(avg(o_totalprice) FILTER (o_orderkey % 3 = {i}), 4) AS {s}_" for i, s in enumerate(SETTINGS)) + " FROM orders GROUP BY ALL")
+def ev_matrix_sizes(spark, sf_dir):
+    """Scores of each task at three settings for eight model sizes; prices stand in for scores."""
+    rows = load(spark, sf_dir, "orders", ["o_orderkey", "o_custkey", "o_orderpriority", "o_totalprice"])
+    names = F.array(*[F.lit(f"{s}_") for s in SETTINGS])
+    rows = rows.select(F.col("o_orderpriority").alias("task"), (F.col("o_custkey") % SIZES + 1).alias("size_"), F.element_at(names, (F.col("o_orderkey") % len(SETTINGS) + 1).cast("int")).alias("setting"), "o_totalprice")
+    return rows.groupBy("task", "size_").pivot("setting", [f"{s}_" for s in SETTINGS]).agg(F.round(F.avg("o_totalprice"), 4))
+
+
 QUERIES, ORACLES = P.queries, P.oracles

@@ -145,6 +145,22 @@ def hs_welch(spark, sf_dir):
     return study.t_test(load(spark, sf_dir, "events", ["event_type", "value"]), "event_type", "value", "error", equal_var=False)
 
 
+@P.query("hs_ttest_p")
+def hs_ttest_p(spark, sf_dir):
+    """With two-sided p values; SQL has no t distribution, so a test holds them against known tails."""
+    return study.with_p(hs_ttest(spark, sf_dir))
+
+
+BAND = study.t_quantile_sql("(m - 2)")
+
+
+@P.query("hs_duration_band", f"WITH e AS (SELECT CAST(json_extract_string(props, '$.k') AS DOUBLE) + 1 AS size_, value FROM events), s AS (SELECT count(*) AS m, avg(ln(size_)) AS mx, regr_slope(value, ln(size_)) AS slope, regr_intercept(value, ln(size_)) AS icept, regr_sxx(value, ln(size_)) AS sxx, regr_syy(value, ln(size_)) AS syy, regr_sxy(value, ln(size_)) AS sxy FROM e), f AS (SELECT size_, count(*) AS n FROM e GROUP BY size_), l AS (SELECT size_, n, icept + slope * ln(size_) AS fit, {BAND} * sqrt((syy - sxy * sxy / sxx) / (m - 2) * (1 / m + pow(ln(size_) - mx, 2) / sxx)) AS half FROM f, s) SELECT size_, n, round(fit, 5) AS fit, round(fit - half, 5) AS lo, round(fit + half, 5) AS hi FROM l")
+def hs_duration_band(spark, sf_dir):
+    """Durations on the logarithm of size, with the 95 % band of the line."""
+    e = load(spark, sf_dir, "events", ["value", "props"]).select("value", (F.get_json_object("props", "$.k").cast("double") + 1).alias("size_"))
+    return study.log_line(e, "size_", "value")
+
+
 HALF = f"CASE WHEN count(value) > 1 THEN {study.t_quantile_sql('(count(value) - 1)')} * sqrt(var_samp(value) / count(value)) END"
 
 

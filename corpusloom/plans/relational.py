@@ -114,4 +114,20 @@ def so_knn(spark, sf_dir):
     return nearest(v.filter("vec_id % 20 = 0"), v, 5)
 
 
+@P.query("so_knn_lsh")
+def so_knn_lsh(spark, sf_dir):
+    """The same by random projections; a test holds its recall against so_knn."""
+    from corpusloom.operators.vectors import nearest_lsh
+
+    v = load(spark, sf_dir, "embeddings", ["vec_id", "embedding"])
+    return nearest_lsh(v.filter("vec_id % 20 = 0"), v, 5)
+
+
+@P.query("sm_interval_join", "SELECT v.event_id AS view_id, p.event_id AS purchase_id FROM events v JOIN events p ON p.user_id = v.user_id AND p.ts > v.ts AND p.ts <= v.ts + INTERVAL 1 HOUR WHERE v.event_type = 'view' AND p.event_type = 'purchase'")
+def sm_interval_join(spark, sf_dir):
+    from corpusloom.streaming.shards import purchases_after_views
+
+    return purchases_after_views(load(spark, sf_dir, "events"))
+
+
 QUERIES, ORACLES = P.queries, P.oracles

@@ -48,6 +48,20 @@ def windowed_counts(events: DataFrame, kind: str = "tumbling", late: str = "1 ho
     return timed.groupBy(frame.alias("w"), "event_type").count()
 
 
+def purchases_after_views(events: DataFrame, late: str = "1 hour") -> DataFrame:
+    """view_id, purchase_id: purchases within an hour after a view of the same user.
+
+    Both sides of a stream carry the watermark, so its state is let go once no
+    purchase can still be in time; rows later than ``late`` are dropped.
+    """
+    timed = events.withColumn("ts", F.col("ts").cast("timestamp"))
+    if events.isStreaming:
+        timed = timed.withWatermark("ts", late)
+    side = lambda kind: timed.filter(F.col("event_type") == kind).select(F.col("event_id").alias(f"{kind}_id"), F.col("user_id").alias(f"{kind}_user"), F.col("ts").alias(f"{kind}_ts"))
+    in_time = F.expr("purchase_user = view_user AND purchase_ts > view_ts AND purchase_ts <= view_ts + INTERVAL 1 HOUR")
+    return side("view").join(side("purchase"), in_time).select("view_id", "purchase_id")
+
+
 def run_once(stream: DataFrame, name: str, checkpoint: str, mode: str = "append"):
     """Drain what is there into a memory table and stop; a second call with the same checkpoint continues."""
     q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

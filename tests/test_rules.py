@@ -170,3 +170,31 @@ def test_the_bloom_filter_grows_with_the_grams(spark, tmp_path):
     rows = suite.bl_bloom_sized(spark, str(tmp_path)).collect()
     assert [(r["item_id"], r["n_grams"], r["bloom_grams"]) for r in rows if r["exact_dirty"]] == [(0, 1, 1)]
     assert len(rows) == 201 and sum(r["bloom_dirty"] for r in rows) <= 3
+
+
+def test_near_vectors_by_projections(spark):
+    from corpusloom import registry
+
+    q = registry.queries()
+    exact, found = ({tuple(r) for r in q[n](spark, "/root/testdata/sf0.01").collect()} for n in ("so_knn", "so_knn_lsh"))
+    assert len(exact & found) >= 0.9 * len(exact)
+
+
+def test_vectors_that_are_null_empty_or_of_other_lengths_have_their_own_buckets(spark):
+    from corpusloom.operators.vectors import sign_buckets
+
+    rows = spark.createDataFrame([(0, None), (1, []), (2, [1.0, 2.0]), (3, [1.0, 2.0]), (4, [1.0, -2.0, 0.5])], "vec_id int, embedding array<float>")
+    got = {r["vec_id"]: r["b"] for r in rows.coalesce(1).select("vec_id", sign_buckets(F.col("embedding"), 3, 4).alias("b")).collect()}
+    assert got[0] is None and got[1] is None and got[2] == got[3] and len(got[4]) == 3
+
+
+def test_p_values_of_known_tails(spark):
+    rows = spark.createDataFrame([("a", 2.228139, 10.0), ("b", 0.0, 5.0), ("c", None, 5.0), ("d", -12.7062, 1.0)], "grp string, t double, df double")
+    got = {r["grp"]: r["p"] for r in study.with_p(rows).collect()}
+    assert got["a"] == pytest.approx(0.05, abs=1e-5) and got["b"] == 1.0 and got["c"] is None and got["d"] == pytest.approx(0.05, abs=1e-5)
+
+
+def test_line_of_sizes_without_spread_has_no_fit(spark):
+    flat = spark.createDataFrame([(2.0, 1.0), (2.0, 3.0), (0.0, 9.0), (None, 1.0)], "x double, y double")
+    (row,) = study.log_line(flat, "x", "y").collect()
+    assert (row["size_"], row["n"], row["fit"]) == (2.0, 2, None)

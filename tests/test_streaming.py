@@ -22,3 +22,12 @@ def test_windowed_stream_equals_batch(spark, tmp_path):
     stream = shards.windowed_counts(shards.shard_stream(spark, f"{tmp_path}/in", "events", 10))
     shards.run_once(stream, "counts", f"{tmp_path}/cp", "complete")
     assert sorted(spark.table("counts").select("w.start", "event_type", "count").collect()) == sorted(shards.windowed_counts(events).select("w.start", "event_type", "count").collect())
+
+
+def test_stream_join_equals_batch(spark, tmp_path):
+    events = load(spark, "/root/testdata/sf0.01", "events")
+    events.repartition(2).write.parquet(f"{tmp_path}/in")
+    stream = shards.purchases_after_views(shards.shard_stream(spark, f"{tmp_path}/in", "events", 10))
+    shards.run_once(stream, "views_bought", f"{tmp_path}/cp")
+    batch = sorted(map(tuple, shards.purchases_after_views(events).collect()))
+    assert sorted(map(tuple, spark.table("views_bought").collect())) == batch and batch
