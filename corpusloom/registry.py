@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 Query = Callable[[SparkSession, str], DataFrame]
 #: Modules of corpusloom.plans, each with QUERIES and ORACLES.
-MODULES: tuple[str, ...] = ("contamination", "dedup", "measures", "mixture", "overlap", "quality", "relational", "suite")
+MODULES: tuple[str, ...] = ("contamination", "dedup", "functions", "measures", "mixture", "overlap", "quality", "relational", "suite")
 
 
 def _plans() -> list:
