@@ -147,7 +147,8 @@ def ov_subset_shift(spark, sf_dir):
     x = _labels(spark, sf_dir).join(_items(spark, sf_dir).select("item_id", "n_words"), "item_id")
     counts = x.groupBy("n_words").agg(F.sum("dirty").alias("d"), F.sum(1 - F.col("dirty")).alias("c"))
     upto, every = Window.orderBy("n_words"), Window.partitionBy()
-    gap = F.abs(F.sum("d").over(upto) / F.sum("d").over(every) - F.sum("c").over(upto) / F.sum("c").over(every))
+    share = lambda x: F.try_divide(F.sum(x).over(upto), F.sum(x).over(every))  # noqa: E731  null where a side has no item
+    gap = F.abs(share("d") - share("c"))
     return counts.select(gap.alias("gap")).agg(F.round(F.max("gap"), 6).alias("ks"))
 
 
