@@ -198,3 +198,50 @@ def test_line_of_sizes_without_spread_has_no_fit(spark):
     flat = spark.createDataFrame([(2.0, 1.0), (2.0, 3.0), (0.0, 9.0), (None, 1.0)], "x double, y double")
     (row,) = study.log_line(flat, "x", "y").collect()
     assert (row["size_"], row["n"], row["fit"]) == (2.0, 2, None)
+
+
+def test_set_join_finds_every_pair_of_brute_force(spark, monkeypatch):
+    from corpusloom.operators import set_join
+
+    rng = np.random.default_rng(3)
+    texts = [" ".join(f"W{k}" for k in rng.integers(0, 60, n)) for n in rng.integers(1, 40, 40)]
+    texts += [t.lower() + " w1" for t in texts] + [t + " x y z" for t in texts[:20]] + ["", None, "a", "A a"]
+    sets = {i: frozenset((t or "").lower().split()) for i, t in enumerate(texts)}
+    rep = {s: min(i for i in sets if sets[i] == s) for s in sets.values()}
+    monkeypatch.setattr(set_join, "BLOCK_ROWS", 7)
+    monkeypatch.setattr(set_join, "PLACES", 50)
+    for percent in (50, 80):
+        wanted = {(min(rep[x], rep[y]), max(rep[x], rep[y])) for x in rep for y in rep if x != y and x and y and 100 * len(x & y) >= percent * len(x | y)}
+        wanted |= {(rep[s], i) for i, s in sets.items() if s and rep[s] != i}
+        found = set_join.linked(docs(spark, *texts), percent, sketch=False)
+        assert {(r["a"], r["b"]) for r in set_join.pairs_of_representatives(found).collect()} == wanted
+
+
+def test_a_large_group_of_copies_makes_a_row_a_copy(spark):
+    pairs = dedup.near_pairs(docs(spark, *["one two three"] * 50, "one two three four", "else")).collect()
+    assert len(pairs) == 49 and {r["a"] for r in pairs} == {0}
+
+
+def test_candidate_buckets_do_not_grow_with_the_square(spark):
+    rows = dedup.bucket_members(dedup.signatures(docs(spark, *["one two"] * 30))).collect()
+    assert len(rows) == 300 and {r["n_links"] for r in rows} == {29}
+
+
+def test_pieces_need_no_union_of_cut_and_whole_documents(spark):
+    text = "a" * 499 + " " + GRAM + " " + "b" * 499
+    plan = contamination.decontaminate(docs(spark, text, "whole", "", None), bench(spark))
+    assert sorted((r["doc_id"], r["start"], r["end_"]) for r in plan.collect())[-1] == (1, 0, 5)
+    assert "Union" not in plan._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_lengths_have_no_distance_where_every_item_is_dirty(spark, tmp_path):
+    from corpusloom import registry
+
+    spark.createDataFrame([(1, GRAM, "en", "source_1", 1)], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(0, GRAM)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    assert [r["ks"] for r in registry.queries()["ov_subset_shift"](spark, str(tmp_path)).collect()] == [None]
+
+
+def test_bleu_shuffles_no_gram(spark):
+    plan = suite.am_bleu(spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    assert "gram" not in plan.replace("clipped_grams", "") and "Join" not in plan
