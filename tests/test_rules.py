@@ -245,3 +245,49 @@ def test_lengths_have_no_distance_where_every_item_is_dirty(spark, tmp_path):
 def test_bleu_shuffles_no_gram(spark):
     plan = suite.am_bleu(spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
     assert "gram" not in plan.replace("clipped_grams", "") and "Join" not in plan
+
+
+def test_nearest_vectors_equal_sql_on_odd_ones_in_rounds(spark, monkeypatch):
+    import duckdb
+
+    from corpusloom import registry
+    from corpusloom.operators import vectors
+
+    rng = np.random.default_rng(3)
+    rows = [(i, rng.standard_normal(8).astype("float32").tolist()) for i in range(400)]
+    rows = [(i, v if i % 7 else rows[0][1]) for i, v in rows] + [(500, None), (520, [0.0] * 8), (521, [0.0] * 8)]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3)
+    monkeypatch.setattr(vectors, "SIDE", 16)
+    con = duckdb.connect()
+    con.execute("CREATE TABLE embeddings (vec_id BIGINT, embedding FLOAT[])")
+    con.executemany("INSERT INTO embeddings VALUES (?, ?)", rows)
+    for most in (10, 1000):
+        got = vectors.nearest(table.filter("vec_id % 20 = 0"), table, 5, most).collect()
+        assert sorted(map(tuple, got)) == sorted(con.execute(registry.oracle_sql()["so_knn"]).fetchall())
+
+
+def test_nearest_vectors_shuffle_no_pair_but_the_best(spark):
+    from corpusloom.operators import vectors
+
+    rng = np.random.default_rng(4)
+    rows = np.vstack([rng.standard_normal((300, 8)), np.tile(rng.standard_normal(8), (100, 1))]).astype("float32")
+    own = vectors.Block(np.arange(400), rows, np.full(400, 8), (rows.astype("float64") ** 2).sum(axis=1), None)
+    i, ids, _ = vectors.best(own[::20], own, 5)
+    assert len(i) == 20 * 5
+    assert [sorted(ids[i == q]) for q in range(15, 20)] == [[x for x in range(300, 306) if x != q * 20][:5] for q in range(15, 20)]
+
+
+def test_projected_buckets_leave_what_one_sign_allows(spark):
+    from corpusloom.operators import vectors
+
+    rng = np.random.default_rng(5)
+    rows = rng.standard_normal((200, 8)).astype("float32")
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(rows)], "vec_id long, embedding array<float>")
+    got = {tuple(r) for r in vectors.nearest_lsh(table.filter("vec_id % 20 = 0"), table, 3, tables=2, bits=6).collect()}
+    keys = vectors._signs(rows, 2, 6)
+    unit = rows / np.linalg.norm(rows, axis=1)[:, None]
+    want = set()
+    for q in range(0, 200, 20):
+        near = [j for j in range(200) if j != q and any(bin(int(a ^ b)).count("1") <= 1 for a, b in zip(keys[q], keys[j], strict=True))]
+        want |= {(q, j) for j in sorted(near, key=lambda j: (-round(float(unit[q] @ unit[j]), 5), j))[:3]}
+    assert got == want
