@@ -291,3 +291,11 @@ def test_projected_buckets_leave_what_one_sign_allows(spark):
         near = [j for j in range(200) if j != q and any(bin(int(a ^ b)).count("1") <= 1 for a, b in zip(keys[q], keys[j], strict=True))]
         want |= {(q, j) for j in sorted(near, key=lambda j: (-round(float(unit[q] @ unit[j]), 5), j))[:3]}
     assert got == want
+
+
+def test_copies_of_documents_are_not_shuffled(spark):
+    from corpusloom import registry
+
+    plan = registry.queries()["dc_replicated"](spark, "/root/testdata/sf0.001")
+    assert not plan.collect()
+    assert "SortMergeJoin" not in plan._jdf.queryExecution().executedPlan().toString()
