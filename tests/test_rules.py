@@ -299,3 +299,12 @@ def test_copies_of_documents_are_not_shuffled(spark):
     plan = registry.queries()["dc_replicated"](spark, "/root/testdata/sf0.001")
     assert not plan.collect()
     assert "SortMergeJoin" not in plan._jdf.queryExecution().executedPlan().toString()
+
+
+def test_a_sweep_probes_the_texts_once_for_each_length(spark, monkeypatch):
+    from corpusloom import registry
+
+    lengths, probe = [], contamination.collisions
+    monkeypatch.setattr(contamination, "collisions", lambda d, b, n=13: lengths.append(n) or probe(d, b, n))
+    registry.queries()["dc_sweep"](spark, "/root/testdata/sf0.001")
+    assert sorted(lengths) == [8, 13]
