@@ -308,3 +308,16 @@ def test_a_sweep_probes_the_texts_once_for_each_length(spark, monkeypatch):
     monkeypatch.setattr(contamination, "collisions", lambda d, b, n=13: lengths.append(n) or probe(d, b, n))
     registry.queries()["dc_sweep"](spark, "/root/testdata/sf0.001")
     assert sorted(lengths) == [8, 13]
+
+
+@pytest.mark.parametrize("name, table, rows", [("cp_flops", "documents", 17), ("cp_pfdays", "documents", 34), ("ev_arithmetic", "customer", 8), ("ev_arith_composite", "part", 2)])
+def test_rows_come_from_a_given_table(spark, tmp_path, name, table, rows):
+    from corpusloom import registry
+    from corpusloom.sources.tables import SCHEMAS
+
+    made = {"documents": [(1, "a b", "en", "source_1", 3), (2, "c", "de", "source_1", 1)], "customer": [(7, "x", 1, 1.0, "y"), (9, "x", 1, 1.0, "y")], "part": [(7, "x", "y", "z", 1, 1.0), (9, "x", "y", "z", 1, 1.0)]}
+    spark.createDataFrame(made[table], SCHEMAS[table]).write.parquet(f"{tmp_path}/{table}.parquet")
+    got = registry.queries()[name](spark, str(tmp_path)).collect()
+    assert len(got) == rows
+    if name == "cp_flops":
+        assert {r["tokens"] for r in got} == {3} and all(r["flops_match"] for r in got)
