@@ -217,6 +217,46 @@ def test_set_join_finds_every_pair_of_brute_force(spark, monkeypatch):
         assert {(r["a"], r["b"]) for r in set_join.pairs_of_representatives(found).collect()} == wanted
 
 
+def _prefix_side(sets):
+    import pandas as pd
+
+    from corpusloom.operators import set_join
+
+    prefix = [((s[: set_join.prefix_length(len(s), 80)] << np.uint64(4)) >> np.uint64(32)).astype("<u4").tobytes() for s in sets]
+    return pd.DataFrame({"n": [len(s) for s in sets], "prefix": prefix, "odd": [set_join.parities(s) for s in sets]})
+
+
+def test_prefixes_of_a_block_are_looked_up_once_whatever_is_counted_together(monkeypatch):
+    from corpusloom.operators import set_join
+
+    rng = np.random.default_rng(5)
+    sets = [np.unique(rng.integers(0, 1 << 63, 60, dtype=np.uint64)) for _ in range(50)]
+    side = _prefix_side([*sets, *[s[1:] for s in sets]])
+    asked, plain = [], np.searchsorted
+    monkeypatch.setattr(set_join, "PLACES", 30)
+    monkeypatch.setattr(set_join.np, "searchsorted", lambda a, v, *side: asked.append(np.size(v)) or plain(a, v, *side))
+    found = {(x, y) for xs, ys in set_join.common_prefixes(side, side, 80) for x, y in zip(xs.tolist(), ys.tolist(), strict=True) if x < y}
+    assert found == {(i, i + 50) for i in range(50)}
+    assert sum(asked) < 3 * sum(len(p) // 4 for p in side["prefix"])
+
+
+def test_parities_keep_every_link_and_reject_most_other_pairs():
+    from corpusloom.operators import set_join
+
+    rng = np.random.default_rng(6)
+    for n in (5, 60, 63, 64, 65, 300, 1000, 3000):
+        own = np.unique(rng.integers(0, 1 << 63, n, dtype=np.uint64))
+        less = own[: -(-8 * n // 10)]
+        more = np.concatenate([own, rng.integers(0, 1 << 63, n // 4, dtype=np.uint64)])
+        half = np.concatenate([own[: n // 2], rng.integers(0, 1 << 63, n // 2, dtype=np.uint64)])
+        sides = [_prefix_side(s) for s in ([own] * 3, [less, more, half])]
+        a, b = (s["n"].to_numpy() for s in sides)
+        most = a + b - 2 * set_join.needed(a, b, 80)
+        at = np.arange(3)
+        near = set_join.Parities(sides[0]["odd"], sides[1]["odd"]).near(at, at, most)
+        assert near[:2].all() and (n < 60 or n > 2048 or not near[2])
+
+
 def test_a_large_group_of_copies_makes_a_row_a_copy(spark):
     pairs = dedup.near_pairs(docs(spark, *["one two three"] * 50, "one two three four", "else")).collect()
     assert len(pairs) == 49 and {r["a"] for r in pairs} == {0}
