@@ -217,6 +217,15 @@ def test_set_join_finds_every_pair_of_brute_force(spark, monkeypatch):
         assert {(r["a"], r["b"]) for r in set_join.pairs_of_representatives(found).collect()} == wanted
 
 
+def test_signatures_are_those_of_sql_and_are_taken_in_tasks(spark):
+    texts = ["Ab  c\td a\u00a0b", "\u00c4 \u00e4 x\u000by\u001fz", "", None, "ab c"]
+    df = docs(spark, *texts).selectExpr("doc_id", "text", "doc_id % 2 = 0 AS kept")
+    found = dedup.signatures(df)
+    assert found.columns == ["doc_id", "kept", "sig"] and "MapInArrow" in found._jdf.queryExecution().toString()
+    wanted = dedup.token_sets(df).select("doc_id", "kept", dedup.minhash(F.col("toks")).alias("sig"))
+    assert sorted(map(tuple, found.collect())) == sorted(map(tuple, wanted.collect()))
+
+
 def _prefix_side(sets):
     import pandas as pd
 
