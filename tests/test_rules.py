@@ -271,6 +271,26 @@ def test_a_large_group_of_copies_makes_a_row_a_copy(spark):
     assert len(pairs) == 49 and {r["a"] for r in pairs} == {0}
 
 
+def test_no_query_on_near_pairs_writes_the_pairs_of_copies(spark, monkeypatch):
+    from corpusloom.operators import set_join
+
+    rows, plain = [], set_join.written
+    monkeypatch.setattr(set_join, "written", lambda df, *name: (out := plain(df, *name), rows.append(out.count()))[0])
+    texts = [*["one two three four five"] * 40, "one two three four five six", "else", None]
+    df = docs(spark, *texts).withColumn("corpus", F.expr("if(doc_id < 40 AND doc_id % 2 = 0, 'links', 'crawl')"))
+    ids = lambda found: {r["doc_id"] for r in found.collect()}
+    pairs = lambda found: sorted((r["a"], r["b"]) for r in found.collect())
+    near, within = dedup.near_pairs(df), dedup.near_pairs(df, scope=["corpus"])
+    every = [(0, i) for i in range(1, 41)]
+    assert pairs(near) == every == pairs(dedup.ml_pairs(df))
+    assert pairs(within) == sorted([(i % 2, i) for i in range(2, 40)] + [(1, 40)])
+    assert ids(dedup.drop_later(df, near)) == ids(dedup.keep_representative(df, dedup.connected_components(near))) == {0, 41, 42}
+    assert ids(dedup.fuzzy_subtract(df.filter("corpus = 'crawl'"), df.filter("corpus = 'links'"))) == {41, 42}
+    assert {(r["corpus"], r["n_before"], r["n_after"]) for r in dedup.shrinkage(df, dedup.drop_later(df, within)).collect()} == {("crawl", 23, 3), ("links", 20, 1)}
+    assert dedup.minhash_quality(df).collect() == [(820, 0, 0)]
+    assert max(rows) <= len(texts)
+
+
 def test_candidate_buckets_do_not_grow_with_the_square(spark):
     rows = dedup.bucket_members(dedup.signatures(docs(spark, *["one two"] * 30))).collect()
     assert len(rows) == 300 and {r["n_links"] for r in rows} == {29}
