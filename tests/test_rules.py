@@ -379,6 +379,52 @@ def test_a_sweep_probes_the_texts_once_for_each_length(spark, monkeypatch):
     assert sorted(lengths) == [8, 13]
 
 
+def sweep_texts():
+    """Texts on which every setting of a sweep tells: two share a gram, one has eight words of one, one has a short end, one three hits."""
+    h, k = (" ".join(f"{x}{i}" for i in range(13)) for x in "hk")
+    a, b = "a" * 499 + " ", " " + "b" * 499
+    return [a + GRAM + b, a + GRAM + b + "c", a + h + " " + "d" * 120, a + " ".join(k.split()[:8]) + b, a + (" " + "e" * 700 + " ").join([h.replace("h", "m")] * 3) + b, "plain", "", None], [GRAM, h, k, h.replace("h", "m")]
+
+
+def test_a_sweep_varies_every_parameter_and_equals_sql(spark, tmp_path):
+    import itertools
+
+    import duckdb
+
+    from corpusloom import registry
+    from corpusloom.sources.tables import SCHEMAS
+
+    texts, items = sweep_texts()
+    spark.createDataFrame([(i, t, "en", "source_1", len(t or "")) for i, t in enumerate(texts)], SCHEMAS["documents"]).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame(list(enumerate(items)), SCHEMAS["benchmark"]).write.parquet(f"{tmp_path}/benchmark.parquet")
+    ours = registry.queries()["dc_sweep"](spark, str(tmp_path))
+    settings = ["n", "window_", "max_docs", "min_chars", "max_pieces"]
+    assert ours.columns == [*settings, "n_pieces", "n_chars"]
+    con = duckdb.connect()
+    for t in ("documents", "benchmark"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet/*.parquet'")
+    rows = [tuple(r) for r in ours.collect()]
+    assert sorted(rows) == sorted(con.execute(registry.oracle_sql()["dc_sweep"]).fetchall())
+    got = {r[:5]: r[5:] for r in rows}
+    assert len(rows) == len(got)
+    values = [sorted({g[i] for g in got}) for i in range(5)]
+    assert all(len(v) > 1 for v in values) and set(got) == set(itertools.product(*values))
+    for i in range(5):  # each parameter by itself changes what is left
+        assert any(got[g] != got[(*g[:i], v, *g[i + 1 :])] for g in got for v in values[i])
+
+
+def test_a_sweep_gives_what_each_setting_gives_alone(spark):
+    texts, items = sweep_texts()
+    d, b = docs(spark, *texts), spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    grid = [contamination.Config(n=8, side="total", max_docs=1), contamination.Config(count="after", max_pieces=1, min_chars=300)]
+    got = {r["n"]: (r["n_pieces"], r["n_chars"]) for r in contamination.sweep(d, b, grid).collect()}
+    for cfg in grid:
+        alone = [len(r["text"]) for r in contamination.decontaminate(d, b, cfg).collect()]
+        assert got[cfg.n] == (len(alone), sum(alone))
+    none = contamination.sweep(d.filter("doc_id > 4"), b, grid[:1]).first()
+    assert (none["n_pieces"], none["n_chars"]) == (1, 5)
+
+
 @pytest.mark.parametrize("name, table, rows", [("cp_flops", "documents", 17), ("cp_pfdays", "documents", 34), ("ev_arithmetic", "customer", 8), ("ev_arith_composite", "part", 2)])
 def test_rows_come_from_a_given_table(spark, tmp_path, name, table, rows):
     from corpusloom import registry
